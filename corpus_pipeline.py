@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from cellbound.llm import decontaminate, jaccard, langid, linededup, packing
+from cellbound.llm import langid, linededup, packing
 from cellbound.llm.common import written
 from cellbound.llm.queries import read, vocabulary_path
 
@@ -21,11 +21,15 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group linked by word shingles stays, the one of least id."""
+    from cellbound.llm import jaccard
+
     return jaccard.keep_one(docs)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold a benchmark item, whole and within its edit budget, go."""
+    from cellbound.llm import decontaminate
+
     return decontaminate.keep_clean(docs, read(spark, sf_dir, "benchmark"))
 
 
