@@ -234,8 +234,7 @@ def shingle_sets(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.
             np.not_equal(own[1:], own[:-1], out=new[1:])
             sets.append(own[new])
         elif k:
-            short = (h[a : a + k] * _ODD[:k]).sum(dtype=np.uint64) + np.uint64(k) * _ODD[7]
-            sets.append(mix(np.array([short], np.uint64)))
+            sets.append(mix((h[a : a + k] * _ODD[:k]).sum(keepdims=True) + _ODD[7:8] * np.uint64(k)))
         else:
             sets.append(np.zeros(0, np.uint64))
     bounds = np.zeros(n + 1, np.int64)
