@@ -7,9 +7,14 @@ sets also each segment less one shingle) and probes its own and the next lower b
 unit (the segment itself) for the fullest segments first, two units (one deletion) where sets are small, and empty
 segments last. Sets that meet in a signature are candidates; candidates are verified on their texts.
 
+A band has a few segments, and each set probes a few, more than the pigeonhole asks for (its spare units). So a pair
+meets in more than that many signatures, and a set whose costly signatures (those with many members) are no more
+than its spare units gives them up without losing a link. What is left is filtered by sketches (counts of
+shingles by hash, whose distance never exceeds that of the sets), then verified on the texts.
+
 Work per group of copies stays linear: equal sets are one class from the start; the members of a signature are first
-tested against its least member and their neighbour in it; only pairs that are still in different components are then
-enumerated, in blocks. So no link between different texts is lost, and no pair inside a component is made for nothing.
+tested against one or two of them; only pairs that are still in different components are then enumerated, in blocks.
+So no link between different texts is lost, and no pair inside a component is made for nothing.
 
 Defined results: null, empty and blank texts have an empty set, 0 shingles and themselves as component; one to four
 words are one shingle; ids that are null take no part in the least id of a component (null if all are); repeated rows are
@@ -37,6 +42,8 @@ SMALL = 32
 BUCKETS_PER_PARTITION = 4
 BLOCK = 512
 FILTER_BITS = 22
+#: A signature with more members than this is costly.
+COSTLY = 24
 
 
 def least_sizes(largest: int = 1 << 31) -> np.ndarray:
@@ -57,11 +64,17 @@ def budget(a, b, similarity: int = SIMILARITY):
 
 def segments_of(band: int, similarity: int = SIMILARITY) -> int:
     top = int(LOWS[band + 1]) - 1
-    return int(budget(top, top * 100 // similarity, similarity)) + 1
+    return int(budget(top, top * 100 // similarity, similarity)) + 1 + spare_units(band, similarity)
+
+
+def spare_units(band: int, similarity: int = SIMILARITY) -> int:
+    """Units beyond the pigeonhole's need; none where sets are small and deletions are used."""
+    top = int(LOWS[band + 1]) - 1
+    return 0 if top <= SMALL else 1 + int(budget(top, top * 100 // similarity, similarity)) // 16
 
 
 def signatures(sets: np.ndarray, bounds: np.ndarray, similarity: int = SIMILARITY) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(signature, row, flags): flag 1 for what a set indexes, 2 for what it probes."""
+    """(signature, row, flags): 1 for what a set indexes, 2 for what it probes, and 4 times the band."""
     size = np.diff(bounds)
     own = np.searchsorted(LOWS, size, "right") - 1
     out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
@@ -72,9 +85,10 @@ def signatures(sets: np.ndarray, bounds: np.ndarray, similarity: int = SIMILARIT
             rows = rows[(LOWS[own[rows] - shift + 1] - 1) * 100 >= size[rows] * similarity]
         for band in np.unique(own[rows] - shift):
             mine = rows[own[rows] - shift == band]
-            out.append(_band_signatures(sets, bounds, mine, int(band), not shift, similarity))
+            sig, row, flag = _band_signatures(sets, bounds, mine, int(band), not shift, similarity)
+            out.append((sig, row, flag.astype(np.uint8) | np.uint8(4 * band)))
     if not out:
-        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int8)
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.uint8)
     return tuple(np.concatenate(x) for x in zip(*out))
 
 
@@ -94,7 +108,7 @@ def _band_signatures(sets, bounds, rows, band: int, home: bool, similarity: int)
     name = lambda c, s: mix(c ^ salt[s])
     # what each row must probe: its budget against the largest partner of the band
     partner = np.minimum(int(LOWS[band + 1]) - 1, size)
-    units = budget(size, partner, similarity) + 1
+    units = budget(size, partner, similarity) + 1 + spare_units(band, similarity)
     order = np.argsort(-count, axis=1, kind="stable")
     place = np.empty_like(order)
     np.put_along_axis(place, order, np.arange(m)[None, :].repeat(len(rows), 0), 1)
@@ -121,24 +135,38 @@ def _band_signatures(sets, bounds, rows, band: int, home: bool, similarity: int)
     return np.concatenate(sig), np.concatenate(row), np.concatenate(flag)
 
 
+def sketch_of(own: np.ndarray) -> bytes:
+    """Counts (to 255) of a set's shingles by some bits of their hashes; the number of counts is a power of two."""
+    width = 1 << int(np.clip(len(own) // 2, 16, 4096)).bit_length() - 1
+    return np.minimum(np.bincount((own >> np.uint64(40)).astype(np.int64) & (width - 1), minlength=width), 255).astype(np.uint8).tobytes()
+
+
+def sketch_distance(x: bytes, y: bytes) -> int:
+    """At most the number of shingles in which the sets differ."""
+    a, b = np.frombuffer(x, np.uint8).astype(np.int32), np.frombuffer(y, np.uint8).astype(np.int32)
+    width = min(len(a), len(b))
+    return int(np.abs(a.reshape(-1, width).sum(0) - b.reshape(-1, width).sum(0)).sum())
+
+
 def fingerprints(documents: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, n_shingles, set_id) of every row; set_id is null for an empty set."""
+    """(doc_id, n_shingles, set_id, sketch) of every row; set_id is null for an empty set."""
     ship(documents.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             data, offsets = text_bytes(batch.column("text"))
-            n, ids = [], []
+            n, ids, sketch = [], [], []
             for i, j in slices(offsets):
                 sets, bounds = shingle_sets(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
                 n.append(np.diff(bounds))
                 ids.append(set_ids(sets, bounds))
+                sketch += [sketch_of(sets[a:b]) for a, b in zip(bounds[:-1], bounds[1:])]
             n = np.concatenate(n) if n else np.zeros(0, np.int64)
             ids = np.concatenate(ids) if ids else np.zeros(0, np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(ids, pa.int64(), mask=n == 0)], ["doc_id", "n_shingles", "set_id"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(ids, pa.int64(), mask=n == 0), pa.array(sketch, pa.binary())], ["doc_id", "n_shingles", "set_id", "sketch"])
 
     rows = documents.select(F.col(f"`{doc_id}`").cast("long").alias("doc_id"), text_of(documents, text).alias("text"))
-    return rows.mapInArrow(run, "doc_id long, n_shingles long, set_id long")
+    return rows.mapInArrow(run, "doc_id long, n_shingles long, set_id long, sketch binary")
 
 
 def signature_blobs(documents: DataFrame, buckets: int, text: str = "text") -> DataFrame:
@@ -184,9 +212,9 @@ def signature_blobs(documents: DataFrame, buckets: int, text: str = "text") -> D
 
 
 def meetings(blobs: DataFrame) -> DataFrame:
-    """(sig, id, n, flag, rep, rep_n, prev, prev_n): the sets of each signature that a probing and an indexing set share.
+    """(sig, id, n, flag, band, costly, rep, rep_n, prev, prev_n): the sets of each signature that a probing and an indexing set share.
 
-    ``rep`` is the least id of the signature, ``prev`` the next lower one.
+    ``rep`` is the least id of the signature, ``prev`` the next lower one; ``costly`` tells whether many share it.
     """
 
     def meet(table: pa.Table) -> pa.Table:
@@ -210,21 +238,34 @@ def meetings(blobs: DataFrame) -> DataFrame:
         heads = np.flatnonzero(start)
         run = np.cumsum(start) - 1
         length = np.diff(np.append(heads, len(s)))
-        both = np.bitwise_or.reduceat(f, heads) if len(heads) else f
+        both = np.bitwise_or.reduceat(f, heads) & 3 if len(heads) else f
         ok = ((length > 1) & (both == 3))[run] if len(heads) else np.zeros(0, bool)
         rep = heads[run] if len(heads) else run
         prev = np.maximum(np.arange(len(s)) - 1, rep)
-        cols = [s.view(np.int64)[ok], i[ok], k[ok], f[ok].astype(np.int32), i[rep][ok], k[rep][ok], i[prev][ok], k[prev][ok]]
-        return pa.Table.from_arrays([pa.array(c) for c in cols], names=["sig", "id", "n", "flag", "rep", "rep_n", "prev", "prev_n"])
+        costly = length[run] > COSTLY if len(heads) else np.zeros(0, bool)
+        cols = [s.view(np.int64)[ok], i[ok], k[ok], (f[ok] & 3).astype(np.int32), (f[ok] >> 2).astype(np.int32), costly[ok], i[rep][ok], k[rep][ok], i[prev][ok], k[prev][ok]]
+        return pa.Table.from_arrays([pa.array(c) for c in cols], names=["sig", "id", "n", "flag", "band", "costly", "rep", "rep_n", "prev", "prev_n"])
+
+    return blobs.groupBy("bucket").applyInArrow(meet, "sig long, id long, n long, flag int, band int, costly boolean, rep long, rep_n long, prev long, prev_n long")
+
 
-    return blobs.groupBy("bucket").applyInArrow(meet, "sig long, id long, n long, flag int, rep long, rep_n long, prev long, prev_n long")
+def allocated(met: DataFrame) -> DataFrame:
+    """``met`` less the costly signatures of sets that have spare units for all of them."""
+    spare = F.element_at(F.array(*[F.lit(spare_units(b)) for b in range(len(LOWS) - 1)]), F.col("band") + 1)
+    cheap = met.where(~F.col("costly")).drop("costly")
+    costly = met.where("costly").select("sig", "id", "n", "flag", "band")
+    needed = costly.groupBy("id", "band").agg(F.count("*").alias("has")).where(F.col("has") > spare).select("id", "band")
+    left = costly.join(needed, ["id", "band"])
+    ends = left.groupBy("sig").agg(F.count("*").alias("m"), F.min(F.struct("id", "n")).alias("least"), F.max(F.struct("id", "n")).alias("most")).where(F.col("m") > 1)
+    left = left.join(ends, "sig").select("sig", "id", "n", "flag", "band", F.col("least.id").alias("rep"), F.col("least.n").alias("rep_n"), F.col("most.id").alias("prev"), F.col("most.n").alias("prev_n"))
+    return cheap.unionByName(left)
 
 
 def sizes_fit(n1: str, n2: str, similarity: int = SIMILARITY):
     return F.least(n1, n2) * 100 >= F.greatest(n1, n2) * similarity
 
 
-def wanted_texts(documents: DataFrame, prints: DataFrame, ids: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def wanted_texts(documents: DataFrame, ids: DataFrame, text: str = "text") -> DataFrame:
     """(set_id, text): one text of each wanted set.
 
     A bit filter of fixed size keeps most other texts out of the shuffle; what it lets through is joined exactly.
@@ -269,6 +310,22 @@ def filter_spots(ids: np.ndarray) -> np.ndarray:
     return (h & np.uint64((1 << FILTER_BITS) - 1)).astype(np.int64)
 
 
+def plausible(pairs: DataFrame, prints: DataFrame, similarity: int = SIMILARITY) -> DataFrame:
+    """The (a, b) of ``pairs`` that sketches don't rule out."""
+    own = prints.where(F.col("set_id").isNotNull()).groupBy("set_id").agg(F.first("sketch").alias("sketch"), F.first("n_shingles").alias("n"))
+    left, right = (own.select(F.col("set_id").alias(k), F.col("sketch").alias(f"sketch_{k}"), F.col("n").alias(f"n_{k}")) for k in "ab")
+    rows = pairs.join(left, "a").join(right, "b").select("a", "b", "n_a", "n_b", "sketch_a", "sketch_b")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n = batch.column("n_a").to_numpy() + batch.column("n_b").to_numpy()
+            x, y = batch.column("sketch_a").to_pylist(), batch.column("sketch_b").to_pylist()
+            keep = pa.array([sketch_distance(p, q) <= e for p, q, e in zip(x, y, budget(n, 0, similarity).tolist())], pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(keep), batch.column("b").filter(keep)], ["a", "b"])
+
+    return rows.mapInArrow(run, "a long, b long")
+
+
 def verified(pairs: DataFrame, texts: DataFrame, similarity: int = SIMILARITY) -> DataFrame:
     """The (a, b) of ``pairs`` whose sets reach the similarity, by exact intersection."""
     left = texts.select(F.col("set_id").alias("a"), F.col("text").alias("text_a"))
@@ -335,35 +392,41 @@ def cross_pairs(open_rows: DataFrame) -> DataFrame:
     return spread.withColumn("shard", shards).groupBy("shard").applyInArrow(pairs, "a long, b long").distinct()
 
 
-def linked_components(documents: DataFrame, prints: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def linked_components(documents: DataFrame, prints: DataFrame, text: str = "text") -> DataFrame:
     """(id, root): the component of every set that links with another one."""
     partitions = documents.rdd.getNumPartitions()
     met = written(meetings(signature_blobs(documents, max(8, partitions * BUCKETS_PER_PARTITION), text)), "meetings")
-    texts = written(wanted_texts(documents, prints, met.select("id").distinct(), text, doc_id), "texts")
+    met = written(allocated(met), "allocated")
     order = lambda x, y: (F.least(x, y).alias("a"), F.greatest(x, y).alias("b"))
     star = met.where((F.col("id") != F.col("rep")) & sizes_fit("n", "rep_n")).select(*order("id", "rep"))
     chain = met.where((F.col("id") != F.col("prev")) & sizes_fit("n", "prev_n")).select(*order("id", "prev"))
     tested = written(star.unionByName(chain).distinct(), "pairs")
-    edges = written(verified(tested, texts), "links")
+    edges = _verify(tested, prints, documents, text)
     first = written(components(edges), "components")
     named = met.join(first, "id", "left").select("sig", "id", "n", "flag", F.coalesce("root", "id").alias("comp"))
     split = named.groupBy("sig").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.count("*").alias("members")).where(F.col("low") != F.col("high")).select("sig", "members")
     rest = cross_pairs(named.join(split, "sig")).join(tested, ["a", "b"], "left_anti")
-    more = written(verified(rest, texts), "links")
+    more = _verify(rest, prints, documents, text)
     if more.isEmpty():
         return first
     return components(edges.unionByName(more))
 
 
+def _verify(pairs: DataFrame, prints: DataFrame, documents: DataFrame, text: str) -> DataFrame:
+    likely = written(plausible(pairs, prints), "likely")
+    ids = likely.select(F.col("a").alias("id")).unionByName(likely.select(F.col("b").alias("id"))).distinct()
+    return written(verified(likely, wanted_texts(documents, ids, text)), "links")
+
+
 def component_table(documents: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """doc_id, n_shingles and component_id of every row."""
     prints = written(fingerprints(documents, doc_id, text), "fingerprints")
-    roots = linked_components(documents, prints, text, doc_id)
+    roots = linked_components(documents, prints, text)
     classes = prints.where(F.col("set_id").isNotNull()).groupBy("set_id").agg(F.min("doc_id").alias("least"))
     named = classes.join(roots.select(F.col("id").alias("set_id"), "root"), "set_id", "left").withColumn("root", F.coalesce("root", "set_id"))
     groups = named.groupBy("root").agg(F.min("least").alias("component_id"))
     named = named.join(groups, "root").select("set_id", "component_id")
-    joined = prints.join(named, "set_id", "left")
+    joined = prints.drop("sketch").join(named, "set_id", "left")
     return joined.select("doc_id", "n_shingles", F.when(F.col("set_id").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
 
 
