@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from cellbound.llm.common import text_of
+from cellbound.llm.common import text_of, written
 
 LEAST_TEXTS, LEAST_TOKENS, LONG, DEPTH = 3, 5, 16, 2
 WILD = "<*>"
@@ -57,7 +57,7 @@ def recurring(lines: DataFrame, least_texts: int = LEAST_TEXTS) -> DataFrame:
 
 def dedup_lines(documents: DataFrame, least_texts: int = LEAST_TEXTS, least_tokens: int = LEAST_TOKENS) -> DataFrame:
     """All columns of ``documents`` with text rewritten, and cb_lines, cb_dropped (counts of lines)."""
-    lines = line_templates(documents, least_tokens)
+    lines = written(line_templates(documents, least_tokens), "templates")  # read twice below, parsed once
     hits = lines.join(recurring(lines, least_texts), "template").where((F.col("t1") != F.col("owner.t1")) | (F.col("t2") != F.col("owner.t2")))
     once = hits.select("t1", "t2", "at").distinct()
     drops = once.groupBy("t1", "t2").agg(F.sort_array(F.collect_list("at")).alias("cb_at"))
