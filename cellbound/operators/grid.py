@@ -9,6 +9,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 @dataclass
@@ -109,8 +110,7 @@ def encode(features: DataFrame, grid: Grid, vec: str = "vec", codes: str = "code
             c = grid.encode(matrix(batch.column(names.index(vec)))) if batch.num_rows else np.zeros((0, 1))
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([x.tobytes() for x in c], pa.binary())], [*names, codes])
 
-    schema = features.schema.add(codes, "binary")
-    return features.mapInArrow(run, schema)
+    return features.mapInArrow(run, T.StructType([*features.schema.fields, T.StructField(codes, T.BinaryType())]))
 
 
 def encode_native(features: DataFrame, lines: DataFrame, bits: int) -> DataFrame:

@@ -18,7 +18,7 @@ from cellbound.operators.bounds import term_tables
 from cellbound.operators.search import CellBoundIndex, answer_set, kth_upper, safe, scan_knn
 from cellbound.plans import planner
 from cellbound.plans.model import ComplexQuery, FeatureTerm, RefObject, explain_columns, multi_object
-from cellbound.sources.features import FEATURES, ORDER_SQL, extract, order_rows, sql, user8_of
+from cellbound.sources.features import FEATURES, extract, sql, text_vec, text_vec_sql, user8_of
 from cellbound.sources.store import storage_bytes
 from cellbound.sources.tables import load
 from cellbound.streaming import events as E
@@ -159,7 +159,6 @@ def three(spark, d) -> tuple[DataFrame, list[Column]]:
     return rows, [F.col(c) for c in "abc"]
 
 
-_SQL3 = f"WITH {O.features('e64')}, {O.REFS.format(n=3)}, t AS (SELECT object_id, " + ", ".join(f"{O.dist(m, q=f'(SELECT q FROM refs WHERE qobj = {i + 1})')} + 0.001 AS {c}" for i, (m, c) in enumerate(zip(_THREE, "abc"))) + " FROM f) SELECT object_id, round({e}, 6) AS distance FROM t"
 _SQL3 = f"WITH {O.features('e64')}, {O.REFS.format(n=3)}, p AS (SELECT object_id, vec, max(q) FILTER (WHERE qobj = 1) AS q1, max(q) FILTER (WHERE qobj = 2) AS q2, max(q) FILTER (WHERE qobj = 3) AS q3 FROM f, refs GROUP BY object_id, vec), t AS (SELECT object_id, " + ", ".join(f"{O.dist(m, q=f'q{i + 1}')} + 0.001 AS {c}" for i, (m, c) in enumerate(zip(_THREE, "abc"))) + " FROM p) SELECT object_id, round({e}, 6) AS distance FROM t"
 for _name, (_fn, _e) in _COMBINE.items():
 
@@ -260,8 +259,6 @@ def coded_native(spark, d, feature: str, bits: int = 8) -> DataFrame:
     return rows.join(G.encode_native(rows, G.grid_lines(rows, bits), bits), "object_id")
 
 
-_CODES = "list_transform(list(code ORDER BY dim), lambda c: c::INT)"
-
 
 @register("encode_cells", f"WITH {O.grid('e9')} SELECT object_id, array_to_string(list(code ORDER BY dim), ',') AS codes FROM cells GROUP BY object_id")
 def _(spark, d):
@@ -351,8 +348,6 @@ def _(spark, d):
     grid = grid_of(spark, d, "e64", cells="lines")
     tau = kth_upper(index_of(spark, d, ["e64"], cells="lines").bounds(q, None), K)
     low, _ = term_tables(grid, q.objects[0].terms[0])
-    table = F.array(*[F.array(*[F.lit(float(x)) for x in row]) for row in low[:0]]) if False else None
-    del table
     cells = spark.createDataFrame([(j, s, float(low[j, s])) for j in range(64) for s in range(256)], "dim int, code int, part double")
     rows = coded_native(spark, d, "e64").select("object_id", F.posexplode("codes").alias("dim", "code")).join(F.broadcast(cells), ["dim", "code"])
     run = rows.withColumn("sum", F.sum("part").over(Window.partitionBy("object_id").orderBy("dim"))).join(F.broadcast(tau))
@@ -730,7 +725,7 @@ def _(spark, d):
 
 for _f in FEATURES:
 
-    @register(f"features_{_f}", f"SELECT object_id, array_to_string(list_transform(vec, lambda x: round(x, 4)::DECIMAL(18,4)), ',') AS vec FROM ({sql(_f)}) t" if False else f"SELECT object_id, dim::INT AS dim, round(v, 5) AS v FROM (SELECT object_id, unnest(vec) AS v, generate_subscripts(vec, 1) - 1 AS dim FROM ({sql(_f)}) t) u")
+    @register(f"features_{_f}", f"SELECT object_id, dim::INT AS dim, round(v, 5) AS v FROM (SELECT object_id, unnest(vec) AS v, generate_subscripts(vec, 1) - 1 AS dim FROM ({sql(_f)}) t) u")
     def _(spark, d, f=_f):
         return G.values_by_dim(extract(f, spark, d)).select("object_id", "dim", F.round("v", 5).alias("v"))
 
@@ -792,10 +787,8 @@ def _(spark, d):
 _BENCH = "SELECT item_id, {v} AS q FROM benchmark"
 
 
-@register("knn_join_benchmark_docs", f"WITH {O.features('txt32')}, b AS ({_BENCH.format(v=__import__('cellbound.sources.features', fromlist=['x']).text_vec_sql('text'))}) SELECT query_id, object_id, round(distance, 6) AS distance, rnk FROM (SELECT item_id AS query_id, object_id, {O.dist('l2sq')} AS distance, rank() OVER (PARTITION BY item_id ORDER BY {O.dist('l2sq')}) AS rnk FROM f, b WHERE item_id < 20) t WHERE rnk <= 3")
+@register("knn_join_benchmark_docs", f"WITH {O.features('txt32')}, b AS ({_BENCH.format(v=text_vec_sql('text'))}) SELECT query_id, object_id, round(distance, 6) AS distance, rnk FROM (SELECT item_id AS query_id, object_id, {O.dist('l2sq')} AS distance, rank() OVER (PARTITION BY item_id ORDER BY {O.dist('l2sq')}) AS rnk FROM f, b WHERE item_id < 20) t WHERE rnk <= 3")
 def _(spark, d):
-    from cellbound.sources.features import text_vec
-
     rows = load(spark, d, "benchmark").where("item_id < 20").select("item_id", text_vec(F.col("text")).alias("vec")).collect()
     batch = {r["item_id"]: multi_object("txt32", [r["vec"]], M.L2SQ, k=3) for r in rows}
     return index_of(spark, d, ["txt32"]).knn_batch(batch).select("query_id", "object_id", r6("distance", "distance"), "rnk")
@@ -1045,6 +1038,3 @@ def _(spark, d):
     ship(spark)
     q = multi_object("user8", [[20, 10, 15, 10, 12, 5000, 20000, 12]], M.L2, k=K)
     return rounded(E.standing(spark, d, user8_of, q))
-
-
-__all__ = ["ORDER_SQL", "flagship", "oracle_sql", "order_rows", "queries"]
