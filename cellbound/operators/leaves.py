@@ -36,7 +36,8 @@ class LeafIndex:
         for j in range(cuts):
             rows = rows.withColumn("leaf_id", F.col("leaf_id") * per + F.ntile(per).over(Window.partitionBy("leaf_id").orderBy(F.col("vec")[j], "object_id")) - 1)
         stat = rows.select("leaf_id", F.posexplode("vec").alias("j", "v")).groupBy("leaf_id", "j").agg(F.min("v").alias("lo"), F.max("v").alias("hi"), F.avg("v").alias("c"), F.count("*").alias("n"))
-        regions = stat.groupBy("leaf_id").agg(*[F.transform(F.array_sort(F.collect_list(F.struct("j", c))), lambda s, c=c: s[c]).alias(c) for c in ("lo", "hi", "c")], F.max("n").alias("n"))
+        in_order = lambda c: F.transform(F.array_sort(F.collect_list(F.struct("j", c))), lambda s: s[c]).alias(c)
+        regions = stat.groupBy("leaf_id").agg(*map(in_order, ("lo", "hi", "c")), F.max("n").alias("n"))
         radius = rows.join(F.broadcast(regions.select("leaf_id", "c")), "leaf_id").groupBy("leaf_id").agg(F.max(F.sqrt(F.aggregate(F.zip_with("vec", "c", lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, x: s + x))).alias("radius"))
         got = regions.join(radius, "leaf_id").orderBy("leaf_id").toPandas()
         return LeafIndex(rows, {"id": got["leaf_id"].to_numpy(), "lo": np.stack(got["lo"]), "hi": np.stack(got["hi"]), "centre": np.stack(got["c"]), "radius": got["radius"].to_numpy()}, feature, kind)

@@ -40,7 +40,7 @@ def a0(coded: DataFrame, query: ComplexQuery) -> tuple[DataFrame, DataFrame]:
     depth = kth(g, "most", query.k, "depth")
     seen = g.join(F.broadcast(depth)).where(F.col("least") <= F.col("depth"))
     missing = F.size(F.filter("positions", lambda p: p > F.col("depth")))
-    costs = seen.agg(F.max("depth").alias("depth"), F.sum(missing).alias("random_accesses"), F.count("*").alias("seen")).select("depth", (F.col("depth") * n).alias("sorted_accesses"), F.col("random_accesses").cast("long"), "seen")
+    costs = seen.agg(F.max("depth").alias("reached"), F.sum(missing).alias("random_accesses"), F.count("*").alias("seen")).select(F.col("reached").alias("depth"), (F.col("reached") * n).alias("sorted_accesses"), F.col("random_accesses").cast("long"), "seen")
     return answer_set(seen.select("object_id", "distance"), query.k, query.ties), costs
 
 

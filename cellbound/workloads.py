@@ -758,9 +758,9 @@ def _(spark, d):
     return index_of(spark, d, ["e9"]).range_query(multi(spark, d, "e9", M.L2, 3, AND), 0.6).select("object_id", r6("distance", "distance"))
 
 
-@register("pred_mix", "SELECT p_partkey, CASE WHEN p_size BETWEEN 10 AND 20 THEN 'mid' ELSE 'other' END AS band, coalesce(nullif(p_brand, 'Brand#11'), 'none') AS brand FROM part WHERE p_retailprice > 1000 AND (p_type LIKE '%STEEL%' OR p_size IN (1, 2, 3))")
+@register("pred_mix", "SELECT p_partkey, CASE WHEN p_size BETWEEN 10 AND 20 THEN 'mid' ELSE 'other' END AS band, coalesce(nullif(p_brand, 'Brand#11'), 'none') AS brand FROM part WHERE p_retailprice > 1000 AND (p_brand LIKE '%3%' OR p_size IN (1, 2, 3))")
 def _(spark, d):
-    p = load(spark, d, "part").where((F.col("p_retailprice") > 1000) & (F.col("p_type").like("%STEEL%") | F.col("p_size").isin(1, 2, 3)))
+    p = load(spark, d, "part").where((F.col("p_retailprice") > 1000) & (F.col("p_brand").like("%3%") | F.col("p_size").isin(1, 2, 3)))
     return p.select("p_partkey", F.when(F.col("p_size").between(10, 20), "mid").otherwise("other").alias("band"), F.coalesce(F.nullif(F.col("p_brand"), F.lit("Brand#11")), F.lit("none")).alias("brand"))
 
 
@@ -893,8 +893,7 @@ def _(spark, d):
 
 @register("neighbours_within", _SRC + " SELECT src, object_id, count(*) OVER (PARTITION BY src ORDER BY x RANGE BETWEEN 0.02 PRECEDING AND 0.02 FOLLOWING) AS n FROM r")
 def _(spark, d):
-    w = Window.partitionBy("src").orderBy("distance").rangeBetween(-0.02, 0.02)
-    return two_sources(spark, d).select("src", "object_id", F.count("*").over(w).alias("n"))
+    return two_sources(spark, d).selectExpr("src", "object_id", "count(*) OVER (PARTITION BY src ORDER BY distance RANGE BETWEEN 0.02D PRECEDING AND 0.02D FOLLOWING) AS n")
 
 
 @register("inspect_stop_row", f"WITH {O.grid('e64')}, {O.bounds('l2')}, o AS (SELECT object_id, lb, row_number() OVER (ORDER BY lb, object_id) AS pos, lead(lb) OVER (ORDER BY lb, object_id) AS next_lb FROM b), {_TAU} SELECT min(pos) AS stop_at FROM o, kth WHERE next_lb > {O.SAFE.format(x='kth')}")
