@@ -15,6 +15,7 @@ import heapq
 import json
 import os
 import re
+import struct
 from collections.abc import Iterator
 
 import numpy as np
@@ -50,6 +51,7 @@ class Vocabulary:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
+        self.bare = Tokenizer(self.library.model)  # for words that are normalised and split already
         with open(path) as f:
             spec = json.load(f)
         merges = [tuple(x) if isinstance(x, list) else tuple(x.split(" ")) for x in spec["model"]["merges"]]
@@ -101,7 +103,7 @@ class Vocabulary:
 
     def count(self, text: str) -> int:
         if self.simple(text):
-            return self._sum(WORD.findall(text.lower()))
+            return self._sum(text.lower().split())
         parts = self.special_split.split(text) if self.special_split else [text]
         total = len(parts) - 1
         for part in parts:
@@ -109,18 +111,29 @@ class Vocabulary:
                 total += self.merge_count([*word[:-1], word[-1] + self.suffix])
         return total
 
-    def _sum(self, words: list[str]) -> int:
+    def _sum(self, chunks: list[str]) -> int:
+        """Tokens of blank-separated chunks; words never span blanks, so a chunk's count is its own."""
         known = self.counts
-        got = list(map(known.get, words))
+        got = list(map(known.get, chunks))
         if None in got:
             if len(known) > REMEMBERED:
                 known.clear()
             for i, g in enumerate(got):
                 if g is None:
-                    w = words[i]
-                    g = known.get(w)
+                    c = chunks[i]
+                    g = known.get(c)
                     if g is None:
-                        g = known[w] = self.word_count(w)
+                        words = WORD.findall(c)
+                        if len(words) == 1:
+                            g = self.word_count(c)
+                        else:
+                            g = 0
+                            for w in words:
+                                n = known.get(w)
+                                if n is None:
+                                    n = known[w] = self.word_count(w)
+                                g += n
+                        known[c] = g
                     got[i] = g
         return sum(got)
 
@@ -128,20 +141,30 @@ class Vocabulary:
     def encode(self, text: str) -> bytes:
         """The library's ids as little-endian 32-bit numbers, words looked up where that gives the same."""
         if not self.simple(text):
-            return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-        words = WORD.findall(text.lower())
+            return pack_ids(self.library.encode(text, add_special_tokens=False).ids)
+        chunks = text.lower().split()
         known = self.ids
-        got = list(map(known.get, words))
+        got = list(map(known.get, chunks))
         if None in got:
             if len(known) > REMEMBERED:
                 known.clear()
-            new = list({w for w, g in zip(words, got) if g is None})
-            for w, e in zip(new, self.library.encode_batch(new, add_special_tokens=False)):
-                known[w] = np.array(e.ids, "<u4").tobytes()
-            got = [known[w] if g is None else g for w, g in zip(words, got)]
+            parts = {c: WORD.findall(c) for c, g in zip(chunks, got) if g is None}
+            new = list({w for words in parts.values() for w in words if w not in known})
+            chars = self.chars
+            spelled = ["".join([chars[b] for b in w.encode()]) for w in new]
+            for w, e in zip(new, self.bare.encode_batch_fast(spelled, add_special_tokens=False)):
+                known[w] = pack_ids(e.ids)
+            for c, words in parts.items():
+                if len(words) != 1:
+                    known[c] = b"".join([known[w] for w in words])
+            got = [known[c] if g is None else g for c, g in zip(chunks, got)]
         return b"".join(got)
 
 
+def pack_ids(ids: list[int]) -> bytes:
+    return struct.pack(f"<{len(ids)}I", *ids)
+
+
 def vocabulary(path: str) -> Vocabulary:
     """The vocabulary, read once in each worker."""
     if path not in _LOADED:

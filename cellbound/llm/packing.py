@@ -12,6 +12,7 @@ as they occur; null ids stay null; an empty table gives no rows.
 
 from __future__ import annotations
 
+import gc
 import zlib
 from collections.abc import Iterator
 
@@ -26,7 +27,8 @@ from cellbound.llm.common import ship, slices, text_bytes, text_of
 
 CAPACITY, SEGMENTS, LOSS = 2048, 256, 2048
 END_ID = 1
-POOL = 2048
+#: Items that wait for a place in each task.
+POOL = 512
 
 
 class Packer:
@@ -51,20 +53,20 @@ class Packer:
         """Pack until at most ``leave`` items wait."""
         items = self.waiting
         size = np.array([x[2] for x in items], np.float64)
-        alive = np.ones(len(items), bool)
+        demand = np.stack([size, np.ones(len(items)), size - 1], 1)
+        scaled = demand / self.limits
         left = len(items)
         while left > leave:
             rest = self.limits.copy()
             pieces: list[tuple[int, int, int]] = []
             while left and rest[0] >= 1 and rest[1] >= 1:
-                fits = alive & (size <= rest[0]) & (size - 1 <= rest[2])
-                if fits.any():
-                    scale = rest / self.limits**2
-                    score = np.where(fits, size * scale[0] + scale[1] + (size - 1) * scale[2], -1.0)
-                    i = int(score.argmax())
-                    take = int(size[i])
-                else:
-                    i = int(np.where(alive, size, -1).argmax())
+                fits = (demand <= rest).all(1)
+                score = np.where(fits, scaled @ (rest / self.limits), -1.0)
+                i = int(score.argmax())
+                if score[i] >= 0:
+                    take = int(demand[i, 0])
+                else:  # nothing fits whole: cut what is longest
+                    i = int(np.where(np.isinf(demand[:, 0]), -1, demand[:, 0]).argmax())
                     take = int(min(rest[0], rest[2] + 1))
                     if take < 1:
                         break
@@ -72,17 +74,18 @@ class Packer:
                 pieces.append((key, start, take))
                 rest -= (take, 1, take - 1)
                 if take == length:
-                    alive[i] = False
+                    demand[i] = np.inf
                     left -= 1
                 else:
                     items[i] = (key, start + take, length - take)
-                    size[i] = length - take
+                    demand[i] = length - take, 1, length - take - 1
+                    scaled[i] = demand[i] / self.limits
             total = sum(p[2] for p in pieces)
             if total == self.capacity:
                 yield pieces
             else:
                 yield from self.powers(pieces, total)
-        self.waiting = [x for x, a in zip(items, alive) if a]
+        self.waiting = [x for x, d in zip(items, demand[:, 0]) if d < np.inf]
 
     @staticmethod
     def powers(pieces: list[tuple[int, int, int]], total: int) -> Iterator[list[tuple[int, int, int]]]:
@@ -139,19 +142,21 @@ def pack(docs: DataFrame, path: str, doc_id: str = "doc_id", text: str = "text",
             out.clear()
             return batch
 
+        gc.disable()  # hundreds of thousands of remembered words and no cycles: collecting only costs time
         for batch in batches:
             column = batch.column("text")
             names = batch.column("doc_id").to_pylist()
             _, offsets = text_bytes(column)
             for i, j in slices(offsets):
-                for doc, text_ in zip(names[i:j], column.slice(i, j - i).to_pylist()):
-                    own = v.encode(text_) + end
+                for doc, one in zip(names[i:j], column.slice(i, j - i).to_pylist()):
+                    own = v.encode(one) + end
                     held[ordinal] = [doc, own, len(own) // 4]
                     for pieces in packer.add(ordinal, 0, len(own) // 4):
                         emit(pieces)
                     ordinal += 1
                 if len(out) > 4000:
                     yield flush()
+        gc.enable()
         for pieces in packer.drain():
             emit(pieces)
         yield flush()
