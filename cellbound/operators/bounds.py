@@ -173,8 +173,9 @@ def collapse_single_feature(query: ComplexQuery) -> ComplexQuery:
     return replace(query, objects=(RefObject(tuple(terms), query.combine, name=terms[0].feature),))
 
 
-def plan(query: ComplexQuery, grids: dict[str, Grid], optimise: bool = True, strategy: str | None = None):
-    query = square_under_minmax(query) if optimise else query
+def plan(query: ComplexQuery, grids: dict[str, Grid], optimise: bool = True, strategy: str | None = None, order_only: bool = True):
+    """((program, strategies), the query that it bounds): with ``order_only`` distances may be rescaled in an order-keeping way."""
+    query = square_under_minmax(query) if optimise and order_only else query
     return compile_bounds(collapse_single_feature(query) if optimise or strategy else query, grids, optimise, strategy), query
 
 

@@ -91,13 +91,13 @@ class CellBoundIndex:
         return CellBoundIndex(self.coded.unionByName(wide), grids)
 
     # -------------------------------------------------------------- phase 1
-    def bounds(self, query: ComplexQuery, k: int | None, optimise: bool = True, strategy: str | None = None, where: Column | None = None, limit: float = np.inf, seed: bool = False, rows: DataFrame | None = None) -> DataFrame:
+    def bounds(self, query: ComplexQuery, k: int | None, optimise: bool = True, strategy: str | None = None, where: Column | None = None, limit: float = np.inf, seed: bool = False, rows: DataFrame | None = None, order_only: bool = True) -> DataFrame:
         """(object_id, lb, ub) of the objects that a batch's own k-th upper bound, and ``limit``, don't rule out.
 
         Each task keeps the k smallest upper bounds that it has seen. They are never below the global k-th, so what it
         drops could not be an answer; one pass gives out little more than k rows a batch.
         """
-        (program, chosen), _ = plan(query, self.grids, optimise, strategy)
+        (program, chosen), _ = plan(query, self.grids, optimise, strategy, order_only)
         self.measures["strategy"] = chosen
         names = query.features
         grids = {f: (self.grids[f].code_type, self.grids[f].dims) for f in names}
@@ -177,6 +177,7 @@ class CellBoundIndex:
 
         A step's candidates are a literal list on the driver; beyond POINT_READS the rest is inspected in one go.
         """
+        (_, _), scaled = plan(query, self.grids)
         c = self.candidates(query)
         rows = [(r["lb"], r["object_id"]) for r in c.orderBy("lb", "object_id").limit(4 * POINT_READS).collect()]
         if len(rows) == 4 * POINT_READS:
@@ -185,18 +186,19 @@ class CellBoundIndex:
         step, at = first or query.k, 0
         while at < len(rows):
             ids = [i for _, i in rows[at : at + step]]
-            seen += [(r["distance"], r["object_id"]) for r in self.exact(query, self.coded.where(F.col("object_id").isin(ids))).collect()]
+            seen += [(r["distance"], r["object_id"]) for r in self.exact(scaled, self.coded.where(F.col("object_id").isin(ids))).collect()]
             at += len(ids)
             seen.sort()
             if len(seen) >= query.k and at < len(rows) and rows[at][0] > loosen(seen[query.k - 1][0]):
                 break
             step *= 2
-        found = self.coded.sparkSession.createDataFrame([(i, d) for d, i in seen], "object_id long, distance double")
+        best = [i for _, i in seen]
+        found = self.exact(query, self.coded.where(F.col("object_id").isin(best)))
         return answer_set(found, query.k, query.ties, query.score), at
 
     def range_query(self, query: ComplexQuery, radius: float) -> DataFrame:
         """(object_id, distance) of all objects within the radius: the same bounds with a fixed threshold (P5)."""
-        found = self.inspect(query, self.bounds(query, None, limit=loosen(radius)))
+        found = self.inspect(query, self.bounds(query, None, limit=loosen(radius), order_only=False))
         return found.where(F.col("distance") <= radius)
 
     def union_or(self, query: ComplexQuery) -> DataFrame:
