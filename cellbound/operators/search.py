@@ -17,8 +17,8 @@ from cellbound.plans.model import ComplexQuery
 
 #: Candidates up to this many are looked up by their ids as literals, which reach the file statistics.
 POINT_READS = 256
-#: Objects in the sample that seeds a threshold for early abort.
-SEED_ROWS = 10_000
+#: Scans of more tasks than this merge their candidates in two levels.
+MANY_TASKS = 1024
 
 
 def answer_set(distances: DataFrame, k: int, ties: str = "all", score: Correspondence | None = None, by: list[str] | None = None) -> DataFrame:
@@ -135,12 +135,35 @@ class CellBoundIndex:
         return np.inf if tau is None else loosen(tau)
 
     def candidates(self, query: ComplexQuery, **more) -> DataFrame:
-        """(object_id, lb, ub) with lb up to the k-th smallest upper bound (V8)."""
+        """(object_id, lb, ub) with lb up to the k-th smallest upper bound (V8).
+
+        One job: tasks hand on little more than k rows a batch, and a last task, reached through an intermediate
+        level where tasks are many, merges them while it keeps what can still be an answer.
+        """
         rows = self.bounds(query, query.k, **more)
-        tau = kth_upper(rows, query.k)
-        return rows.join(F.broadcast(tau)).where(F.col("tau").isNull() | (F.col("lb") <= safe(F.col("tau")))).select("object_id", "lb", "ub")
+        k = query.k
+
+        def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            held = np.zeros((0, 3))
+            ids = np.zeros(0, np.int64)
+            for batch in batches:
+                ids = np.concatenate([ids, batch.column(0).to_numpy()])
+                held = np.concatenate([held, np.stack([batch.column(1).to_numpy(), batch.column(2).to_numpy(), np.zeros(batch.num_rows)], 1)])
+                if len(ids) >= k:
+                    keep = held[:, 0] <= loosen(np.partition(held[:, 1], k - 1)[k - 1])
+                    ids, held = ids[keep], held[keep]
+            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(held[:, 0]), pa.array(held[:, 1])], ["object_id", "lb", "ub"])
+
+        schema = "object_id long, lb double, ub double"
+        if rows.rdd.getNumPartitions() > MANY_TASKS:
+            rows = rows.repartition(int(MANY_TASKS**0.5)).mapInArrow(merge, schema)
+        return rows.repartition(1).mapInArrow(merge, schema)
 
     # -------------------------------------------------------------- phase 2
+    def point_rows(self) -> DataFrame:
+        """The table that has the exact vectors."""
+        return self.coded
+
     def exact(self, query: ComplexQuery, rows: DataFrame) -> DataFrame:
         """(object_id, distance) of rows that hold the vectors, by the query's own expression on arrays."""
         names = query.features
@@ -236,7 +259,7 @@ class CellBoundIndex:
         ks = F.create_map(*[F.lit(v) for q, x in queries.items() for v in (q, x.k)])
         tau = top.where(F.col("pos") == F.element_at(ks, F.col("query_id").cast("int"))).select("query_id", F.col("ub").alias("tau"))
         left = rows.join(F.broadcast(tau), "query_id", "left").where(F.col("tau").isNull() | (F.col("lb") <= safe(F.col("tau")))).select("query_id", "object_id")
-        joined = left.join(self.coded.select("object_id", *[f"v_{f}" for f in names]), "object_id")
+        joined = left.join(self.point_rows().select("object_id", *[f"v_{f}" for f in names]), "object_id")
 
         def exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:

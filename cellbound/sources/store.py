@@ -49,6 +49,9 @@ class StoredIndex(CellBoundIndex):
         super().__init__(coded, grids, measures)
         self.vectors = vectors
 
+    def point_rows(self):
+        return self.vectors
+
     def inspect(self, query, candidates):
         return CellBoundIndex(self.vectors, self.grids).inspect(query, candidates)
 
