@@ -1,7 +1,7 @@
 """Toxicity by weak supervision (operator 2).
 
-Voters look at a text: one for each term of a lexicon (a short list of our own, and terms mined from labelled rows
-outside the held-out fold), and pattern voters (a term after a second- or third-person subject, several terms, shouting,
+Voters look at a text: one for each term of a lexicon (a short list of our own, and words and beginnings of words, as
+stems that are inflected, mined from labelled rows outside the held-out fold), and pattern voters (a term after a second- or third-person subject, several terms, shouting,
 exclamations, none of all that in a text of some length). A generative model with a latent class explains which
 voters fire; expectation maximisation estimates every voter's accuracy, known labels being one more noisy
 voter, and correlations that remain given the class lower the weight of voters that repeat each other. Its posteriors
@@ -27,8 +27,10 @@ from cellbound.llm.common import LETTER, class_table, crc_fold, hash_of, map_arr
 from cellbound.llm.samples import any_texts, labelled_texts
 
 LABELLED, SAMPLED = 20_000, 20_000
-#: Mined terms: at most so many, each in so many toxic texts and that much more frequent there.
-MINED, LEAST_TEXTS, LEAST_ODDS = 128, 4, 2.0
+#: Mined terms: at most so many, each in so many toxic texts, and surely (by two standard errors) so much likelier there.
+MINED, LEAST_TEXTS, LEAST_ODDS = 200, 4, 1.0
+#: Lengths in bytes of the beginnings of longer words that are looked at as stems.
+STEMS = (4, 5, 6)
 THRESHOLD = 0.3
 #: Chance that a known label is right, as the label model assumes.
 TRUST = 0.97
@@ -47,23 +49,35 @@ DENSE = ["ln_hits", "hit_share", "ln_words", *PATTERNS]
 
 
 class Terms:
-    """Terms by their hashes."""
+    """Terms by their hashes: whole words, and mined words or stems given as (hash, how it reads)."""
 
-    def __init__(self, words: list[str]):
-        self.words = list(dict.fromkeys(words))
-        hashes = np.array([hash_of(w) for w in self.words], np.uint64)
+    def __init__(self, words: list[str], mined: list[tuple[int, str]] = ()):
+        known = dict.fromkeys(words)
+        found = {hash_of(w): w for w in known} | {h % (1 << 64): name for h, name in mined}
+        self.words = list(found.values())
+        hashes = np.array(list(found), np.uint64)
         order = np.argsort(hashes)
         self.hash, self.number = hashes[order], order
         self.subjects = np.sort(np.array([hash_of(w) for w in SUBJECTS], np.uint64))
 
+    def find(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(which of the hashes are terms, the numbers of those terms)."""
+        at = np.minimum(np.searchsorted(self.hash, hashes), len(self.hash) - 1)
+        hit = np.flatnonzero(self.hash[at] == hashes)
+        return hit, self.number[at[hit]]
+
     def hits(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(doc, term) of each term that occurs in a text, once, and the DENSE columns of all texts."""
         n = len(offsets) - 1
-        w = split_words(data, offsets, LETTER)
-        at = np.minimum(np.searchsorted(self.hash, w.hash), len(self.hash) - 1)
-        hit = np.flatnonzero(self.hash[at] == w.hash)
-        doc, term = w.doc[hit], self.number[at[hit]]
-        words, count = np.bincount(w.doc, minlength=n), np.bincount(doc, minlength=n)
+        w = split_words(data, offsets, LETTER, beginnings=STEMS)
+        which, terms = [], []
+        for rows, hashes in ((np.arange(len(w.hash)), w.hash), *w.beginnings.values()):
+            k, t = self.find(hashes)
+            which.append(rows[k])
+            terms.append(t)
+        hit = np.unique(np.concatenate(which))  # words with any term
+        doc, term = w.doc[np.concatenate(which)], np.concatenate(terms)
+        words, count = np.bincount(w.doc, minlength=n), np.bincount(w.doc[hit], minlength=n)
         directed = np.zeros(n, bool)
         for back in (1, 2):
             h = hit[hit >= back]
@@ -73,11 +87,10 @@ class Terms:
             directed[w.doc[h[ok]]] = True
         pairs = np.unique(doc * len(self.words) + term)
         doc, term = pairs // len(self.words), pairs % len(self.words)
-        kinds = np.bincount(doc, minlength=n)
         size = np.maximum(np.diff(offsets), 1)
         marks = [np.append(0, np.cumsum(c[data])) for c in (SHOUT, UPPER)]
         shout, upper = [(m[offsets[1:]] - m[offsets[:-1]]) / size for m in marks]
-        dense = np.stack([np.log1p(count), np.minimum(count / np.maximum(words, 1) * 20, 2), np.log1p(words) / 5, directed, kinds >= 2, upper > 0.3, shout > 0.05, (count == 0) & (words >= 5)], 1).astype(np.float64)
+        dense = np.stack([np.log1p(count), np.minimum(count / np.maximum(words, 1) * 20, 2), np.log1p(words) / 5, directed, count >= 2, upper > 0.3, shout > 0.05, (count == 0) & (words >= 5)], 1).astype(np.float64)
         return doc, term, dense
 
 
@@ -152,8 +165,8 @@ class ToxicityModel:
         return 1 / (1 + np.exp(-np.clip(raw, -30, 30)))
 
 
-def mined_terms(rows: DataFrame, most: int = MINED) -> list[str]:
-    """Words far more frequent in toxic than in other texts; counted where the texts lie."""
+def mined_terms(rows: DataFrame, most: int = MINED) -> list[tuple[int, str]]:
+    """(hash, how it reads) of words and stems far more frequent in toxic texts; counted where the texts lie."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -161,33 +174,36 @@ def mined_terms(rows: DataFrame, most: int = MINED) -> list[str]:
             data, offsets = text_bytes(batch.column("text"))
             for i, j in slices(offsets):
                 own, at = data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i]
-                w = split_words(own, at, LETTER)
-                order = np.lexsort((w.doc, w.hash))
-                h, d = w.hash[order], w.doc[order]
-                new = np.append(True, (h[1:] != h[:-1]) | (d[1:] != d[:-1])) if len(h) else np.zeros(0, bool)
-                h, d, order = h[new], d[new], order[new]
-                values, first, inverse = np.unique(h, return_index=True, return_inverse=True)
-                toxic = np.bincount(inverse, y[i:j][d] == 1, len(values)).astype(np.int64)
-                clean = np.bincount(inverse, minlength=len(values)) - toxic
-                k = order[first]
-                words = [own[a:b].tobytes().decode(errors="replace").lower() if t else None for a, b, t in zip(w.start[k], w.end[k], toxic)]
-                yield pa.RecordBatch.from_arrays([pa.array(values.view(np.int64)), pa.array(words, pa.string()), pa.array(toxic), pa.array(clean)], ["h", "word", "toxic", "clean"])
+                w = split_words(own, at, LETTER, beginnings=STEMS)
+                for size, (rows_, hashes) in {0: (np.arange(len(w.hash)), w.hash), **w.beginnings}.items():
+                    order = np.lexsort((w.doc[rows_], hashes))
+                    h, d = hashes[order], w.doc[rows_][order]
+                    new = np.append(True, (h[1:] != h[:-1]) | (d[1:] != d[:-1])) if len(h) else np.zeros(0, bool)
+                    h, d, order = h[new], d[new], rows_[order[new]]
+                    values, first, inverse = np.unique(h, return_index=True, return_inverse=True)
+                    toxic = np.bincount(inverse, y[i:j][d] == 1, len(values)).astype(np.int64)
+                    clean = np.bincount(inverse, minlength=len(values)) - toxic
+                    k = order[first]
+                    ends = w.start[k] + size if size else w.end[k]
+                    words = [own[a:b].tobytes().decode(errors="replace").lower() + "*" * (size > 0) if t else None for a, b, t in zip(w.start[k], ends, toxic)]
+                    yield pa.RecordBatch.from_arrays([pa.array(values.view(np.int64)), pa.array(words, pa.string()), pa.array(toxic), pa.array(clean)], ["h", "word", "toxic", "clean"])
 
     ship(rows.sparkSession)
     total = rows.groupBy().agg(F.sum("y"), F.count("*")).first()
     bad, all_ = total[0] or 0, total[1]
     if not 0 < bad < all_:
         return []
-    stat = rows.select("y", "text").mapInArrow(count, "h long, word string, toxic long, clean long").groupBy("h").agg(F.min("word").alias("word"), F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
+    stat = rows.select("y", "text").distinct().mapInArrow(count, "h long, word string, toxic long, clean long").groupBy("h").agg(F.min("word").alias("word"), F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
     odds = F.log((F.col("toxic") + 0.5) / (bad + 1.0)) - F.log((F.col("clean") + 0.5) / (all_ - bad + 1.0))
-    top = stat.withColumn("odds", odds).where((F.col("toxic") >= LEAST_TEXTS) & (F.col("odds") >= LEAST_ODDS)).orderBy(F.desc(F.col("odds") * F.sqrt("toxic")), "word").limit(most)
-    return [r["word"] for r in top.select("word").collect()]
+    doubt = F.sqrt(1 / (F.col("toxic") + 0.5) + 1 / (F.col("clean") + 0.5))  # standard error of the log odds
+    top = stat.withColumn("odds", odds - 2 * doubt).where((F.col("toxic") >= LEAST_TEXTS) & (F.col("odds") >= LEAST_ODDS)).orderBy(F.desc(F.col("odds") * F.sqrt("toxic")), "word", "h").limit(most)
+    return [(r["h"], r["word"]) for r in top.select("h", "word").collect()]
 
 
 def fit(documents: DataFrame, labels: DataFrame, label: str = "toxic", modulus: int = 4, held: int = 2) -> ToxicityModel:
     ship(documents.sparkSession)
     known = labelled_texts(documents, labels, label, modulus, held, LABELLED)
-    terms = Terms([*INSULTS, *mined_terms(known)])
+    terms = Terms(INSULTS, mined_terms(known))
 
     def votes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
