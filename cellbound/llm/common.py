@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = 1 << 20
 """Text that one vectorised step holds at a time; a longer text is a slice of its own."""
 
 _OWN: dict[str, str] = {}
@@ -36,11 +36,22 @@ def shared_dir(spark: SparkSession) -> str:
     return _OWN[app]
 
 
-def written(df: DataFrame, name: str) -> DataFrame:
-    """``df`` as a Parquet table in the shared folder: lineage ends there, and any executor can read it again."""
+BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+def written(df: DataFrame, name: str, batch: int = 1000) -> DataFrame:
+    """``df`` as a Parquet table in the shared folder: lineage ends there, and any executor can read it again.
+
+    While it is written, Arrow batches hold at most ``batch`` rows, so that long texts don't fill a worker's memory.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(BATCH)
+    spark.conf.set(BATCH, str(min(batch, int(before)) if int(before) > 0 else batch))
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(BATCH, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -170,14 +181,16 @@ class Words(NamedTuple):
     doc: np.ndarray
     start: np.ndarray
     end: np.ndarray
+    #: For each asked number of bytes: (word numbers, hashes of the beginnings) of the words that are longer.
+    beginnings: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
-def split_words(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray, fold: np.ndarray = LOWER) -> Words:
+def split_words(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray, fold: np.ndarray = LOWER, beginnings: tuple[int, ...] = ()) -> Words:
     """Runs of bytes for which ``inside`` holds, never across texts, with 64-bit hashes of their folded bytes."""
     n = len(data)
     if not n:
         e = np.zeros(0, np.int64)
-        return Words(e.astype(np.uint64), e, e, e)
+        return Words(e.astype(np.uint64), e, e, e, {k: (e, e.astype(np.uint64)) for k in beginnings})
     low = fold[data]
     word = inside[data]
     edge = np.zeros(n + 1, bool)
@@ -194,7 +207,12 @@ def split_words(data: np.ndarray, offsets: np.ndarray, inside: np.ndarray, fold:
     np.cumsum(_BYTE[low] * power[:n], out=total[1:])
     h = (total[end] - total[start]) * unpower[start]
     h = mix(h ^ ((end - start).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)))
-    return Words(h, np.searchsorted(offsets, start, "right") - 1, start, end)
+    begun = {}
+    for k in beginnings:
+        longer = np.flatnonzero(end - start > k)
+        a = start[longer]
+        begun[k] = longer, mix(((total[a + k] - total[a]) * unpower[a]) ^ np.uint64(k * 0x9E3779B97F4A7C15 & (1 << 64) - 1))
+    return Words(h, np.searchsorted(offsets, start, "right") - 1, start, end, begun)
 
 
 def hash_of(word: str) -> int:
