@@ -174,18 +174,18 @@ def _(spark, d):
     return rows.select("object_id", r6(AND.columns([AVG.columns([a, b]), c]), "distance"))
 
 
-_PAIRS = f"WITH {O.features('e64')}, s AS (SELECT * FROM f WHERE object_id % 5 = 0), pr AS (SELECT {O.dist('l2', 'a.vec', 'b.vec')} AS x FROM s a JOIN s b ON a.object_id < b.object_id)"
+_PAIRS = f"WITH {O.features('e64')}, pr AS (SELECT {O.dist('l2', 'a.vec', 'b.vec')} AS x FROM f a JOIN f b ON a.object_id < b.object_id)"
 
 
 @register("norm_learn_pairs", _PAIRS + " SELECT count(*) AS pairs, round(avg(x), 6) AS mu, round(stddev_pop(x), 6) AS sigma FROM pr")
 def _(spark, d):
-    return pair_distances(extract("e64", spark, d), M.L2, 5).agg(F.count("*").alias("pairs"), r6(F.avg("x"), "mu"), r6(F.stddev_pop("x"), "sigma"))
+    return pair_distances(extract("e64", spark, d), M.L2, 1).agg(F.count("*").alias("pairs"), r6(F.avg("x"), "mu"), r6(F.stddev_pop("x"), "sigma"))
 
 
 @register("norm_gaussian", _PAIRS + f", n AS (SELECT avg(x) AS mu, stddev_pop(x) AS sd FROM pr), {O.REFS.format(n=1)} SELECT object_id, round(({O.dist('l2')} - mu) / sd, 6) AS distance FROM f, refs, n")
 def _(spark, d):
     rows = extract("e64", spark, d)
-    norm = learn_normaliser(rows, M.L2, 5)
+    norm = learn_normaliser(rows, M.L2)
     return rows.select("object_id", r6(norm.apply(M.L2.column(F.col("vec"), points(spark, d, "e64", 1)[0])), "distance"))
 
 
@@ -694,11 +694,11 @@ def _(spark, d):
 
 
 # feedback: quality labels as judgements on the text features of documents
-_JUDGED = f"{O.features('txt32')}, j AS (SELECT doc_id AS object_id, quality AS rel FROM labels WHERE doc_id % 3 = 0), q0 AS (SELECT vec AS q FROM f ORDER BY md5(object_id::VARCHAR) LIMIT 1), v AS (SELECT object_id, unnest(vec) AS v, generate_subscripts(vec, 1) - 1 AS dim FROM f)"
+_JUDGED = f"{O.features('txt32')}, j AS (SELECT doc_id AS object_id, quality AS rel FROM labels), q0 AS (SELECT vec AS q FROM f ORDER BY md5(object_id::VARCHAR) LIMIT 1), v AS (SELECT object_id, unnest(vec) AS v, generate_subscripts(vec, 1) - 1 AS dim FROM f)"
 
 
 def judged(spark, d) -> DataFrame:
-    return load(spark, d, "labels").where("doc_id % 3 = 0").select(F.col("doc_id").alias("object_id"), F.lit("txt32").alias("feature"), F.col("quality").alias("rel"), F.lit(1.0).alias("weight"))
+    return load(spark, d, "labels").select(F.col("doc_id").alias("object_id"), F.lit("txt32").alias("feature"), F.col("quality").alias("rel"), F.lit(1.0).alias("weight"))
 
 
 @register("feedback_centroid", f"WITH {_JUDGED}, m AS (SELECT dim, avg(v) FILTER (WHERE rel > 0) AS g, avg(v) FILTER (WHERE rel <= 0) AS b FROM v JOIN j USING (object_id) GROUP BY dim) SELECT dim::INT AS dim, round(1.0 * q[dim + 1] + 0.75 * coalesce(g, 0) - 0.25 * coalesce(b, 0), 6) AS value FROM m, q0")
@@ -787,9 +787,9 @@ def _(spark, d):
 _BENCH = "SELECT item_id, {v} AS q FROM benchmark"
 
 
-@register("knn_join_benchmark_docs", f"WITH {O.features('txt32')}, b AS ({_BENCH.format(v=text_vec_sql('text'))}) SELECT query_id, object_id, round(distance, 6) AS distance, rnk FROM (SELECT item_id AS query_id, object_id, {O.dist('l2sq')} AS distance, rank() OVER (PARTITION BY item_id ORDER BY {O.dist('l2sq')}) AS rnk FROM f, b WHERE item_id < 20) t WHERE rnk <= 3")
+@register("knn_join_benchmark_docs", f"WITH {O.features('txt32')}, b AS ({_BENCH.format(v=text_vec_sql('text'))}) SELECT query_id, object_id, round(distance, 6) AS distance, rnk FROM (SELECT item_id AS query_id, object_id, {O.dist('l2sq')} AS distance, rank() OVER (PARTITION BY item_id ORDER BY {O.dist('l2sq')}) AS rnk FROM f, b) t WHERE rnk <= 3")
 def _(spark, d):
-    rows = load(spark, d, "benchmark").where("item_id < 20").select("item_id", text_vec(F.col("text")).alias("vec")).collect()
+    rows = load(spark, d, "benchmark").select("item_id", text_vec(F.col("text")).alias("vec")).collect()
     batch = {r["item_id"]: multi_object("txt32", [r["vec"]], M.L2SQ, k=3) for r in rows}
     return index_of(spark, d, ["txt32"]).knn_batch(batch).select("query_id", "object_id", r6("distance", "distance"), "rnk")
 
@@ -988,6 +988,34 @@ def _(spark, d):
     return rounded(spark.sql(f"SELECT * FROM cb_knn_e9(array({q}), 5)"))
 
 
+@register("udtf_cells", f"WITH {O.grid('e9', 4)} SELECT object_id, dim::INT AS dim, code::INT AS code FROM cells")
+def _(spark, d):
+    from cellbound.functions import udfs
+
+    ship(spark)
+    udfs.register(spark)
+    coded_native(spark, d, "e9", 4).createOrReplaceTempView("cb_coded_e9")
+    return spark.sql("SELECT object_id, c.dim, c.code FROM cb_coded_e9, LATERAL cb_explode_cells(codes) c")
+
+
+@register("udaf_topk_per_label", f"WITH {O.features('e64')}, {O.REFS.format(n=1)} SELECT label, round(x, 6) AS distance FROM (SELECT label, {O.dist('l2')} AS x, row_number() OVER (PARTITION BY label ORDER BY {O.dist('l2')}) AS rn FROM f JOIN embeddings e ON e.vec_id = f.object_id, refs) t WHERE rn <= 3")
+def _(spark, d):
+    from cellbound.functions import udfs
+
+    ship(spark)
+    q = points(spark, d, "e64", 1)[0]
+    rows = load(spark, d, "embeddings").select("label", M.L2.column(F.col("embedding").cast("array<double>"), q).alias("x"))
+    return rows.groupBy("label").agg(udfs.least_k(3)("x").alias("xs")).select("label", F.explode("xs").alias("x")).select("label", r6("x", "distance"))
+
+
+@register("udf_distance", f"WITH {O.features('e64')}, {O.REFS.format(n=1)} SELECT object_id, round({O.dist('l2')}, 6) AS distance FROM f, refs")
+def _(spark, d):
+    from cellbound.functions import udfs
+
+    ship(spark)
+    return extract("e64", spark, d).select("object_id", r6(udfs.distance(M.L2, points(spark, d, "e64", 1)[0])("vec"), "distance"))
+
+
 # ------------------------------------------------------------------ 2.19 streaming
 _HOUR = "strftime(time_bucket(INTERVAL '1 hour', ts), '%Y-%m-%d %H:%M:%S')"
 
