@@ -9,8 +9,8 @@ segments last. Sets that meet in a signature are candidates; candidates are veri
 
 A band has a few segments, and each set probes a few, more than the pigeonhole asks for (its spare units). So a pair
 meets in more than that many signatures, and a set whose costly signatures (those with many members) are no more
-than its spare units gives them up without losing a link. What is left is filtered by sketches (counts of
-shingles by hash, whose distance never exceeds that of the sets), then verified on the texts.
+than its spare units gives them up without losing a link. What is left is filtered by sketches (parities of
+counts of shingles by hash, whose distance never exceeds that of the sets), then verified on the texts.
 
 Work per group of copies stays linear: equal sets are one class from the start; the members of a signature are first
 tested against one or two of them; only pairs that are still in different components are then enumerated, in blocks.
@@ -43,7 +43,7 @@ BUCKETS_PER_PARTITION = 4
 BLOCK = 512
 FILTER_BITS = 22
 #: A signature with more members than this is costly.
-COSTLY = 24
+COSTLY = 12
 
 
 def least_sizes(largest: int = 1 << 31) -> np.ndarray:
@@ -136,16 +136,20 @@ def _band_signatures(sets, bounds, rows, band: int, home: bool, similarity: int)
 
 
 def sketch_of(own: np.ndarray) -> bytes:
-    """Counts (to 255) of a set's shingles by some bits of their hashes; the number of counts is a power of two."""
-    width = 1 << int(np.clip(len(own) // 2, 16, 4096)).bit_length() - 1
-    return np.minimum(np.bincount((own >> np.uint64(40)).astype(np.int64) & (width - 1), minlength=width), 255).astype(np.uint8).tobytes()
+    """Parities of the counts of a set's shingles in a power of two of buckets, one or two for each shingle, as bits."""
+    width = 1 << int(np.clip(2 * len(own), 64, 1 << 16)).bit_length() - 1
+    return np.packbits(np.bincount((own >> np.uint64(40)).astype(np.int64) & (width - 1), minlength=width) & 1, bitorder="little").tobytes()
+
+
+def folded(sketch: bytes, width: int) -> np.ndarray:
+    """The sketch for fewer buckets (``width`` in bytes)."""
+    return np.bitwise_xor.reduce(np.frombuffer(sketch, np.uint8).reshape(-1, width), 0)
 
 
 def sketch_distance(x: bytes, y: bytes) -> int:
-    """At most the number of shingles in which the sets differ."""
-    a, b = np.frombuffer(x, np.uint8).astype(np.int32), np.frombuffer(y, np.uint8).astype(np.int32)
-    width = min(len(a), len(b))
-    return int(np.abs(a.reshape(-1, width).sum(0) - b.reshape(-1, width).sum(0)).sum())
+    """At most the number of shingles in which the sets differ, as each of them changes one parity."""
+    width = min(len(x), len(y))
+    return int(np.bitwise_count(folded(x, width) ^ folded(y, width)).sum())
 
 
 def fingerprints(documents: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -202,7 +206,7 @@ def signature_blobs(documents: DataFrame, buckets: int, text: str = "text") -> D
                 sig, row, flag = signatures(own, np.concatenate([[0], np.cumsum(n[new])]).astype(np.int64))
                 held.append((sig, ids[new][row], n[new][row], flag))
                 amount += len(sig)
-                if amount > 1_500_000:
+                if amount > 700_000:
                     yield pack(*(np.concatenate(x) for x in zip(*held)))
                     held, amount = [], 0
         if amount:
@@ -212,9 +216,9 @@ def signature_blobs(documents: DataFrame, buckets: int, text: str = "text") -> D
 
 
 def meetings(blobs: DataFrame) -> DataFrame:
-    """(sig, id, n, flag, band, costly, rep, rep_n, prev, prev_n): the sets of each signature that a probing and an indexing set share.
+    """(sig, id, n, flag, band, members, rep, rep_n, prev, prev_n): the sets of each signature that a probing and an indexing set share.
 
-    ``rep`` is the least id of the signature, ``prev`` the next lower one; ``costly`` tells whether many share it.
+    ``rep`` is the least id of the signature, ``prev`` the next lower one; ``members`` counts the sets that share it.
     """
 
     def meet(table: pa.Table) -> pa.Table:
@@ -242,22 +246,22 @@ def meetings(blobs: DataFrame) -> DataFrame:
         ok = ((length > 1) & (both == 3))[run] if len(heads) else np.zeros(0, bool)
         rep = heads[run] if len(heads) else run
         prev = np.maximum(np.arange(len(s)) - 1, rep)
-        costly = length[run] > COSTLY if len(heads) else np.zeros(0, bool)
-        cols = [s.view(np.int64)[ok], i[ok], k[ok], (f[ok] & 3).astype(np.int32), (f[ok] >> 2).astype(np.int32), costly[ok], i[rep][ok], k[rep][ok], i[prev][ok], k[prev][ok]]
-        return pa.Table.from_arrays([pa.array(c) for c in cols], names=["sig", "id", "n", "flag", "band", "costly", "rep", "rep_n", "prev", "prev_n"])
+        members = length[run] if len(heads) else run
+        cols = [s.view(np.int64)[ok], i[ok], k[ok], (f[ok] & 3).astype(np.int32), (f[ok] >> 2).astype(np.int32), members[ok].astype(np.int32), i[rep][ok], k[rep][ok], i[prev][ok], k[prev][ok]]
+        return pa.Table.from_arrays([pa.array(c) for c in cols], names=["sig", "id", "n", "flag", "band", "members", "rep", "rep_n", "prev", "prev_n"])
 
-    return blobs.groupBy("bucket").applyInArrow(meet, "sig long, id long, n long, flag int, band int, costly boolean, rep long, rep_n long, prev long, prev_n long")
+    return blobs.groupBy("bucket").applyInArrow(meet, "sig long, id long, n long, flag int, band int, members int, rep long, rep_n long, prev long, prev_n long")
 
 
 def allocated(met: DataFrame) -> DataFrame:
     """``met`` less the costly signatures of sets that have spare units for all of them."""
     spare = F.element_at(F.array(*[F.lit(spare_units(b)) for b in range(len(LOWS) - 1)]), F.col("band") + 1)
-    cheap = met.where(~F.col("costly")).drop("costly")
-    costly = met.where("costly").select("sig", "id", "n", "flag", "band")
+    cheap = met.where(F.col("members") <= COSTLY)
+    costly = met.where(F.col("members") > COSTLY).select("sig", "id", "n", "flag", "band")
     needed = costly.groupBy("id", "band").agg(F.count("*").alias("has")).where(F.col("has") > spare).select("id", "band")
     left = costly.join(needed, ["id", "band"])
     ends = left.groupBy("sig").agg(F.count("*").alias("m"), F.min(F.struct("id", "n")).alias("least"), F.max(F.struct("id", "n")).alias("most")).where(F.col("m") > 1)
-    left = left.join(ends, "sig").select("sig", "id", "n", "flag", "band", F.col("least.id").alias("rep"), F.col("least.n").alias("rep_n"), F.col("most.id").alias("prev"), F.col("most.n").alias("prev_n"))
+    left = left.join(ends, "sig").select("sig", "id", "n", "flag", "band", F.col("m").cast("int").alias("members"), F.col("least.id").alias("rep"), F.col("least.n").alias("rep_n"), F.col("most.id").alias("prev"), F.col("most.n").alias("prev_n"))
     return cheap.unionByName(left)
 
 
@@ -339,7 +343,7 @@ def verified(pairs: DataFrame, texts: DataFrame, similarity: int = SIMILARITY) -
         def set_of(name: int, text: str) -> np.ndarray:
             nonlocal size
             if name not in known:
-                if size > 4_000_000:
+                if size > 2_000_000:
                     known.clear()
                     size = 0
                 raw = np.frombuffer(text.encode(), np.uint8)
@@ -361,32 +365,71 @@ def verified(pairs: DataFrame, texts: DataFrame, similarity: int = SIMILARITY) -
     return rows.mapInArrow(run, "a long, b long")
 
 
-def cross_pairs(open_rows: DataFrame) -> DataFrame:
-    """(a, b): pairs of each signature that lie in different components, one side probing what the other indexes.
+#: Pairs that a task compares at a time.
+TOGETHER = 200_000
+
 
-    Rows (sig, id, n, flag, comp, members). Members of a signature are cut into blocks, and each pair of blocks is a group.
+def near_pairs(group: np.ndarray, n, flag, comp, own, same, sketches: list[bytes], nearest: bool, similarity: int = SIMILARITY) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Row numbers of pairs within groups (rows in order of ``group``) that may link and lie in different components.
+
+    With ``nearest`` only each row's closest by sketch. ``same`` tells for a row whether its group is one block.
+    """
+    start = np.flatnonzero(np.append(True, group[1:] != group[:-1])) if len(group) else np.zeros(0, np.int64)
+    size = np.diff(np.append(start, len(group)))
+    after = np.repeat(start + size, size) - np.arange(len(group)) - 1  # rows that follow in the group
+    work = np.cumsum(np.add.reduceat(after, start)) if len(start) else start
+    widths = np.array([len(x) for x in sketches], np.int64)
+    lo = 0
+    while lo < len(start):
+        hi = max(lo + 1, int(np.searchsorted(work, (work[lo - 1] if lo else 0) + TOGETHER, "right")))
+        a, z = start[lo], start[hi] if hi < len(start) else len(group)
+        lo = hi
+        many = after[a:z]
+        i = np.repeat(np.arange(a, z), many)
+        j = i + 1 + np.arange(len(i)) - np.repeat(np.cumsum(many) - many, many)
+        ok = (comp[i] != comp[j]) & (np.minimum(n[i], n[j]) * 100 >= np.maximum(n[i], n[j]) * similarity) & ((flag[i] | flag[j]) == 3) & (same[i] | (own[i] != own[j]))
+        i, j = i[ok], j[ok]
+        far = np.full(len(i), 1 << 40)
+        for w in np.unique(np.minimum(widths[i], widths[j])):
+            at = np.flatnonzero(np.minimum(widths[i], widths[j]) == w)
+            rows, back = np.unique(np.concatenate([i[at], j[at]]), return_inverse=True)
+            table = np.stack([folded(sketches[r], w) for r in rows])
+            step = max(1, (8 << 20) // int(w))
+            for c in range(0, len(at), step):
+                x, y = table[back[c : min(c + step, len(at))]], table[back[len(at) + c : len(at) + c + step]]
+                far[at[c : c + step]] = np.bitwise_count(x ^ y).sum(1, dtype=np.int64)
+        ok = far <= budget(n[i], n[j], similarity)
+        i, j, far = i[ok], j[ok], far[ok]
+        if nearest and len(i):
+            row, other, d = np.concatenate([i, j]), np.concatenate([j, i]), np.tile(far, 2)
+            order = np.lexsort((other, d, row))
+            first = order[np.append(True, row[order][1:] != row[order][:-1])]
+            i, j = row[first], other[first]
+        yield i, j
+
+
+def cross_pairs(open_rows: DataFrame, nearest: bool) -> DataFrame:
+    """(a, b): plausible pairs of each signature that lie in different components, one side probing what the other indexes.
+
+    Rows (sig, id, n, flag, comp, members, sketch). Members of a signature are cut into blocks, and each pair of
+    blocks is a group.
     """
+    ship(open_rows.sparkSession)
     blocks = F.floor((F.col("members") - 1) / BLOCK) + 1
     dealt = open_rows.withColumn("blocks", blocks.cast("int")).withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     spread = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select(
-        "sig", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "own", "id", "n", "flag", "comp"
+        "sig", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "own", "id", "n", "flag", "comp", "sketch"
     )
-    shards = F.pmod(F.xxhash64("sig", "x", "y"), F.lit(1 << 14)).cast("int")
+    shards = F.pmod(F.xxhash64("sig", "x", "y"), F.lit(1 << 12)).cast("int")
 
     def pairs(table: pa.Table) -> pa.Table:
-        rows = table.to_pandas().sort_values(["sig", "x", "y"], kind="stable")
-        out = []
-        for _, g in rows.groupby(["sig", "x", "y"], sort=False):
-            if len(g) < 2:
-                continue
-            n, flag, comp, ids, own = (g[c].to_numpy() for c in ("n", "flag", "comp", "id", "own"))
-            ok = (comp[:, None] != comp[None, :]) & (np.minimum(n[:, None], n[None, :]) * 100 >= np.maximum(n[:, None], n[None, :]) * SIMILARITY)
-            ok &= ((flag[:, None] & 1) > 0) & ((flag[None, :] & 2) > 0)
-            if g["x"].iloc[0] != g["y"].iloc[0]:
-                ok &= own[:, None] != own[None, :]
-            i, j = np.nonzero(ok)
-            out.append(np.stack([np.minimum(ids[i], ids[j]), np.maximum(ids[i], ids[j])], 1))
-        both = np.unique(np.concatenate(out), axis=0) if out else np.zeros((0, 2), np.int64)
+        sig, x, y, own, ids, n, flag, comp = (table.column(c).to_numpy() for c in ("sig", "x", "y", "own", "id", "n", "flag", "comp"))
+        order = np.lexsort((ids, y, x, sig))
+        new = np.append(True, (sig[order][1:] != sig[order][:-1]) | (x[order][1:] != x[order][:-1]) | (y[order][1:] != y[order][:-1]))
+        sketches = table.column("sketch").to_pylist()
+        own, ids, n, flag, comp, same = (v[order] for v in (own, ids, n, flag, comp, x == y))
+        got = [np.stack([np.minimum(ids[i], ids[j]), np.maximum(ids[i], ids[j])], 1) for i, j in near_pairs(np.cumsum(new), n, flag, comp, own, same, [sketches[k] for k in order], nearest)]
+        both = np.unique(np.concatenate(got), axis=0) if got else np.zeros((0, 2), np.int64)
         return pa.Table.from_arrays([pa.array(both[:, 0]), pa.array(both[:, 1])], names=["a", "b"])
 
     return spread.withColumn("shard", shards).groupBy("shard").applyInArrow(pairs, "a long, b long").distinct()
@@ -402,20 +445,31 @@ def linked_components(documents: DataFrame, prints: DataFrame, text: str = "text
     chain = met.where((F.col("id") != F.col("prev")) & sizes_fit("n", "prev_n")).select(*order("id", "prev"))
     tested = written(star.unionByName(chain).distinct(), "pairs")
     edges = _verify(tested, prints, documents, text)
-    first = written(components(edges), "components")
-    named = met.join(first, "id", "left").select("sig", "id", "n", "flag", F.coalesce("root", "id").alias("comp"))
-    split = named.groupBy("sig").agg(F.min("comp").alias("low"), F.max("comp").alias("high"), F.count("*").alias("members")).where(F.col("low") != F.col("high")).select("sig", "members")
-    rest = cross_pairs(named.join(split, "sig")).join(tested, ["a", "b"], "left_anti")
-    more = _verify(rest, prints, documents, text)
-    if more.isEmpty():
-        return first
-    return components(edges.unionByName(more))
-
-
-def _verify(pairs: DataFrame, prints: DataFrame, documents: DataFrame, text: str) -> DataFrame:
-    likely = written(plausible(pairs, prints), "likely")
+    sketches = prints.where(F.col("set_id").isNotNull()).groupBy(F.col("set_id").alias("id")).agg(F.first("sketch").alias("sketch"))
+    # two rounds with each set's nearest of another component, which join nearly all; then all pairs that are still open
+    for nearest in (1, 2, 0):
+        roots = written(components(edges), "components")
+        # of two or three members all pairs are tested already
+        wide = met.where(F.col("members") > 3).select("sig", "id", "n", "flag", "members")
+        if nearest:  # sets that are close meet in many signatures, so an eighth of them will do for this round
+            wide = wide.where(F.pmod(F.xxhash64("sig"), F.lit(8)) == nearest)
+        named = wide.join(roots, "id", "left").select("sig", "id", "n", "flag", "members", F.coalesce("root", "id").alias("comp"))
+        split = named.groupBy("sig").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where(F.col("low") != F.col("high")).select("sig")
+        rest = cross_pairs(named.join(split, "sig").join(sketches, "id"), nearest > 0).join(tested, ["a", "b"], "left_anti")
+        rest = written(rest, "pairs")
+        if rest.isEmpty():
+            if nearest:
+                continue
+            return roots
+        edges = written(edges.unionByName(_verify(rest, None, documents, text)), "links")
+        tested = tested.unionByName(rest)
+    return components(edges)
+
+
+def _verify(pairs: DataFrame, prints: DataFrame | None, documents: DataFrame, text: str) -> DataFrame:
+    likely = pairs if prints is None else written(plausible(pairs, prints), "likely")
     ids = likely.select(F.col("a").alias("id")).unionByName(likely.select(F.col("b").alias("id"))).distinct()
-    return written(verified(likely, wanted_texts(documents, ids, text)), "links")
+    return written(verified(likely, written(wanted_texts(documents, ids, text), "texts")), "links", 200)
 
 
 def component_table(documents: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
