@@ -7,6 +7,8 @@ anything in the other half. A template recurs if lines of at least ``least_texts
 dropped from every text but the first (least id), so each recurring passage stays once. Equal texts count once and
 share their decisions.
 
+Texts and templates are named by 64-bit fingerprints.
+
 Defined results: null text counts as empty; lines of fewer than ``least_tokens`` tokens always stay; a text that loses
 nothing keeps its bytes; null ids order first; repeated rows stay repeated; an empty table gives no rows.
 """
@@ -30,13 +32,13 @@ def _name(*parts: Column) -> Column:
 
 
 def line_templates(documents: DataFrame, least_tokens: int = LEAST_TOKENS, depth: int = DEPTH) -> DataFrame:
-    """(template, t1, t2, doc_id, at): the templates of every line that is long enough; t1 and t2 name the text."""
+    """(template, tid, doc_id, at): the templates of every line that is long enough; tid names the text."""
     text = F.col("cb_text")
     lines = documents.select("doc_id", text_of(documents).alias("cb_text")).select(
-        "doc_id", F.xxhash64(text).alias("t1"), F.xxhash64(F.lit("second"), text).alias("t2"), F.posexplode(F.split(text, "\n")).alias("at", "line")
+        "doc_id", F.xxhash64(text).alias("tid"), F.posexplode(F.split(text, "\n")).alias("at", "line")
     )
     tokens = F.split(F.regexp_replace(F.trim(F.regexp_replace("line", GAP, " ")), VARIABLE, WILD), " ")
-    lines = lines.select("doc_id", "t1", "t2", "at", tokens.alias("w")).where(F.size("w") >= least_tokens)
+    lines = lines.select("doc_id", "tid", "at", tokens.alias("w")).where(F.size("w") >= least_tokens)
     n = F.size("w")
     half = F.floor(n / 2).cast("int")
     lead = F.slice("w", 1, depth)
@@ -45,26 +47,26 @@ def line_templates(documents: DataFrame, least_tokens: int = LEAST_TOKENS, depth
         _name(n, F.lit("first"), F.slice("w", F.lit(1), half)),
         _name(n, F.lit("last"), lead, F.slice("w", half + 1, n - half)),
     )
-    return lines.select("t1", "t2", "doc_id", "at", F.explode(F.when(n < LONG, whole).otherwise(parts)).alias("template"))
+    return lines.select("tid", "doc_id", "at", F.explode(F.when(n < LONG, whole).otherwise(parts)).alias("template"))
 
 
 def recurring(lines: DataFrame, least_texts: int = LEAST_TEXTS) -> DataFrame:
     """(template, texts, owner): templates in at least ``least_texts`` different texts, and the text that keeps its lines."""
-    once = lines.groupBy("template", "t1", "t2").agg(F.min("doc_id").alias("doc_id"))
-    stat = once.groupBy("template").agg(F.count("*").alias("texts"), F.min(F.struct("doc_id", "t1", "t2")).alias("owner"))
+    once = lines.groupBy("template", "tid").agg(F.min("doc_id").alias("doc_id"))
+    stat = once.groupBy("template").agg(F.count("*").alias("texts"), F.min(F.struct("doc_id", "tid")).alias("owner"))
     return stat.where(F.col("texts") >= least_texts)
 
 
 def dedup_lines(documents: DataFrame, least_texts: int = LEAST_TEXTS, least_tokens: int = LEAST_TOKENS) -> DataFrame:
     """All columns of ``documents`` with text rewritten, and cb_lines, cb_dropped (counts of lines)."""
     lines = written(line_templates(documents, least_tokens), "templates")  # read twice below, parsed once
-    hits = lines.join(recurring(lines, least_texts), "template").where((F.col("t1") != F.col("owner.t1")) | (F.col("t2") != F.col("owner.t2")))
-    once = hits.select("t1", "t2", "at").distinct()
-    drops = once.groupBy("t1", "t2").agg(F.sort_array(F.collect_list("at")).alias("cb_at"))
+    hits = lines.join(recurring(lines, least_texts), "template").where(F.col("tid") != F.col("owner.tid"))
+    once = hits.select("tid", "at").distinct()
+    drops = once.groupBy("tid").agg(F.sort_array(F.collect_list("at")).alias("cb_at"))
     text = text_of(documents)
-    named = documents.withColumns({"cb_t1": F.xxhash64(text), "cb_t2": F.xxhash64(F.lit("second"), text)})
-    drops = drops.select(F.col("t1").alias("cb_t1"), F.col("t2").alias("cb_t2"), "cb_at")
-    joined = named.join(drops, ["cb_t1", "cb_t2"], "left")
+    named = documents.withColumn("cb_tid", F.xxhash64(text))
+    drops = drops.select(F.col("tid").alias("cb_tid"), "cb_at")
+    joined = named.join(drops, "cb_tid", "left")
     parts = F.split(text_of(joined), "\n")
     gone = F.map_from_arrays(F.col("cb_at"), F.col("cb_at"))
     kept = F.filter(parts, lambda _, i: ~F.map_contains_key(gone, i))
