@@ -85,9 +85,73 @@ def line_table(documents: DataFrame) -> DataFrame:
     return out.select("doc_id", F.col("cb_lines").alias("n_lines"), F.col("cb_dropped").alias("n_dropped"), F.coalesce("text", F.lit("")).alias("text"))
 
 
+#: Where a text is cut into units; each keeps what ends it, so that the units add up to the text.
+UNIT = r"(?<=\n)"
+BLANKS = r"[ \t\r\f\n]+"
+
+
+def unit_templates(documents: DataFrame, depth: int = DEPTH) -> DataFrame:
+    """(template, tid, doc_id, at): templates of the units of every text; the last three bits of a template are its part.
+
+    Part 0 is a whole short unit; parts 1 and 2 are the fixed parts of a long one.
+    """
+    text = F.col("cb_text")
+    units = documents.select("doc_id", text_of(documents).alias("cb_text")).select("doc_id", F.xxhash64(text).alias("tid"), F.split(text, UNIT).alias("units"))
+    tokens = lambda u: F.split(F.regexp_replace(F.trim(F.regexp_replace(u, BLANKS, " ")), VARIABLE, WILD), " ")
+    units = units.select("doc_id", "tid", F.posexplode("units").alias("at", "unit")).select("doc_id", "tid", F.col("at").cast("long").alias("at"), tokens(F.col("unit")).alias("w"))
+    n = F.size("w")
+    half = F.floor(n / 2).cast("int")
+    named = lambda part, *key: F.shiftleft(_name(n, *key), 3).bitwiseOR(F.lit(part).cast("long"))
+    whole = F.array(named(0, F.col("w")))
+    parts = F.array(named(1, F.slice("w", F.lit(1), half)), named(2, F.slice("w", 1, depth), F.slice("w", half + 1, n - half)))
+    return units.where(n >= LEAST_TOKENS).select("tid", "doc_id", "at", F.explode(F.when(n < LONG, whole).otherwise(parts)).alias("template"))
+
+
+def shared_templates(units: DataFrame, least_documents: int = LEAST_TEXTS) -> DataFrame:
+    """(template, owner, often): templates of two different texts or more, the text that keeps them, and whether as many documents have them as a short unit needs."""
+    once = units.groupBy("template", "tid").agg(F.min("doc_id").alias("doc_id"), F.max("doc_id").alias("last"))
+    stat = once.groupBy("template").agg(F.count("*").alias("texts"), F.count_if(F.col("doc_id") != F.col("last")).alias("copied"), F.min(F.struct("doc_id", "tid")).alias("owner"))
+    return stat.where("texts > 1").select("template", F.col("owner.tid").alias("owner"), (F.col("texts") + F.col("copied") >= least_documents).alias("often"))
+
+
+def dropped_units(units: DataFrame, least_documents: int = LEAST_TEXTS) -> DataFrame:
+    """(tid, at): the units that go."""
+    part = F.col("template").bitwiseAND(F.lit(7))
+    hits = units.join(shared_templates(units, least_documents), "template").where((F.col("owner") != F.col("tid")) & (F.col("often") | (part > 0)))
+    return hits.select("tid", "at").distinct()
+
+
+def dedup_passages(documents: DataFrame, least_documents: int = LEAST_TEXTS) -> DataFrame:
+    """All columns of ``documents`` with text rewritten, and cb_units, cb_dropped (counts of units).
+
+    Unlike in dedup_lines, documents count, and a long unit recurs from two different texts on; a short one needs
+    ``least_documents`` documents, of two different texts at least. Copies of one text share what happens to it.
+    """
+    gone = dropped_units(written(unit_templates(documents), "templates"), least_documents)
+    drops = gone.groupBy(F.col("tid").alias("cb_tid")).agg(F.collect_list("at").alias("cb_at"))
+    joined = documents.withColumn("cb_tid", F.xxhash64(text_of(documents))).join(drops, "cb_tid", "left")
+    joined = joined.withColumns({"cb_parts": F.split(text_of(joined), UNIT), "cb_gone": F.map_from_arrays("cb_at", "cb_at")})
+    parts = F.col("cb_parts")
+    inside = lambda i: (i > 0) & ~F.endswith(F.get(parts, i - 1), F.lit("\n"))  # noqa: E731  not the first unit of its line
+    left = lambda u, i: F.when(~F.map_contains_key("cb_gone", i.cast("long")), u).when(F.endswith(u, F.lit("\n")) & inside(i), "\n").otherwise("")
+    out = joined.withColumns({
+        "cb_units": F.size(parts).cast("long"),
+        "cb_dropped": F.coalesce(F.size("cb_at"), F.lit(0)).cast("long"),
+        "cb_clean": F.when(F.col("cb_at").isNull(), F.col("text")).otherwise(F.array_join(F.transform(parts, left), "")),
+    })
+    keep = [F.col("cb_clean").alias(c) if c == "text" else F.col(f"`{c}`") for c in documents.columns]
+    return out.select(*keep, "cb_units", "cb_dropped")
+
+
+def passage_table(documents: DataFrame) -> DataFrame:
+    """doc_id, n_units, n_dropped and the cleaned text of every document."""
+    out = dedup_passages(documents)
+    return out.select("doc_id", F.col("cb_units").alias("n_units"), F.col("cb_dropped").alias("n_dropped"), F.coalesce("text", F.lit("")).alias("text"))
+
+
 def clean_lines(documents: DataFrame) -> DataFrame:
     """Pipeline stage: documents with cleaned text (n_chars follows it), less those of which nothing was left."""
-    out = dedup_lines(documents)
+    out = dedup_passages(documents)
     out = out.where((F.col("cb_dropped") == 0) | (F.trim(F.regexp_replace("text", r"\s+", " ")) != ""))
     if "n_chars" in documents.columns:
         out = out.withColumn("n_chars", F.when(F.col("cb_dropped") > 0, F.length("text").cast(documents.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))

@@ -80,8 +80,14 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return linededup.line_table(read(spark, sf_dir, "documents"))
 
 
+def op10_passage_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from cellbound.llm import linededup
+
+    return linededup.passage_table(read(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Query]:
-    found = [op1_language_id, op2_toxicity, op3_embedding_near_dedup, op4_token_counts, op5_packing, op6_ngram_jaccard_join, op7_benchmark_decontamination, op8_quality, op9_sharding, op10_line_dedup]
+    found = [op1_language_id, op2_toxicity, op3_embedding_near_dedup, op4_token_counts, op5_packing, op6_ngram_jaccard_join, op7_benchmark_decontamination, op8_quality, op9_sharding, op10_line_dedup, op10_passage_dedup]
     return {f.__name__: f for f in found}
 
 

@@ -135,6 +135,26 @@ def test_lines_use_no_python(documents):
     assert "Python" not in text and "Arrow" not in text and "Pandas" not in text
 
 
+def cleaned(spark, rows):
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    return {r["doc_id"]: r["text"] for r in linededup.clean_lines(docs).collect()}
+
+
+def words(tag, n):
+    return " ".join(f"{tag}{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(n))
+
+
+def test_a_long_line_recurs_from_two_texts_and_a_short_one_by_documents(spark):
+    passage, short = words("long", 60), words("short", 8)
+    rows = [(1, f"{words('one', 20)}\n{passage}"), (2, f"{words('two', 20)}\n{passage}")]
+    rows += [(i, f"{words('tre', 20)}\n{short}") for i in range(10, 15)] + [(i, f"{words('fou', 20)}\n{short}") for i in range(15, 20)]
+    rows += [(30, f"{words('fiv', 20)}\n{words('pair', 8)}"), (31, f"{words('six', 20)}\n{words('pair', 8)}")]
+    got = cleaned(spark, rows)
+    assert passage in got[1] and passage not in got[2] and words("two", 20) in got[2]
+    assert all(short in got[i] for i in range(10, 15)) and not any(short in got[i] for i in range(15, 20))
+    assert all(words("pair", 8) in got[i] for i in (30, 31))  # two documents are too few for a short line
+
+
 # ------------------------------------------------------------------ tokens and packing
 TRICKY = ["", "  ", "a<|endoftext|>b <|startoftext|>", "Ça va? ２３ x² ½ _a_b %_% I'll don't", "日本語 テスト", "é É", "ΟΔΟΣ ß İx \x1c \x85 \xa0z", "''s 's'S", "a" * 500, "%%%$$$###" * 40]
 
