@@ -93,7 +93,8 @@ BLANKS = r"[ \t\r\f\n]+"
 def unit_templates(documents: DataFrame, depth: int = DEPTH) -> DataFrame:
     """(template, tid, doc_id, at): templates of the units of every text; the last three bits of a template are its part.
 
-    Part 0 is a whole short unit; parts 1 and 2 are the fixed parts of a long one.
+    Part 0 is a whole short unit; parts 1, 2 and 3 are the first half, the last half and the ``LONG`` tokens about the
+    middle of a long one, so that every run of up to ``LONG`` / 2 tokens lies in one of them.
     """
     text = F.col("cb_text")
     units = documents.select("doc_id", text_of(documents).alias("cb_text")).select("doc_id", F.xxhash64(text).alias("tid"), F.split(text, UNIT).alias("units"))
@@ -103,7 +104,7 @@ def unit_templates(documents: DataFrame, depth: int = DEPTH) -> DataFrame:
     half = F.floor(n / 2).cast("int")
     named = lambda part, *key: F.shiftleft(_name(n, *key), 3).bitwiseOR(F.lit(part).cast("long"))
     whole = F.array(named(0, F.col("w")))
-    parts = F.array(named(1, F.slice("w", F.lit(1), half)), named(2, F.slice("w", 1, depth), F.slice("w", half + 1, n - half)))
+    parts = F.array(named(1, F.slice("w", F.lit(1), half)), named(2, F.slice("w", 1, depth), F.slice("w", half + 1, n - half)), named(3, F.slice("w", half - LONG // 2 + 1, LONG)))
     return units.where(n >= LEAST_TOKENS).select("tid", "doc_id", "at", F.explode(F.when(n < LONG, whole).otherwise(parts)).alias("template"))
 
 
@@ -115,10 +116,14 @@ def shared_templates(units: DataFrame, least_documents: int = LEAST_TEXTS) -> Da
 
 
 def dropped_units(units: DataFrame, least_documents: int = LEAST_TEXTS) -> DataFrame:
-    """(tid, at): the units that go."""
+    """(tid, at): the units that go: all their templates recur, and other texts own them.
+
+    A template's owner keeps its unit, as one of the unit's templates is its own, so what the template fixes stays there.
+    """
     part = F.col("template").bitwiseAND(F.lit(7))
     hits = units.join(shared_templates(units, least_documents), "template").where((F.col("owner") != F.col("tid")) & (F.col("often") | (part > 0)))
-    return hits.select("tid", "at").distinct()
+    found = hits.groupBy("tid", "at").agg(F.bit_or(F.expr("shiftleft(1, int(template & 7))")).alias("found"))
+    return found.where(F.col("found").isin(1, 14)).select("tid", "at")
 
 
 def dedup_passages(documents: DataFrame, least_documents: int = LEAST_TEXTS) -> DataFrame:

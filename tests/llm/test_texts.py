@@ -155,6 +155,19 @@ def test_a_long_line_recurs_from_two_texts_and_a_short_one_by_documents(spark):
     assert all(words("pair", 8) in got[i] for i in (30, 31))  # two documents are too few for a short line
 
 
+def test_a_line_goes_only_if_all_of_it_stays_elsewhere(spark):
+    opening, ending = words("open", 20), words("ends", 20)
+    shared = f"{opening} {ending}"
+    # the shared line's first half is owned by text 1, its last half (with its two leading tokens) by text 2
+    rows = [(1, f"{opening} {words('una', 20)}"), (2, f"{words('open', 2)} {words('tau', 18)} {ending}")] + [(i, f"{shared}\n{words(f'own{chr(90 + i)}', 20)}") for i in range(10, 14)]
+    rows += [(20, f"{opening} {words('dua', 20)}"), (21, f"{opening} {words('tri', 20)}")]
+    got = cleaned(spark, rows)
+    assert shared in got[10] and not any(shared in got[i] for i in range(11, 14))
+    assert words("dua", 20) in got[20] and words("tri", 20) in got[21]  # their own halves are nowhere else
+    kept = " \n ".join(got.values())
+    assert all(" ".join(w[k : k + 8]) in kept for _, t in rows for line in t.split("\n") for w in [line.split()] for k in range(len(w) - 7))
+
+
 # ------------------------------------------------------------------ tokens and packing
 TRICKY = ["", "  ", "a<|endoftext|>b <|startoftext|>", "Ça va? ２３ x² ½ _a_b %_% I'll don't", "日本語 テスト", "é É", "ΟΔΟΣ ß İx \x1c \x85 \xa0z", "''s 's'S", "a" * 500, "%%%$$$###" * 40]
 
