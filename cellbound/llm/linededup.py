@@ -85,27 +85,38 @@ def line_table(documents: DataFrame) -> DataFrame:
     return out.select("doc_id", F.col("cb_lines").alias("n_lines"), F.col("cb_dropped").alias("n_dropped"), F.coalesce("text", F.lit("")).alias("text"))
 
 
-#: Where a text is cut into units; each keeps what ends it, so that the units add up to the text.
-UNIT = r"(?<=\n)"
+#: Where a text is cut into units (sentences and lines); each keeps what ends it, so that the units add up to the text.
+UNIT = r"(?<=\n)|(?<=[.!?][ \t])|(?<=[。！？])"
+#: Units in a row that recur together.
+ROW = 3
 BLANKS = r"[ \t\r\f\n]+"
 
 
 def unit_templates(documents: DataFrame, depth: int = DEPTH) -> DataFrame:
     """(template, tid, doc_id, at): templates of the units of every text; the last three bits of a template are its part.
 
-    Part 0 is a whole short unit; parts 1, 2 and 3 are the first half, the last half and the ``LONG`` tokens about the
-    middle of a long one, so that every run of up to ``LONG`` / 2 tokens lies in one of them.
+    Part 0 is a whole short unit, and part 5 one of fewer than ``LEAST_TOKENS`` tokens. Parts 1, 2 and 3 are the first half,
+    the last half and the ``LONG`` tokens about the middle of a long one, so that every run of up to ``LONG`` / 2 tokens
+    lies in one of them. Part 4 is ``ROW`` units from ``at`` on that hold ``LONG`` tokens together and a short one.
     """
     text = F.col("cb_text")
+    named = lambda part, *key: F.shiftleft(_name(*key), 3).bitwiseOR((part if isinstance(part, Column) else F.lit(part)).cast("long"))
     units = documents.select("doc_id", text_of(documents).alias("cb_text")).select("doc_id", F.xxhash64(text).alias("tid"), F.split(text, UNIT).alias("units"))
     tokens = lambda u: F.split(F.regexp_replace(F.trim(F.regexp_replace(u, BLANKS, " ")), VARIABLE, WILD), " ")
-    units = units.select("doc_id", "tid", F.posexplode("units").alias("at", "unit")).select("doc_id", "tid", F.col("at").cast("long").alias("at"), tokens(F.col("unit")).alias("w"))
-    n = F.size("w")
+    units = units.select("doc_id", "tid", F.transform("units", lambda u: tokens(u)).alias("units"))
+    cells = units.select("doc_id", "tid", "units", F.transform("units", lambda w: F.struct(F.when(w[0] == "", 0).otherwise(F.size(w)).alias("n"), _name(w).alias("name"))).alias("cells"))
+    cell = lambda i, k: F.get("cells", i + k)
+    total = lambda i: sum((cell(i, k)["n"] for k in range(1, ROW)), cell(i, 0)["n"])
+    least = lambda i: F.least(*[cell(i, k)["n"] for k in range(ROW)])
+    row = lambda i: F.when((i + ROW <= F.size("cells")) & (total(i) >= LONG) & (least(i) < LONG), named(4, *[cell(i, k)["name"] for k in range(ROW)]))
+    rows = F.transform("cells", lambda c, i: row(i))
+    each = cells.select("doc_id", "tid", F.posexplode(F.arrays_zip("units", "cells", rows.alias("row"))).alias("at", "u"))
+    each = each.select("doc_id", "tid", F.col("at").cast("long").alias("at"), F.col("u.units").alias("w"), F.col("u.cells.n").alias("n"), F.col("u.row").alias("row"))
+    n = F.col("n")
     half = F.floor(n / 2).cast("int")
-    named = lambda part, *key: F.shiftleft(_name(n, *key), 3).bitwiseOR(F.lit(part).cast("long"))
-    whole = F.array(named(0, F.col("w")))
-    parts = F.array(named(1, F.slice("w", F.lit(1), half)), named(2, F.slice("w", 1, depth), F.slice("w", half + 1, n - half)), named(3, F.slice("w", half - LONG // 2 + 1, LONG)))
-    return units.where(n >= LEAST_TOKENS).select("tid", "doc_id", "at", F.explode(F.when(n < LONG, whole).otherwise(parts)).alias("template"))
+    short = F.array(F.when(n > 0, named(F.when(n < LEAST_TOKENS, 5).otherwise(0), n, F.col("w"))), F.col("row"))
+    parts = F.array(named(1, n, F.slice("w", F.lit(1), half)), named(2, n, F.slice("w", 1, depth), F.slice("w", half + 1, n - half)), named(3, n, F.slice("w", half - LONG // 2 + 1, LONG)), F.col("row"))
+    return each.select("tid", "doc_id", "at", F.explode(F.when(n < LONG, short).otherwise(parts)).alias("template")).where(F.col("template").isNotNull())
 
 
 def shared_templates(units: DataFrame, least_documents: int = LEAST_TEXTS) -> DataFrame:
@@ -119,18 +130,24 @@ def dropped_units(units: DataFrame, least_documents: int = LEAST_TEXTS) -> DataF
     """(tid, at): the units that go: all their templates recur, and other texts own them.
 
     A template's owner keeps its unit, as one of the unit's templates is its own, so what the template fixes stays there.
+    A short unit goes if many documents have it, or if it stands in a row of units that recurs.
     """
     part = F.col("template").bitwiseAND(F.lit(7))
-    hits = units.join(shared_templates(units, least_documents), "template").where((F.col("owner") != F.col("tid")) & (F.col("often") | (part > 0)))
-    found = hits.groupBy("tid", "at").agg(F.bit_or(F.expr("shiftleft(1, int(template & 7))")).alias("found"))
-    return found.where(F.col("found").isin(1, 14)).select("tid", "at")
+    twice = units.groupBy("template").agg(F.min("tid").alias("low"), F.max("tid").alias("high")).where("low != high").select("template")
+    units = written(units.join(twice, "template"), "recurring")  # few rows; the rest recur in no second text
+    hits = units.join(shared_templates(units, least_documents), "template").select("tid", "at", "often", part.alias("part"), (F.col("owner") == F.col("tid")).alias("own"))
+    hits = hits.where(~F.col("own") | (F.col("part") == 4)).select("tid", F.explode(F.expr(f"sequence(at, at + if(part = 4, {ROW - 1}, 0))")).alias("at"), F.expr("if(part = 4, 16, shiftleft(1, int(part)) | if(often and part = 0, 16, 0))").alias("found"))
+    found = hits.groupBy("tid", "at").agg(F.bit_or("found").alias("found"))
+    return found.where("found & 14 = 14 OR (found & 16 = 16 AND found & 33 > 0)").select("tid", "at")
 
 
 def dedup_passages(documents: DataFrame, least_documents: int = LEAST_TEXTS) -> DataFrame:
     """All columns of ``documents`` with text rewritten, and cb_units, cb_dropped (counts of units).
 
     Unlike in dedup_lines, documents count, and a long unit recurs from two different texts on; a short one needs
-    ``least_documents`` documents, of two different texts at least. Copies of one text share what happens to it.
+    ``least_documents`` documents, of two different texts at least, or a row of ``ROW`` units around it that recurs. Units are
+    sentences, so passages inside lines align. Copies of one text share what happens to it. A line of several units that
+    all go leaves its line break.
     """
     gone = dropped_units(written(unit_templates(documents), "templates"), least_documents)
     drops = gone.groupBy(F.col("tid").alias("cb_tid")).agg(F.collect_list("at").alias("cb_at"))

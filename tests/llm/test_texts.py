@@ -168,6 +168,15 @@ def test_a_line_goes_only_if_all_of_it_stays_elsewhere(spark):
     assert all(" ".join(w[k : k + 8]) in kept for _, t in rows for line in t.split("\n") for w in [line.split()] for k in range(len(w) - 7))
 
 
+def test_passages_inside_lines_are_found(spark):
+    long, short = words("mid", 55) + ".", f"{words('sa', 6)}. {words('sb', 3)}. {words('sc', 9)}. {words('sd', 12)}."
+    row = lambda i, p: (i, f"{words(f'b{chr(97 + i)}', 7 + i)}. {p} {words(f'c{chr(97 + i)}', 9 + i)}.\n{words(f'd{chr(97 + i)}', 8)}.")
+    got = cleaned(spark, [row(1, long), row(2, long), row(3, short), row(4, short)])
+    assert long in got[1] and "mid" not in got[2] and short in got[3]
+    assert not any(x in got[4] for x in short.split(". "))
+    assert got[2] == row(2, "@")[1].replace("@ ", "") and got[4] == row(4, "@")[1].replace("@ ", "")
+
+
 # ------------------------------------------------------------------ tokens and packing
 TRICKY = ["", "  ", "a<|endoftext|>b <|startoftext|>", "Ça va? ２３ x² ½ _a_b %_% I'll don't", "日本語 テスト", "é É", "ΟΔΟΣ ß İx \x1c \x85 \xa0z", "''s 's'S", "a" * 500, "%%%$$$###" * 40]
 
