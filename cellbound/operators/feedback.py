@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cellbound.functions.combine import AVG, Combiner
-from cellbound.functions.metrics import Metric
+from cellbound.functions.metrics import L2SQ, Metric
 from cellbound.plans.model import ComplexQuery, RefObject, multi_object
 
 
@@ -31,6 +31,20 @@ def expand(features: DataFrame, judgements: DataFrame, feature: str, metric: Met
     return multi_object(feature, [r["vec"] for r in rows], metric, Combiner.avg([r["weight"] for r in rows]), k)
 
 
+def expand_all(features: DataFrame, judgements: DataFrame, feature: str, k: int) -> tuple[ComplexQuery, float]:
+    """All relevant objects as reference objects under the weighted average of squared L2 (X13), and what to add to its distances.
+
+    That average is the squared distance to the weighted mean plus the references' weighted spread about it, so Spark sums
+    each dimension and the driver holds one point, whatever the number of references.
+    """
+    values = features.join(judgements.where("rel > 0"), "object_id").select("weight", F.posexplode("vec").alias("dim", "v"))
+    means = values.groupBy("dim").agg((F.sum(F.col("weight") * F.col("v")) / F.sum("weight")).alias("m")).orderBy("dim")
+    point = [r["m"] for r in means.collect()]
+    away = F.col("v") - F.get(F.array(*map(F.lit, point)), F.col("dim")) if point else F.lit(0.0)
+    spread = values.groupBy("dim").agg((F.sum(F.col("weight") * away * away) / F.sum("weight")).alias("s"))
+    return multi_object(feature, [point] if point else [], L2SQ, k=k), spread.agg(F.sum("s")).first()[0]
+
+
 def reweight(features: DataFrame, judgements: DataFrame) -> DataFrame:
     """(dim, weight): dimensions weigh by how closely the relevant objects agree in them, adding up to 1."""
     stat = mean_vector(features.join(judgements.where("rel > 0"), "object_id")).withColumn("inv", 1 / F.greatest("s", F.lit(1e-9)))

@@ -712,6 +712,12 @@ def _(spark, d):
     return rounded(index_of(spark, d, ["txt32"]).knn(q))
 
 
+@register("feedback_expand_all_knn", f"WITH {_JUDGED}, rr AS (SELECT vec AS q FROM f JOIN j USING (object_id) WHERE rel > 0) " + O.ranked(f"SELECT f.object_id, avg({O.dist('l2sq')}) AS distance FROM f, rr GROUP BY f.object_id"))
+def _(spark, d):
+    q, spread = feedback.expand_all(extract("txt32", spark, d), judged(spark, d), "txt32", K)
+    return rounded(index_of(spark, d, ["txt32"]).knn(q).withColumn("distance", F.col("distance") + spread))
+
+
 @register("feedback_reweight", f"WITH {_JUDGED}, s AS (SELECT dim, 1 / greatest(stddev_pop(v), 1e-9) AS inv FROM v JOIN j USING (object_id) WHERE rel > 0 GROUP BY dim) SELECT dim::INT AS dim, round(inv / (SELECT sum(inv) FROM s), 6) AS weight FROM s")
 def _(spark, d):
     return feedback.reweight(extract("txt32", spark, d), judged(spark, d)).select("dim", r6("weight", "weight"))

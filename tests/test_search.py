@@ -222,3 +222,16 @@ def test_formats_round_trip(spark, sf, tmp_path):
 def test_features_have_fixed_length(spark, sf):
     for name, d in (("e45", 45), ("txt32", 32), ("doc9", 9), ("page5", 5), ("user8", 8), ("conv6", 6), ("ord9", 9)):
         assert {r[0] for r in extract(name, spark, sf).select(F.size("vec")).distinct().collect()} == {d}
+
+
+def test_expansion_uses_every_relevant_object(spark):
+    from cellbound.operators import feedback
+
+    rng = np.random.default_rng(3)
+    vecs, weights = rng.random((300, 4)), rng.random(300) + 0.5
+    features = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(vecs)], "object_id long, vec array<double>")
+    judged = spark.createDataFrame([(i, int(i % 2), float(w)) for i, w in enumerate(weights)], "object_id long, rel int, weight double")
+    q, spread = feedback.expand_all(features, judged, "x", 5)
+    got = {r["object_id"]: r["distance"] + spread for r in CellBoundIndex.build({"x": features}).knn(q).collect()}
+    all_ = ((vecs[:, None] - vecs[None, 1::2]) ** 2).sum(2) @ weights[1::2] / weights[1::2].sum()
+    assert set(got) == set(np.argsort(all_)[:5].tolist()) and all(abs(all_[i] - x) < 1e-9 for i, x in got.items())
