@@ -5,6 +5,9 @@ Items wait in a pool; the open sequence takes the item whose demand has the grea
 the limits, each dimension scaled by its limit. Where nothing fits whole, an item is cut to fill the rest. A sequence
 that must close early, and a task's last one, is cut down to powers of two, so no sequence needs padding.
 
+At the registered limits the one on loss-bearing tokens is idle: a piece's loss demand is its length less one, so a sequence
+of 2,048 tokens never reaches 2,048.
+
 Each task packs its own partition in one pass, in memory bounded by the pool; there is no shuffle, and a lost task gives
 the same sequences again. Defined results: null or empty text is its end token alone; repeated rows are packed as often
 as they occur; null ids stay null; an empty table gives no rows.
