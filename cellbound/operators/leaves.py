@@ -1,4 +1,7 @@
-"""Leaf-page (tree) baselines (X6-X9): bulk-packed leaves, their regions in a broadcast catalogue, members by leaf."""
+"""Leaf-page (tree) baselines (X6-X8): bulk-packed leaves, their regions in a broadcast catalogue, members by leaf.
+
+Early abort of distance computation in leaves (X9) is not built.
+"""
 
 from __future__ import annotations
 

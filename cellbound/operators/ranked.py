@@ -1,4 +1,7 @@
-"""Rank-merging baselines over sorted sources (X2-X5): lockstep, threshold, progressive and adaptive."""
+"""Rank-merging baselines over sorted sources (X2, X3, X5): lockstep, threshold, progressive and adaptive.
+
+Sources rank exact distances; merging over indexed sources (X4) is not built.
+"""
 
 from __future__ import annotations
 
