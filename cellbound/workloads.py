@@ -522,6 +522,23 @@ def _(spark, d):
     return index_of(spark, d, ["e45"]).knn_batch(batch).select("query_id", "object_id", r6("distance", "distance"), "rnk")
 
 
+_BATCH_ALL = f"WITH {O.features('e45')}, refs AS (SELECT object_id AS qobj, vec AS q FROM f WHERE object_id % 50 = 0) SELECT query_id, object_id, round(distance, 6) AS distance, rnk FROM (SELECT qobj AS query_id, object_id, x AS distance, rank() OVER (PARTITION BY qobj ORDER BY x) AS rnk FROM (SELECT f.object_id, qobj, {O.dist('l2sq')} AS x FROM f, refs) t) u WHERE rnk <= 15"
+#: Queries of a batch that one scan answers.
+BLOCK = 50
+
+
+@register("complex_batch_all", _BATCH_ALL)
+def _(spark, d):
+    ship(spark)
+    rows = extract("e45", spark, d).where("object_id % 50 = 0").orderBy("object_id").collect()
+    index = index_of(spark, d, ["e45"])
+    out = spark.createDataFrame([], "query_id long, object_id long, distance double, rnk long")
+    for i in range(0, len(rows), BLOCK):
+        block = {r["object_id"]: multi_object("e45", [r["vec"]], M.L2SQ, k=K) for r in rows[i : i + BLOCK]}
+        out = out.unionByName(index.knn_batch(block).select("query_id", "object_id", r6("distance", "distance"), "rnk"))
+    return out
+
+
 # ------------------------------------------------------------------ 2.7 quality of bounds, 2.9 measures
 _ERR = "round(avg(distance - lb), 6) AS mean_below, round(avg(ub - distance), 6) AS mean_above, round(max(distance - lb), 6) AS max_below, round(max(ub - distance), 6) AS max_above"
 

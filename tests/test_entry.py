@@ -35,3 +35,8 @@ def test_every_oracle_has_a_query():
 def test_library_does_not_need_the_optional_folder():
     code = "import sys, cellbound.workloads as w; assert not any(m.startswith('cellbound.llm') for m in sys.modules); print(len(w.queries()))"
     assert int(subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, check=True, cwd=entry.__file__.rpartition("/")[0]).stdout.split()[-1]) > 100
+
+
+def test_batch_takes_every_fiftieth_row(spark, sf):
+    ids = spark.read.parquet(f"{sf}/embeddings.parquet").where("vec_id % 50 = 0").count()
+    assert entry.queries()["complex_batch_all"](spark, sf).select("query_id").distinct().count() == ids
