@@ -1,16 +1,25 @@
 """Line deduplication by a fixed-depth log-template tree (operator 10, DataFrame functions only).
 
-A line's place in the tree is its number of tokens, then its leading tokens, then the part of it that its template
-keeps fixed. Tokens with digits are variable fields. A short line's template is all of its masked tokens; a longer line
-has two, which keep fixed its first half, or its leading tokens and its last half, so that a variable field may be
-anything in the other half. A template recurs if lines of at least ``least_texts`` different texts have it; its lines are
-dropped from every text but the first (least id), so each recurring passage stays once. Equal texts count once and
-share their decisions.
-
-Texts and templates are named by 64-bit fingerprints.
-
-Defined results: null text counts as empty; lines of fewer than ``least_tokens`` tokens always stay; a text that loses
-nothing keeps its bytes; null ids order first; repeated rows stay repeated; an empty table gives no rows.
+A text is cut into units: its lines, and the sentences of lines that hold several (a sentence ends in ``.``, ``!`` or
+``?`` before a blank; what is shorter than ``SENTENCE`` characters stays with its neighbour). A unit's place in the tree
+is its number of tokens, then its ``DEPTH`` leading tokens, then the tokens that its template keeps fixed. Tokens with
+digits are variable fields everywhere. The other tokens of a line that is one unit are dealt to ``PARTS`` parts in
+order, and each of its templates lets one part vary: two lines of any length share a template if they have the same
+place and all their differences lie in one part, so three quarters of their tokens agree. One more template keeps all
+tokens; a sentence among others has that one alone, so a passage's sentences align whatever stands around them.
+
+A template recurs if two different texts have it and its occurrences beyond the first hold ``REPEATED`` tokens
+together: a unit of eight tokens or more recurs from two texts on, a shorter one from three occurrences. A recurring template stays in its
+owner, the text with the least id. A unit goes if one of its templates recurs and its text owns none of them; so
+every recurring template, and every recurring sentence, is left in some text, and what differs from it in more than one
+part is not touched. Copies of one text count as occurrences and share what happens to them.
+
+Texts are named by 64-bit and templates by 60-bit fingerprints.
+
+Defined results: null text counts as empty; units of fewer than ``LEAST_TOKENS`` blank-separated tokens always stay; a
+text that loses nothing keeps its bytes; one that loses something also loses blanks and line breaks at its end, and a
+line of several units that all go leaves its line break; null ids order first, and texts of one least id share what they
+own; repeated rows stay repeated; columns of any name are kept; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -18,184 +27,132 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from cellbound.llm.common import text_of, written
+from cellbound.llm.common import spare_names, text_of, written
 
-LEAST_TEXTS, LEAST_TOKENS, LONG, DEPTH = 3, 5, 16, 2
+LEAST_TOKENS, DEPTH, PARTS, REPEATED, SENTENCE = 5, 2, 4, 8, 20
 WILD = "<*>"
 #: A token that holds a digit, from its start on (possessive, so linear in the line).
 VARIABLE = r"(?<![^ \t\r\f])[^ \t\r\f0-9]*+[0-9][^ \t\r\f]*+"
-GAP = r"[ \t\r\f]+"
-
-
-def _name(*parts: Column) -> Column:
-    return F.xxhash64(*parts)
-
-
-def line_templates(documents: DataFrame, least_tokens: int = LEAST_TOKENS, depth: int = DEPTH) -> DataFrame:
-    """(template, tid, doc_id, at): the templates of every line that is long enough; tid names the text."""
-    text = F.col("cb_text")
-    lines = documents.select("doc_id", text_of(documents).alias("cb_text")).select(
-        "doc_id", F.xxhash64(text).alias("tid"), F.posexplode(F.split(text, "\n")).alias("at", "line")
-    )
-    tokens = F.split(F.regexp_replace(F.trim(F.regexp_replace("line", GAP, " ")), VARIABLE, WILD), " ")
-    lines = lines.select("doc_id", "tid", "at", tokens.alias("w")).where(F.size("w") >= least_tokens)
-    n = F.size("w")
-    half = F.floor(n / 2).cast("int")
-    lead = F.slice("w", 1, depth)
-    whole = F.array(_name(n, F.lit("all"), F.col("w")))
-    parts = F.array(
-        _name(n, F.lit("first"), F.slice("w", F.lit(1), half)),
-        _name(n, F.lit("last"), lead, F.slice("w", half + 1, n - half)),
-    )
-    return lines.select("tid", "doc_id", "at", F.explode(F.when(n < LONG, whole).otherwise(parts)).alias("template"))
-
-
-def recurring(lines: DataFrame, least_texts: int = LEAST_TEXTS) -> DataFrame:
-    """(template, texts, owner): templates in at least ``least_texts`` different texts, and the text that keeps its lines."""
-    once = lines.groupBy("template", "tid").agg(F.min("doc_id").alias("doc_id"))
-    stat = once.groupBy("template").agg(F.count("*").alias("texts"), F.min(F.struct("doc_id", "tid")).alias("owner"))
-    return stat.where(F.col("texts") >= least_texts)
-
-
-def dedup_lines(documents: DataFrame, least_texts: int = LEAST_TEXTS, least_tokens: int = LEAST_TOKENS) -> DataFrame:
-    """All columns of ``documents`` with text rewritten, and cb_lines, cb_dropped (counts of lines)."""
-    lines = written(line_templates(documents, least_tokens), "templates")  # read twice below, parsed once
-    hits = lines.join(recurring(lines, least_texts), "template").where(F.col("tid") != F.col("owner.tid"))
-    once = hits.select("tid", "at").distinct()
-    drops = once.groupBy("tid").agg(F.sort_array(F.collect_list("at")).alias("cb_at"))
-    text = text_of(documents)
-    named = documents.withColumn("cb_tid", F.xxhash64(text))
-    drops = drops.select(F.col("tid").alias("cb_tid"), "cb_at")
-    joined = named.join(drops, "cb_tid", "left")
-    parts = F.split(text_of(joined), "\n")
-    gone = F.map_from_arrays(F.col("cb_at"), F.col("cb_at"))
-    kept = F.filter(parts, lambda _, i: ~F.map_contains_key(gone, i))
-    out = joined.withColumns({
-        "cb_lines": F.size(parts).cast("long"),
-        "cb_dropped": F.coalesce(F.size("cb_at"), F.lit(0)).cast("long"),
-        "cb_clean": F.when(F.col("cb_at").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n")),
-    })
-    keep = [F.col("cb_clean").alias(c) if c == "text" else F.col(f"`{c}`") for c in documents.columns]
-    return out.select(*keep, "cb_lines", "cb_dropped")
+GAP = r"[ \t\r\f]{2,}|[\t\r\f]"
+#: The blank between two sentences of a line that are long enough.
+CUT = rf"[ \t](?<=[.!?][ \t])(?<=[^.!?]{{{SENTENCE}}}[.!?][ \t])(?=(?s:.{{{SENTENCE}}}))"
+#: The four low bits of a template: its number of tokens less one, up to what the rule asks for.
+BITS = 4
+#: Pieces that the rows of a hot template are dealt to where they are joined.
+SALTS = 8
+NO_ID = -(1 << 63)
+
+
+def units_of(text: Column) -> Column:
+    """Array of (s, alone, ends): the units of a text, whether each is a line of its own, and whether it ends one."""
+    lines = F.transform(F.split(text, "\n"), lambda line: F.split(line, CUT))
+    cells = lambda p: F.transform(p, lambda s, i: F.struct(s.alias("s"), (F.size(p) == 1).alias("alone"), (i == F.size(p) - 1).alias("ends")))
+    return F.flatten(F.transform(lines, cells))
+
+
+def tokens_of(unit: Column) -> Column:
+    masked = F.when(unit.rlike("[0-9]"), F.regexp_replace(unit, VARIABLE, WILD)).otherwise(unit)
+    return F.split(F.trim(F.regexp_replace(masked, GAP, " ")), " ")
+
+
+def unit_templates(documents: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """(tid, doc, at, templates): a row for each unit; templates is null where there are too few tokens. ``tid`` names the text."""
+    body = text_of(documents, text)
+    doc = F.coalesce(F.col(f"`{doc_id}`").cast("long"), F.lit(NO_ID))
+    rows = documents.select(doc.alias("doc"), F.xxhash64(body).alias("tid"), F.posexplode(units_of(body)).alias("at", "u"))
+    rows = rows.select("tid", "doc", "at", F.col("u.alone").alias("alone"), tokens_of(F.col("u.s")).alias("w"))
+    n, w = F.size("w"), F.col("w")
+    rest = n - DEPTH
+    edge = lambda j: F.floor((rest * j + PARTS - 1) / PARTS).cast("int")
+    own = [F.xxhash64(F.slice(w, edge(j) + DEPTH + 1, edge(j + 1) - edge(j))) for j in range(PARTS)]
+    rows = rows.select("tid", "doc", "at", "alone", n.alias("n"), F.xxhash64(w).alias("whole"), F.when((n >= LEAST_TOKENS) & F.col("alone"), F.array(F.xxhash64(F.slice(w, 1, DEPTH)), *own)).alias("p"))
+    low = F.least(F.col("n"), F.lit(1 << BITS)) - 1
+    named = lambda *key: F.shiftleft(F.xxhash64(*key), BITS).bitwiseOR(low.cast("long"))
+    part = lambda j: F.get("p", F.lit(j))
+    whole = named(F.lit(PARTS), F.col("n"), F.col("whole"))
+    each = [named(F.lit(j), F.col("n"), part(0), *[part(i + 1) for i in range(PARTS) if i != j]) for j in range(PARTS)]
+    return rows.select("tid", "doc", "at", F.when(F.col("n") >= LEAST_TOKENS, F.when(F.col("alone"), F.array(whole, *each)).otherwise(F.array(whole))).alias("templates"))
+
+
+def recurring(rows: DataFrame, repeated: int = REPEATED) -> DataFrame:
+    """(template, first): the templates that recur, and the least id that has them. Rows (template, tid, doc)."""
+    stat = rows.groupBy("template").agg(F.count("*").alias("often"), F.min("tid").alias("low"), F.max("tid").alias("high"), F.min("doc").alias("first"))
+    tokens = F.col("template").bitwiseAND(F.lit((1 << BITS) - 1)) + 1
+    return stat.where((F.col("low") != F.col("high")) & ((F.col("often") - 1) * tokens >= repeated)).select("template", "first")
+
+
+def dropped_units(templates: DataFrame, repeated: int = REPEATED) -> DataFrame:
+    """(tid, at): the units that go."""
+    rows = templates.select("tid", "doc", "at", F.explode("templates").alias("template"))
+    salt = F.pmod(F.xxhash64(F.lit("salt"), "tid"), F.lit(SALTS)).cast("int")
+    again = recurring(rows, repeated).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    hits = rows.withColumn("salt", salt).join(again, ["template", "salt"])
+    return hits.groupBy("tid", "at").agg(F.max((F.col("doc") == F.col("first")).cast("int")).alias("own")).where("own = 0").select("tid", "at")
+
+
+def dedup_lines(documents: DataFrame, repeated: int = REPEATED, counts: tuple[str, str] = ("n_units", "n_dropped"), doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """All columns of ``documents`` with text rewritten, and two counts of units (columns of their names are replaced)."""
+    tid, gone, units, size, rest = spare_names(documents, "tid", "gone", "units", "size", "rest")
+    templates = written(unit_templates(documents, doc_id, text), "templates")  # read twice, parsed once
+    lists = dropped_units(templates, repeated).groupBy(F.col("tid").alias(tid)).agg(F.sort_array(F.collect_list("at")).alias(gone))
+    body = text_of(documents, text)
+    # texts too short for a template can't lose anything: they are spread instead of meeting in one task
+    short = F.octet_length(body) < 2 * LEAST_TOKENS - 1
+    joined = documents.withColumn(tid, F.when(short, F.xxhash64(F.lit("none"), F.col(f"`{doc_id}`"))).otherwise(F.xxhash64(body))).join(lists, tid, "left")
+    joined = joined.withColumn(gone, F.when(F.octet_length(text_of(joined, text)) >= 2 * LEAST_TOKENS - 1, F.col(gone)))
+    joined = joined.withColumn(units, units_of(text_of(joined, text)))
+    joined = joined.withColumns({size: F.size(units), gone: F.when(F.col(gone).isNotNull(), flags(F.col(gone)))})
+    last = F.col(size) - 1
+    cell = lambda u, i: F.when(F.coalesce(F.get(gone, i), F.lit(False)), F.when(u["ends"] & ~u["alone"], "\n").otherwise("")).otherwise(F.concat(u["s"], F.when(i == last, "").when(u["ends"], "\n").otherwise(" ")))
+    left = F.rtrim(F.array_join(F.transform(units, cell), ""), F.lit(" \n"))
+    out = joined.withColumn(rest, F.when(F.col(gone).isNull(), F.col(f"`{text}`")).otherwise(left))
+    lost = F.coalesce(F.size(F.filter(gone, lambda x: x)), F.lit(0)).cast("long")
+    kept = [F.col(rest).alias(c) if c == text else F.col(f"`{c}`") for c in documents.columns if c.lower() not in {x.lower() for x in counts}]
+    return out.select(*kept, F.col(size).cast("long").alias(counts[0]), F.when(F.col(gone).isNull(), F.lit(0).cast("long")).otherwise(lost).alias(counts[1]))
+
+
+def flags(at: Column) -> Column:
+    """Ascending places as an array of booleans that reaches up to the last of them."""
+    before = lambda i: F.when(i > 0, F.get(at, i - 1)).otherwise(-1)
+    return F.flatten(F.transform(at, lambda x, i: F.concat(F.array_repeat(F.lit(False), x - before(i) - 1), F.array(F.lit(True)))))
 
 
 def line_table(documents: DataFrame) -> DataFrame:
-    """doc_id, n_lines, n_dropped and the cleaned text of every document."""
-    out = dedup_lines(documents)
-    return out.select("doc_id", F.col("cb_lines").alias("n_lines"), F.col("cb_dropped").alias("n_dropped"), F.coalesce("text", F.lit("")).alias("text"))
-
-
-#: Where a text is cut into units (sentences and lines); each keeps what ends it, so that the units add up to the text.
-UNIT = r"(?<=\n)|(?<=[.!?][ \t])|(?<=[。！？])"
-#: Units in a row that recur together.
-ROW = 3
-BLANKS = r"[ \t\r\f\n]+"
-
-
-def unit_templates(documents: DataFrame, depth: int = DEPTH) -> DataFrame:
-    """(template, tid, doc_id, at): templates of the units of every text; the last three bits of a template are its part.
-
-    Part 0 is a whole short unit, and part 5 one of fewer than ``LEAST_TOKENS`` tokens. Parts 1, 2 and 3 are the first half,
-    the last half and the ``LONG`` tokens about the middle of a long one, so that every run of up to ``LONG`` / 2 tokens
-    lies in one of them. Part 4 is ``ROW`` units from ``at`` on that hold ``LONG`` tokens together and a short one.
-    """
-    text = F.col("cb_text")
-    named = lambda part, *key: F.shiftleft(_name(*key), 3).bitwiseOR((part if isinstance(part, Column) else F.lit(part)).cast("long"))
-    units = documents.select("doc_id", text_of(documents).alias("cb_text")).select("doc_id", F.xxhash64(text).alias("tid"), F.split(text, UNIT).alias("units"))
-    tokens = lambda u: F.split(F.regexp_replace(F.trim(F.regexp_replace(u, BLANKS, " ")), VARIABLE, WILD), " ")
-    units = units.select("doc_id", "tid", F.transform("units", lambda u: tokens(u)).alias("units"))
-    cells = units.select("doc_id", "tid", "units", F.transform("units", lambda w: F.struct(F.when(w[0] == "", 0).otherwise(F.size(w)).alias("n"), _name(w).alias("name"))).alias("cells"))
-    cell = lambda i, k: F.get("cells", i + k)
-    total = lambda i: sum((cell(i, k)["n"] for k in range(1, ROW)), cell(i, 0)["n"])
-    least = lambda i: F.least(*[cell(i, k)["n"] for k in range(ROW)])
-    row = lambda i: F.when((i + ROW <= F.size("cells")) & (total(i) >= LONG) & (least(i) < LONG), named(4, *[cell(i, k)["name"] for k in range(ROW)]))
-    rows = F.transform("cells", lambda c, i: row(i))
-    each = cells.select("doc_id", "tid", F.posexplode(F.arrays_zip("units", "cells", rows.alias("row"))).alias("at", "u"))
-    each = each.select("doc_id", "tid", F.col("at").cast("long").alias("at"), F.col("u.units").alias("w"), F.col("u.cells.n").alias("n"), F.col("u.row").alias("row"))
-    n = F.col("n")
-    half = F.floor(n / 2).cast("int")
-    short = F.array(F.when(n > 0, named(F.when(n < LEAST_TOKENS, 5).otherwise(0), n, F.col("w"))), F.col("row"))
-    parts = F.array(named(1, n, F.slice("w", F.lit(1), half)), named(2, n, F.slice("w", 1, depth), F.slice("w", half + 1, n - half)), named(3, n, F.slice("w", half - LONG // 2 + 1, LONG)), F.col("row"))
-    return each.select("tid", "doc_id", "at", F.explode(F.when(n < LONG, short).otherwise(parts)).alias("template")).where(F.col("template").isNotNull())
-
-
-def shared_templates(units: DataFrame, least_documents: int = LEAST_TEXTS) -> DataFrame:
-    """(template, owner, often): templates of two different texts or more, the text that keeps them, and whether as many documents have them as a short unit needs."""
-    once = units.groupBy("template", "tid").agg(F.min("doc_id").alias("doc_id"), F.max("doc_id").alias("last"))
-    stat = once.groupBy("template").agg(F.count("*").alias("texts"), F.count_if(F.col("doc_id") != F.col("last")).alias("copied"), F.min(F.struct("doc_id", "tid")).alias("owner"))
-    return stat.where("texts > 1").select("template", F.col("owner.tid").alias("owner"), (F.col("texts") + F.col("copied") >= least_documents).alias("often"))
-
-
-def dropped_units(units: DataFrame, least_documents: int = LEAST_TEXTS) -> DataFrame:
-    """(tid, at): the units that go: all their templates recur, and other texts own them.
-
-    A template's owner keeps its unit, as one of the unit's templates is its own, so what the template fixes stays there.
-    A short unit goes if many documents have it, or if it stands in a row of units that recurs.
-    """
-    part = F.col("template").bitwiseAND(F.lit(7))
-    twice = units.groupBy("template").agg(F.min("tid").alias("low"), F.max("tid").alias("high")).where("low != high").select("template")
-    units = written(units.join(twice, "template"), "recurring")  # few rows; the rest recur in no second text
-    hits = units.join(shared_templates(units, least_documents), "template").select("tid", "at", "often", part.alias("part"), (F.col("owner") == F.col("tid")).alias("own"))
-    hits = hits.where(~F.col("own") | (F.col("part") == 4)).select("tid", F.explode(F.expr(f"sequence(at, at + if(part = 4, {ROW - 1}, 0))")).alias("at"), F.expr("if(part = 4, 16, shiftleft(1, int(part)) | if(often and part = 0, 16, 0))").alias("found"))
-    found = hits.groupBy("tid", "at").agg(F.bit_or("found").alias("found"))
-    return found.where("found & 14 = 14 OR (found & 16 = 16 AND found & 33 > 0)").select("tid", "at")
-
-
-def dedup_passages(documents: DataFrame, least_documents: int = LEAST_TEXTS) -> DataFrame:
-    """All columns of ``documents`` with text rewritten, and cb_units, cb_dropped (counts of units).
-
-    Unlike in dedup_lines, documents count, and a long unit recurs from two different texts on; a short one needs
-    ``least_documents`` documents, of two different texts at least, or a row of ``ROW`` units around it that recurs. Units are
-    sentences, so passages inside lines align. Copies of one text share what happens to it. A line of several units that
-    all go leaves its line break.
-    """
-    gone = dropped_units(written(unit_templates(documents), "templates"), least_documents)
-    drops = gone.groupBy(F.col("tid").alias("cb_tid")).agg(F.collect_list("at").alias("cb_at"))
-    joined = documents.withColumn("cb_tid", F.xxhash64(text_of(documents))).join(drops, "cb_tid", "left")
-    joined = joined.withColumns({"cb_parts": F.split(text_of(joined), UNIT), "cb_gone": F.map_from_arrays("cb_at", "cb_at")})
-    parts = F.col("cb_parts")
-    inside = lambda i: (i > 0) & ~F.endswith(F.get(parts, i - 1), F.lit("\n"))  # noqa: E731  not the first unit of its line
-    left = lambda u, i: F.when(~F.map_contains_key("cb_gone", i.cast("long")), u).when(F.endswith(u, F.lit("\n")) & inside(i), "\n").otherwise("")
-    out = joined.withColumns({
-        "cb_units": F.size(parts).cast("long"),
-        "cb_dropped": F.coalesce(F.size("cb_at"), F.lit(0)).cast("long"),
-        "cb_clean": F.when(F.col("cb_at").isNull(), F.col("text")).otherwise(F.array_join(F.transform(parts, left), "")),
-    })
-    keep = [F.col("cb_clean").alias(c) if c == "text" else F.col(f"`{c}`") for c in documents.columns]
-    return out.select(*keep, "cb_units", "cb_dropped")
-
-
-def passage_table(documents: DataFrame) -> DataFrame:
     """doc_id, n_units, n_dropped and the cleaned text of every document."""
-    out = dedup_passages(documents)
-    return out.select("doc_id", F.col("cb_units").alias("n_units"), F.col("cb_dropped").alias("n_dropped"), F.coalesce("text", F.lit("")).alias("text"))
+    return dedup_lines(documents.select("doc_id", "text")).select("doc_id", "n_units", "n_dropped", F.coalesce("text", F.lit("")).alias("text"))
 
 
 def clean_lines(documents: DataFrame) -> DataFrame:
     """Pipeline stage: documents with cleaned text (n_chars follows it), less those of which nothing was left."""
-    out = dedup_passages(documents)
-    out = out.where((F.col("cb_dropped") == 0) | (F.trim(F.regexp_replace("text", r"\s+", " ")) != ""))
+    size, lost = spare_names(documents, "size", "lost")
+    out = dedup_lines(documents, counts=(size, lost))
+    out = out.where((F.col(lost) == 0) | (F.trim(F.regexp_replace("text", r"\s+", " ")) != ""))
     if "n_chars" in documents.columns:
-        out = out.withColumn("n_chars", F.when(F.col("cb_dropped") > 0, F.length("text").cast(documents.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
+        out = out.withColumn("n_chars", F.when(F.col(lost) > 0, F.length("text").cast(documents.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
     return out.select(*[f"`{c}`" for c in documents.columns])
 
 
 #: The same rows by comparing whole template strings instead of hashes of them.
 LINE_SQL = f"""
-WITH d AS (SELECT DISTINCT coalesce(text, '') AS body FROM documents),
-own AS (SELECT coalesce(text, '') AS body, min(doc_id) AS first_id FROM documents GROUP BY 1),
-l AS (SELECT body, unnest(string_split(body, chr(10))) AS line, generate_subscripts(string_split(body, chr(10)), 1) AS pos FROM d),
-w AS (SELECT body, pos, list_transform(string_split_regex(trim(regexp_replace(line, '[ \\t\\r\\f]+', ' ', 'g'), ' '), ' '),
-        lambda t: CASE WHEN regexp_matches(t, '[0-9]') THEN '{WILD}' ELSE t END) AS w FROM l),
-k AS (SELECT body, pos, unnest(CASE WHEN len(w) < {LONG} THEN [len(w) || ' all ' || array_to_string(w, ' ')]
-        ELSE [len(w) || ' first ' || array_to_string(w[1:len(w)//2], ' '),
-              len(w) || ' last ' || array_to_string(w[1:{DEPTH}], ' ') || ' .. ' || array_to_string(w[len(w)//2+1:], ' ')] END) AS template
+WITH own AS (SELECT coalesce(text, '') AS body, count(*) AS copies, min(doc_id) AS first_id FROM documents GROUP BY 1),
+l AS (SELECT body, unnest(string_split(body, chr(10))) AS line, generate_subscripts(string_split(body, chr(10)), 1) AS ln FROM own),
+e AS (SELECT body, ln, regexp_replace(line, '([.!?])([ \\t])', '\\1' || chr(2) || '\\2', 'g') AS line FROM l),
+m AS (SELECT body, ln, replace(regexp_replace(line, '([^.!?' || chr(2) || ']{{{SENTENCE}}}[.!?])' || chr(2), '\\1' || chr(1), 'g'), chr(2), '') AS line FROM e),
+p AS (SELECT body, ln, string_split(regexp_replace(line, chr(1) || '[ \\t]', chr(1), 'g'), chr(1)) AS p FROM m),
+q AS (SELECT body, ln, CASE WHEN len(p) > 1 AND length(p[-1]) < {SENTENCE} THEN list_concat(p[1:len(p) - 2], [p[-2] || ' ' || p[-1]]) ELSE p END AS p FROM p),
+u AS (SELECT body, ln, len(p) = 1 AS alone, len(p) AS parts, unnest(p) AS s, generate_subscripts(p, 1) AS k FROM q),
+c AS (SELECT body, ln, alone, k = parts AS ends, s, row_number() OVER (PARTITION BY body ORDER BY ln, k) AS pos, count(*) OVER (PARTITION BY body) AS n_units FROM u),
+w AS (SELECT body, pos, alone, list_transform(string_split_regex(trim(regexp_replace(s, '[ \\t\\r\\f]+', ' ', 'g'), ' '), ' '),
+        lambda t: CASE WHEN regexp_matches(t, '[0-9]') THEN '{WILD}' ELSE t END) AS w FROM c),
+t AS (SELECT body, pos, len(w) AS n, unnest(list_transform(CASE WHEN alone THEN range(0, {PARTS + 1}) ELSE [{PARTS}] END,
+        lambda j: len(w) || ' ' || j || ' ' || array_to_string(list_filter(w, lambda x, i: i <= {DEPTH} OR ((i - {DEPTH + 1}) * {PARTS}) // (len(w) - {DEPTH}) <> j), ' '))) AS template
       FROM w WHERE len(w) >= {LEAST_TOKENS}),
-r AS (SELECT template, count(DISTINCT k.body) AS texts, min(first_id) AS owner_id FROM k JOIN own USING (body) GROUP BY template HAVING count(DISTINCT k.body) >= {LEAST_TEXTS}),
-x AS (SELECT DISTINCT k.body, k.pos FROM k JOIN r USING (template) JOIN own USING (body) WHERE own.first_id <> r.owner_id),
-c AS (SELECT l.body, count(*) AS n_lines, count(x.pos) AS n_dropped,
-        coalesce(string_agg(l.line, chr(10) ORDER BY l.pos) FILTER (WHERE x.pos IS NULL), '') AS clean
-      FROM l LEFT JOIN x ON l.body = x.body AND l.pos = x.pos GROUP BY l.body)
-SELECT doc_id, n_lines::BIGINT AS n_lines, n_dropped::BIGINT AS n_dropped, clean AS text
-FROM documents JOIN c ON coalesce(text, '') = c.body
+r AS (SELECT template, min(first_id) AS first_id FROM t JOIN own USING (body) GROUP BY template
+      HAVING count(DISTINCT body) > 1 AND (sum(copies) - 1) * least(min(n), {1 << BITS}) >= {REPEATED}),
+x AS (SELECT t.body, t.pos FROM t JOIN r USING (template) JOIN own USING (body) GROUP BY t.body, t.pos HAVING NOT bool_or(own.first_id = r.first_id)),
+f AS (SELECT c.body, n_units, count(x.pos) AS n_dropped, string_agg(
+        CASE WHEN x.pos IS NULL THEN s || CASE WHEN c.pos = n_units THEN '' WHEN ends THEN chr(10) ELSE ' ' END WHEN ends AND NOT alone THEN chr(10) ELSE '' END, '' ORDER BY c.pos) AS clean
+      FROM c LEFT JOIN x ON c.body = x.body AND c.pos = x.pos GROUP BY c.body, n_units)
+SELECT doc_id, n_units::BIGINT AS n_units, n_dropped::BIGINT AS n_dropped, CASE WHEN n_dropped = 0 THEN body ELSE rtrim(clean, ' ' || chr(10)) END AS text
+FROM documents JOIN f ON coalesce(text, '') = f.body
 """

@@ -87,35 +87,71 @@ def test_language_of_odd_rows(odd, nothing):
 
 
 # ------------------------------------------------------------------ lines
+def brute_units(text):
+    """(unit, alone, ends), cut by the definition."""
+    out = []
+    for line in text.split("\n"):
+        parts, begin = [], 0
+        for i, c in enumerate(line):
+            own = line[i - 1 - linededup.SENTENCE : i - 1] if i > linededup.SENTENCE else ""
+            if c in " \t" and i and line[i - 1] in ".!?" and own and not any(x in ".!?" for x in own) and len(line) - i - 1 >= linededup.SENTENCE:
+                parts.append(line[begin:i])
+                begin = i + 1
+        parts.append(line[begin:])
+        out += [(p, len(parts) == 1, k == len(parts) - 1) for k, p in enumerate(parts)]
+    return out
+
+
+def brute_templates(unit, alone):
+    w = [linededup.WILD if any(c in "0123456789" for c in x) else x for x in unit.replace("\t", " ").replace("\r", " ").replace("\f", " ").split(" ") if x]
+    n, d, parts = len(w), linededup.DEPTH, linededup.PARTS
+    if n < linededup.LEAST_TOKENS:
+        return n, []
+    some = [(n, parts, *w)]
+    if alone:
+        some += [(n, j, *(x if i < d or (i - d) * parts // (n - d) != j else None for i, x in enumerate(w))) for j in range(parts)]
+    return n, some
+
+
 def brute_lines(rows):
-    """(doc_id, text) -> cleaned text, by the definition."""
-    texts = {}
+    """{doc_id: (cleaned text, units that went)} by the definition, for unlike ids that aren't null."""
+    copies = {}
     for i, t in rows:
-        texts.setdefault(t or "", []).append(i)
-    first = {t: min((i is not None, i or 0) for i in ids) for t, ids in texts.items()}
-    where = {}
-    lines = {}
-    for t in texts:
-        for at, line in enumerate(t.split("\n")):
-            w = [linededup.WILD if any(c in "0123456789" for c in x) else x for x in line.replace("\t", " ").replace("\r", " ").replace("\f", " ").split(" ") if x]
-            if len(w) < linededup.LEAST_TOKENS:
-                continue
-            n, h = len(w), len(w) // 2
-            keys = [(n, "all", *w)] if n < linededup.LONG else [(n, "first", *w[:h]), (n, "last", *w[:2], "..", *w[h:])]
-            lines[t, at] = keys
-            for k in keys:
-                where.setdefault(k, set()).add(t)
-    gone = {(t, at) for (t, at), keys in lines.items() for k in keys if len(where[k]) >= linededup.LEAST_TEXTS and min(where[k], key=lambda x: first[x]) != t}
-    return {i: ("\n".join(x for at, x in enumerate(t.split("\n")) if (t, at) not in gone), sum((t, at) in gone for at in range(len(t.split("\n"))))) for t, ids in texts.items() for i in ids}
+        copies.setdefault(t or "", []).append(i)
+    has, where = {}, {}
+    for t in copies:
+        for at, (s, alone, _) in enumerate(brute_units(t)):
+            n, some = brute_templates(s, alone)
+            has[t, at] = some
+            for k in some:
+                where.setdefault((n, k), []).append(t)
+    first = {k: min(min(copies[t]) for t in ts) for (n, k), ts in where.items() if len(set(ts)) > 1 and (sum(len(copies[t]) for t in ts) - 1) * min(n, 16) >= linededup.REPEATED}
+    gone = {(t, at) for (t, at), some in has.items() if any(k in first for k in some) and not any(first.get(k) == min(copies[t]) for k in some)}
+    out = {}
+    for t, ids in copies.items():
+        units, text = brute_units(t), ""
+        for at, (s, alone, ends) in enumerate(units):
+            text += ("\n" if ends and not alone else "") if (t, at) in gone else s + ("" if at == len(units) - 1 else "\n" if ends else " ")
+        n = sum((t, at) in gone for at in range(len(units)))
+        out |= {i: (text.rstrip(" \n") if n else t, n) for i in ids}
+    return out
+
+
+def lines_of(spark, rows):
+    return {r["doc_id"]: (r["text"], r["n_dropped"]) for r in linededup.line_table(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+
+
+def words(tag, n):
+    return " ".join(f"{tag}{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(n))
 
 
 def test_recurring_lines_go_from_all_but_the_first(spark):
-    passage = " ".join(f"word{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(60))
+    passage = words("word", 60)
     rows = [(i, f"own line of text number {chr(97 + i) * 3} here\n{passage}\nerror at {i} in module alpha beta") for i in range(5)] + [(9, "clean line that nobody else has at all"), (10, None), (11, "")]
     rows += [(20, "copy of a text with two lines here\nand a second line of words there"), (21, "copy of a text with two lines here\nand a second line of words there")]
-    got = {r["doc_id"]: (r["text"], r["n_dropped"]) for r in linededup.line_table(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    got = lines_of(spark, rows)
     assert got == brute_lines(rows)
-    assert got[0][1] == 0 and got[3][1] == 2 and passage not in got[3][0] and got[21][1] == 0
+    assert got[0][1] == 0 and got[3][1] == 3 and passage not in got[3][0] and got[21][1] == 0
 
 
 def test_lines_equal_brute_force_and_sql(spark, documents, odd, nothing):
@@ -124,10 +160,13 @@ def test_lines_equal_brute_force_and_sql(spark, documents, odd, nothing):
     assert {r["doc_id"]: (r["text"], r["n_dropped"]) for r in table.collect()} == brute_lines(rows)
     con = duckdb.connect()
     con.execute("CREATE VIEW documents AS SELECT * FROM '/root/testdata/sf0.001/documents.parquet'")
-    assert sorted(con.sql(linededup.LINE_SQL).fetchall()) == sorted((r["doc_id"], r["n_lines"], r["n_dropped"], r["text"]) for r in table.collect())
-    assert linededup.line_table(odd).count() == odd.count() and linededup.line_table(nothing).count() == 0
-    kept = linededup.clean_lines(odd)
-    assert kept.columns == odd.columns and kept.count() == odd.count()
+    assert sorted(con.sql(linededup.LINE_SQL).fetchall()) == sorted((r["doc_id"], r["n_units"], r["n_dropped"], r["text"]) for r in table.collect())
+    got = sorted(((r["doc_id"] or 0, r["n_units"], r["n_dropped"], r["text"]) for r in linededup.line_table(odd).collect()))
+    # texts 7 (twice), 8 and the one without an id differ by a tail: a line of one unit, of other lengths, so nothing recurs
+    assert [g[:3] for g in got if g[0] == 1] == [(1, 1, 0)] and len(got) == odd.count() and all(g[2] == 0 for g in got) and linededup.line_table(nothing).count() == 0
+    kept = linededup.clean_lines(odd.withColumns({c: F.lit("own") for c in ("cb_tid", "CB_gone", "cb_units", "cb_size", "cb_lost", "n_units", "n_dropped")}))
+    assert kept.columns[-7:] == ["cb_tid", "CB_gone", "cb_units", "cb_size", "cb_lost", "n_units", "n_dropped"] and kept.count() == odd.count()
+    assert all(set(r[-7:]) == {"own"} for r in kept.collect()) and linededup.clean_lines(odd).columns == odd.columns
 
 
 def test_lines_use_no_python(documents):
@@ -135,46 +174,49 @@ def test_lines_use_no_python(documents):
     assert "Python" not in text and "Arrow" not in text and "Pandas" not in text
 
 
-def cleaned(spark, rows):
-    docs = spark.createDataFrame(rows, "doc_id long, text string")
-    return {r["doc_id"]: r["text"] for r in linededup.clean_lines(docs).collect()}
-
-
-def words(tag, n):
-    return " ".join(f"{tag}{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(n))
+def test_one_field_varies_in_lines_of_any_length(spark):
+    rows = [(i, f"error at {name} in module alpha beta") for i, name in enumerate(("adam", "berta", "carl", "dora"))]
+    rows += [(10 + i, f"{words('head', 8)} {name} {words('tail', 11)}") for i, name in enumerate(("emil", "fritz", "gerda"))]
+    rows += [(20 + i, f"{words('lead', 10)} {words(f'own{chr(97 + i)}', 10)}") for i in range(4)]  # half of it differs
+    rows += [(30 + i, f"{words('left', 15)} {words(f'new{chr(97 + i)}', 15)}\n{words('some', 5)}") for i in range(4)]
+    got = lines_of(spark, rows)
+    assert got == brute_lines(rows)
+    assert [got[i][1] for i in range(4)] == [0, 1, 1, 1] and [got[10 + i][1] for i in range(3)] == [0, 1, 1]
+    assert all(got[20 + i] == (rows[7 + i][1], 0) for i in range(4)) and all(words("left", 15) in got[30 + i][0] for i in range(4))
 
 
-def test_a_long_line_recurs_from_two_texts_and_a_short_one_by_documents(spark):
-    passage, short = words("long", 60), words("short", 8)
+def test_copies_count_and_short_units_need_more(spark):
+    passage, short = words("long", 60), words("sho", 6)
     rows = [(1, f"{words('one', 20)}\n{passage}"), (2, f"{words('two', 20)}\n{passage}")]
     rows += [(i, f"{words('tre', 20)}\n{short}") for i in range(10, 15)] + [(i, f"{words('fou', 20)}\n{short}") for i in range(15, 20)]
-    rows += [(30, f"{words('fiv', 20)}\n{words('pair', 8)}"), (31, f"{words('six', 20)}\n{words('pair', 8)}")]
-    got = cleaned(spark, rows)
-    assert passage in got[1] and passage not in got[2] and words("two", 20) in got[2]
-    assert all(short in got[i] for i in range(10, 15)) and not any(short in got[i] for i in range(15, 20))
-    assert all(words("pair", 8) in got[i] for i in (30, 31))  # two documents are too few for a short line
-
-
-def test_a_line_goes_only_if_all_of_it_stays_elsewhere(spark):
-    opening, ending = words("open", 20), words("ends", 20)
-    shared = f"{opening} {ending}"
-    # the shared line's first half is owned by text 1, its last half (with its two leading tokens) by text 2
-    rows = [(1, f"{opening} {words('una', 20)}"), (2, f"{words('open', 2)} {words('tau', 18)} {ending}")] + [(i, f"{shared}\n{words(f'own{chr(90 + i)}', 20)}") for i in range(10, 14)]
-    rows += [(20, f"{opening} {words('dua', 20)}"), (21, f"{opening} {words('tri', 20)}")]
-    got = cleaned(spark, rows)
-    assert shared in got[10] and not any(shared in got[i] for i in range(11, 14))
-    assert words("dua", 20) in got[20] and words("tri", 20) in got[21]  # their own halves are nowhere else
-    kept = " \n ".join(got.values())
-    assert all(" ".join(w[k : k + 8]) in kept for _, t in rows for line in t.split("\n") for w in [line.split()] for k in range(len(w) - 7))
+    rows += [(30, f"{words('fiv', 20)}\n{words('pair', 6)}"), (31, f"{words('six', 20)}\n{words('pair', 6)}")]
+    got = lines_of(spark, rows)
+    assert got == brute_lines(rows)
+    assert passage in got[1][0] and passage not in got[2][0] and words("two", 20) in got[2][0]
+    assert all(short in got[i][0] for i in range(10, 15)) and not any(short in got[i][0] for i in range(15, 20))
+    assert all(words("pair", 6) in got[i][0] for i in (30, 31))
+
+
+def test_what_recurs_stays_somewhere(spark, documents):
+    rows = [(r[0], r[1]) for r in documents.select("doc_id", "text").collect()]
+    got = lines_of(spark, rows)
+    left = {s for t, _ in got.values() for s, *_ in brute_units(t)}
+    wild = {k for t, _ in got.values() for s, alone, _ in brute_units(t) for k in brute_templates(s, alone)[1]}
+    for _, t in rows:
+        for s, alone, _ in brute_units(t or ""):
+            assert s in left or any(k in wild for k in brute_templates(s, alone)[1]) or s.strip() in " ".join(left)
 
 
 def test_passages_inside_lines_are_found(spark):
-    long, short = words("mid", 55) + ".", f"{words('sa', 6)}. {words('sb', 3)}. {words('sc', 9)}. {words('sd', 12)}."
+    long, mixed = words("mid", 55) + ".", f"{words('sa', 8)}. {words('sb', 3)}. {words('sc', 9)}. {words('sd', 12)}. {words('se', 20)}."
     row = lambda i, p: (i, f"{words(f'b{chr(97 + i)}', 7 + i)}. {p} {words(f'c{chr(97 + i)}', 9 + i)}.\n{words(f'd{chr(97 + i)}', 8)}.")
-    got = cleaned(spark, [row(1, long), row(2, long), row(3, short), row(4, short)])
-    assert long in got[1] and "mid" not in got[2] and short in got[3]
-    assert not any(x in got[4] for x in short.split(". "))
-    assert got[2] == row(2, "@")[1].replace("@ ", "") and got[4] == row(4, "@")[1].replace("@ ", "")
+    rows = [row(1, long), row(2, long), row(3, mixed), row(4, mixed)]
+    got = lines_of(spark, rows)
+    assert got == brute_lines(rows)
+    assert long in got[1][0] and "mid" not in got[2][0] and mixed in got[3][0] and got[2][0] == row(2, "@")[1].replace("@ ", "")
+    assert got[4][0] == row(4, "@")[1].replace("@ ", "")
+    kept = {r["doc_id"]: r["text"] for r in linededup.clean_lines(spark.createDataFrame([*rows, (5, long)], "doc_id long, text string")).collect()}
+    assert 5 not in kept and kept[4] == got[4][0]  # nothing was left of 5
 
 
 # ------------------------------------------------------------------ tokens and packing
