@@ -1,15 +1,18 @@
 """Benchmark decontamination by q-gram lemma filtering and banded alignment (operator 7).
 
 Texts and items are folded alike: ASCII and Latin-1 letters lower-cased, every run of blanks one space. An item of n bytes may differ
-from its occurrence by an edit budget e, a share of n. One edit destroys at most q q-grams, so an occurrence shares at
-least (n - q + 1) - q * e positional q-grams with the item, all on diagonals at most e from that of its start. Shared
-q-grams are counted in diagonal bands twice as wide as that range, overlapping by half, so some band holds them all;
-bands that reach the bound are candidate regions, and each is verified by an alignment of the whole item inside the
+from its occurrence by an edit budget of e = ``share`` * n edits, rounded down, whatever its length. One edit destroys at
+most q q-grams, so an occurrence shares at least (n - q + 1) - q * e positional q-grams with the item, all on diagonals at
+most e from that of its start. An item's q is at most ``Q`` and small enough for that bound to be positive: n / (e + 1), so a
+short item is sought by shorter q-grams, or whole if it allows no edit. Shared q-grams are counted in diagonal bands twice
+as wide as that range, overlapping by half, so some band holds them all; bands that reach the bound are candidate regions.
+A region that holds the item as it is needs no more; any other is verified by an alignment of the whole item inside the
 region in a band of diagonals, which gives the least edit distance.
 
-Items shorter than q, or so short that the bound isn't positive, are sought as whole strings. The items are a small
-table by nature; their q-gram index is broadcast after a check of its size (``MOST_ITEM_BYTES``), and an item table
-beyond that is worked off in parts of at most that size. Work is per text, so copies and hot passages need no grouping.
+The items are a small table by nature; their q-gram indexes are made in each task from a broadcast list after a check of its
+size (``MOST_ITEM_BYTES``), and an item table beyond that is worked off in parts of that size. Work is per text, so copies
+and hot passages need no grouping. Memory is bounded: q-grams that texts and items share are paired ``ENTRIES`` at a time, by
+documents, then by items; an item that meets one document more often than that is aligned with all of it, in windows.
 
 Defined results: null or blank texts and items match nothing; ids that are null stay null in the result; equal items each
 match; a repeated document row gives its rows again; empty tables give no rows.
@@ -29,8 +32,8 @@ from cellbound.llm.common import BLANK, LOWER, ship, slices, text_bytes, text_of
 Q = 8
 EDIT_SHARE = 0.10
 MOST_ITEM_BYTES = 8 << 20
-#: Alignments that run side by side.
-TOGETHER = 2048
+#: Shared q-grams that are held at a time, bytes of alignments side by side, and bands that become one region at most.
+ENTRIES, CELLS, RUN = 1 << 19, 1 << 19, 4
 
 
 def folded(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -62,90 +65,129 @@ def grams(b: np.ndarray, q: int = Q) -> np.ndarray:
     return g if q == 8 else g & np.uint64((1 << 8 * q) - 1)
 
 
-class Items:
-    """Items with their q-gram index: ascending grams, and for each the (item, position) entries."""
+class Grams:
+    """The q-grams of some items: ascending grams, and of each the (item, place) entries in order of items."""
 
-    def __init__(self, ids: list, texts: list[str], q: int = Q, share: float = EDIT_SHARE):
-        self.q = q
-        raw = [np.frombuffer((t or "").encode(), np.uint8) for t in texts]
-        self.ids = ids
-        self.bytes: list[np.ndarray] = []
-        for r in raw:
-            b, _, _ = folded(r, np.array([0, len(r)]))
-            self.bytes.append(b[: len(b) - 1] if len(b) and b[-1] == 32 else b)
-        self.size = np.array([len(b) for b in self.bytes], np.int64)
-        self.edits = (self.size * share).astype(np.int64)
-        self.bound = self.size - q + 1 - q * self.edits
-        tight = self.bound <= 0  # as many edits as the lemma still filters
-        self.edits[tight] = np.maximum((self.size[tight] - q) // q, 0)
-        self.bound = self.size - q + 1 - q * self.edits
-        self.short = [i for i in range(len(ids)) if 0 < self.size[i] and self.bound[i] <= 0]
-        long = [i for i in range(len(ids)) if self.bound[i] > 0]
-        g = [grams(self.bytes[i], q) for i in long]
-        gram = np.concatenate(g) if g else np.zeros(0, np.uint64)
-        item = np.concatenate([np.full(len(x), i) for i, x in zip(long, g)]) if g else np.zeros(0, np.int64)
-        place = np.concatenate([np.arange(len(x)) for x in g]) if g else np.zeros(0, np.int64)
+    def __init__(self, q: int, items: list[int], texts: list[np.ndarray], amount: int):
+        self.q, self.amount = q, amount
+        g = [grams(texts[i], q) for i in items]
+        gram, item, place = (np.concatenate(x) for x in (g, [np.full(len(x), i, np.int64) for i, x in zip(items, g)], [np.arange(len(x)) for x in g]))
         order = np.argsort(gram, kind="stable")
-        self.gram, self.first = np.unique(gram[order], return_index=True)
-        self.last = np.append(self.first[1:], len(gram))
-        self.item, self.place = item[order].astype(np.int64), place[order].astype(np.int64)
-        self.bits = np.zeros(1 << 22, bool)
+        self.gram, first = np.unique(gram[order], return_index=True)
+        self.item, self.place = item[order], place[order]
+        self.entry = np.repeat(np.arange(len(self.gram)), np.diff(np.append(first, len(gram)))) * amount + self.item
+        self.shift = np.uint64(64 - int(np.clip(int(len(gram) * 8).bit_length(), 12, 22)))
+        self.bits = np.zeros(1 << (64 - int(self.shift)), bool)
         self.bits[self._spot(self.gram)] = True
 
-    @staticmethod
-    def _spot(g: np.ndarray) -> np.ndarray:
-        return ((g * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(42)).astype(np.int64)
+    def _spot(self, g: np.ndarray) -> np.ndarray:
+        return ((g * np.uint64(0x9E3779B97F4A7C15)) >> self.shift).astype(np.int64)
 
-    def candidates(self, b: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-        """(doc, item, band): bands of diagonals with enough shared q-grams; ``b`` are folded texts one after another."""
+    def hits(self, b: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(doc, place in it, number of the gram) of the indexed grams in ``b``, folded texts one after another."""
         g = grams(b, self.q)
         at = np.flatnonzero(self.bits[self._spot(g)])
-        if not len(at) or not len(self.gram):
-            return np.zeros((0, 3), np.int64)
-        k = np.searchsorted(self.gram, g[at])
-        k = np.minimum(k, len(self.gram) - 1)
+        k = np.minimum(np.searchsorted(self.gram, g[at]), len(self.gram) - 1)
         hit = self.gram[k] == g[at]
         at, k = at[hit], k[hit]
         doc = np.searchsorted(offsets, at, "right") - 1
         inside = at + self.q <= offsets[doc + 1]
-        at, k, doc = at[inside], k[inside], doc[inside]
-        times = self.last[k] - self.first[k]
-        entry = np.repeat(self.first[k] - np.concatenate([[0], np.cumsum(times)[:-1]]).astype(np.int64), times) + np.arange(times.sum())
-        item, doc = self.item[entry], np.repeat(doc, times)
-        start = np.repeat(at - offsets[np.searchsorted(offsets, at, "right") - 1], times) - self.place[entry]
+        return doc[inside], (at - offsets[doc])[inside], k[inside]
+
+    def tiles(self, doc: np.ndarray, at: np.ndarray, k: np.ndarray, low: int = 0, high: int | None = None, most: int | None = None) -> Iterator[tuple]:
+        """(doc, at, first, last, item): hits with the entries that they meet, at most ``ENTRIES`` pairs at a time.
+
+        Documents are taken apart first, then items; a single item that meets a document more often than that comes with its number
+        and without pairs.
+        """
+        high = self.amount if high is None else high
+        most = ENTRIES if most is None else most
+        first, last = np.searchsorted(self.entry, k * self.amount + low), np.searchsorted(self.entry, k * self.amount + high)
+        total = np.cumsum(last - first)
+        if not len(total) or not total[-1]:
+            return
+        if total[-1] <= most:
+            yield doc, at, first, last, None
+        elif doc[0] != doc[-1]:
+            cut = int(np.searchsorted(doc, doc[min(int(np.searchsorted(total, total[-1] // 2)), len(doc) - 1)], "left"))
+            cut = cut or int(np.searchsorted(doc, doc[0], "right"))
+            for part in (slice(0, cut), slice(cut, None)):
+                yield from self.tiles(doc[part], at[part], k[part], low, high, most)
+        elif high - low > 1:
+            middle = (low + high) // 2
+            yield from self.tiles(doc, at, k, low, middle, most)
+            yield from self.tiles(doc, at, k, middle, high, most)
+        else:
+            yield doc[:1], at[:1], first[:1], last[:1], low
+
+
+class Items:
+    """Items with the edits that each may have, and their q-gram indexes; equal items are one."""
+
+    def __init__(self, ids: list, texts: list[str], q: int = Q, share: float = EDIT_SHARE):
+        if not 0 <= share < 1 or not 0 < q <= 8:
+            raise ValueError("a share of edits below one, and q-grams of one to eight bytes")
+        names: dict[bytes, list] = {}
+        for name, text in zip(ids, texts):
+            raw = np.frombuffer((text or "").encode(), np.uint8)
+            b = folded(raw, np.array([0, len(raw)]))[0].tobytes().rstrip(b" ")
+            if b:
+                names.setdefault(b, []).append(name)
+        self.text, self.names = list(names), list(names.values())
+        self.bytes = [np.frombuffer(b, np.uint8) for b in self.text]
+        self.size = np.array([len(b) for b in self.text], np.int64)
+        self.edits = np.floor(self.size * share + 1e-9).astype(np.int64)
+        self.q = np.minimum(q, self.size // (self.edits + 1)).clip(1)
+        self.bound = np.maximum(self.size - self.q + 1 - self.q * self.edits, 1)
+        self.grams = [Grams(int(x), np.flatnonzero(self.q == x).tolist(), self.bytes, len(self.text)) for x in np.unique(self.q)]
+
+    def regions(self, b: np.ndarray, offsets: np.ndarray) -> Iterator[np.ndarray]:
+        """(doc, item, least start, most start) of candidate regions; bands that overlap are one, up to a few."""
+        length = np.diff(offsets)
+        for index in self.grams:
+            for doc, at, first, last, alone in index.tiles(*index.hits(b, offsets)):
+                if alone is None:
+                    yield self._merged(self._bands(index, doc, at, first, last), length)
+                else:  # an item that meets everything: all starts, in windows
+                    step = max(4 * (2 * int(self.edits[alone]) + 1), 4096)
+                    low = np.arange(0, max(int(length[doc[0]]), 1), step)
+                    yield np.stack([np.full(len(low), doc[0]), np.full(len(low), alone), low, np.minimum(low + step, length[doc[0]])], 1)
+
+    def _bands(self, index: Grams, doc, at, first, last) -> np.ndarray:
+        """(doc, item, band) of the bands of diagonals that reach the bound, in order."""
+        times = last - first
+        entry = np.repeat(first - (np.cumsum(times) - times), times) + np.arange(times.sum())
+        item, place = index.item[entry], index.place[entry]
+        doc, diagonal = np.repeat(doc, times), np.repeat(at, times) - place
         # diagonals from -size on; band k covers [k * w, (k + 2) * w), so a range of w + 1 lies in one of them
-        w = 2 * self.edits[item] + 1
-        band = (start + self.size[item]) // w
-        out = []
-        for shift in (0, 1):
-            key = np.stack([doc, item, band - shift], 1)
-            out.append(key)
-        keys = np.concatenate(out)
-        code = (keys[:, 0] * len(self.ids) + keys[:, 1]) * (1 << 32) + (keys[:, 2] + 1)
+        band = (diagonal + self.size[item]) // (2 * self.edits[item] + 1)
+        pair = doc * len(self.text) + item
+        some, pair = np.unique(pair, return_inverse=True) if len(pair) and pair[-1] >> 30 else (None, pair)
+        code = (pair << 32) + band + 1
+        code = np.concatenate([code, code - 1])
         values, group, n = np.unique(code, return_inverse=True, return_counts=True)
-        bound = self.bound[(values >> 32) % len(self.ids)]
+        pair = values >> 32 if some is None else some[values >> 32]
+        bound = self.bound[pair % len(self.text)]
+        near = np.flatnonzero((n >= bound)[group])
+        # an item's q-gram counts once, however often the band has it
+        longest = int(self.size.max()) + 1
+        once = np.unique(group[near] * longest + np.tile(place, 2)[near]) // longest
+        n = np.bincount(once, minlength=len(values))
         ok = n >= bound
-        # of the bands with enough hits, count each q-gram of the item once, and only within 2 e diagonals of each other
-        near = np.flatnonzero(ok[group])
-        group, diagonal, place = group[near], np.tile(start, 2)[near], np.tile(self.place[entry], 2)[near]
-        order = np.lexsort((diagonal, group))
-        group, diagonal, place = group[order], diagonal[order], place[order]
-        firsts = np.flatnonzero(np.append(True, group[1:] != group[:-1])) if len(group) else np.zeros(0, np.int64)
-        for a, z in zip(firsts, np.append(firsts[1:], len(group))):
-            d, need, span = diagonal[a:z], bound[group[a]], 2 * self.edits[(values[group[a]] >> 32) % len(self.ids)]
-            ends = np.searchsorted(d, d + span, "right")
-            ok[group[a]] = any(len(np.unique(place[a + x : a + y])) >= need for x, y in zip(range(z - a), ends) if y - x >= need)
-        doc_item = values[ok] >> 32
-        return np.stack([doc_item // len(self.ids), doc_item % len(self.ids), (values[ok] & ((1 << 32) - 1)) - 1], 1)
-
-    def regions(self, b: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-        """(doc, item, least start, most start) of candidate regions, merged where bands touch."""
-        c = self.candidates(b, offsets)
-        w = 2 * self.edits[c[:, 1]] + 1
-        low = c[:, 2] * w - self.size[c[:, 1]] - self.edits[c[:, 1]]
-        high = (c[:, 2] + 2) * w - self.size[c[:, 1]] + self.edits[c[:, 1]]
-        n = offsets[c[:, 0] + 1] - offsets[c[:, 0]]
-        return np.stack([c[:, 0], c[:, 1], np.maximum(low, 0), np.minimum(high, n)], 1)
+        values, pair = values[ok], pair[ok]
+        return np.stack([pair // len(self.text), pair % len(self.text), (values & ((1 << 32) - 1)) - 1], 1)
+
+    def _merged(self, c: np.ndarray, length: np.ndarray) -> np.ndarray:
+        w, e, size = 2 * self.edits[c[:, 1]] + 1, self.edits[c[:, 1]], self.size[c[:, 1]]
+        low, high = c[:, 2] * w - size - e, (c[:, 2] + 2) * w - size + e
+        # a run of neighbouring bands, cut every few
+        first = np.ones(len(c), bool)
+        first[1:] = (c[1:, 0] != c[:-1, 0]) | (c[1:, 1] != c[:-1, 1]) | (c[1:, 2] > c[:-1, 2] + 2)
+        run = np.flatnonzero(first)[np.cumsum(first) - 1] if len(c) else first
+        first |= (np.arange(len(c)) - run) % RUN == 0
+        start = np.flatnonzero(first)
+        end = np.append(start[1:], len(c)) - 1 if len(c) else start
+        return np.stack([c[start, 0], c[start, 1], np.maximum(low[start], 0), np.minimum(high[end], length[c[start, 0]])], 1)
 
 
 def align(item: np.ndarray, region: np.ndarray, most: int) -> tuple[int, int, int]:
@@ -201,12 +243,10 @@ def align_all(items: list[np.ndarray], regions: list[np.ndarray], most: list[int
         better = drop < same
         cost = np.where(better, drop, same)
         start = np.where(better, from_start, start)
-        # region byte without partner: along the row, as a running minimum
-        shifted = (cost - steps[None, :]) * 4096
-        tagged = shifted + steps[None, :]
-        run = np.minimum.accumulate(tagged, 1)
-        source = run & 4095 if width <= 4096 else np.zeros_like(run)
-        along = (run >> 12) + steps[None, :]
+        # region byte without partner: along the row, as a running minimum that carries where it comes from
+        run = np.minimum.accumulate(((cost - steps[None, :]) << 32) + steps[None, :], 1)
+        source = run & 0xFFFFFFFF
+        along = (run >> 32) + steps[None, :]
         use = along < cost
         cost = np.where(use, along, cost)
         start = np.where(use, np.take_along_axis(start, source, 1), start)
@@ -220,37 +260,44 @@ def leaks(documents: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", te
 
     ``start`` and ``end`` count bytes of the folded text.
     """
-    spark = documents.sparkSession
-    ship(spark)
+    rows = documents.select(F.col(f"`{doc_id}`").cast("long").alias("doc_id"), text_of(documents, text).alias("text"))
+    out = None
+    for items in _parts(benchmark, item_id, item_text):
+        found = _leaks_of(rows, items, q, share)
+        out = found if out is None else out.unionByName(found)
+    return out
+
+
+def _parts(benchmark: DataFrame, item_id: str, item_text: str) -> Iterator[list[tuple]]:
+    """The items as lists of (id, text) of at most about MOST_ITEM_BYTES of text each; one list if there are none."""
     own = benchmark.select(F.col(f"`{item_id}`").cast("long").alias("item_id"), text_of(benchmark, item_text).alias("text")).where(F.col("text") != "")
     total = own.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0]
     parts = int(total // MOST_ITEM_BYTES) + 1
-    rows = documents.select(F.col(f"`{doc_id}`").cast("long").alias("doc_id"), text_of(documents, text).alias("text"))
-    out = None
     for part in range(parts):
         mine = own.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(parts)) == part) if parts > 1 else own
-        found = _leaks_of(rows, sorted((tuple(r) for r in mine.collect()), key=lambda r: (r[0] is None, r[0] or 0, r[1])), q, share)
-        out = found if out is None else out.unionByName(found)
-    return out
+        yield sorted((tuple(r) for r in mine.collect()), key=lambda r: (r[0] is None, r[0] or 0, r[1]))
+
+
+def _index(shared, made: list, q: int, share: float) -> Items:
+    """The items' index, made once in a task."""
+    if not made:
+        made.append(Items([i for i, _ in shared.value], [t for _, t in shared.value], q, share))
+    return made[0]
 
 
 def _leaks_of(rows: DataFrame, items: list[tuple], q: int, share: float) -> DataFrame:
-    shared = rows.sparkSession.sparkContext.broadcast(items)  # at most MOST_ITEM_BYTES of text
+    ship(rows.sparkSession)
+    shared = rows.sparkSession.sparkContext.broadcast(items)  # at most about MOST_ITEM_BYTES of text
     made: list[Items] = []
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if not made:
-            made.append(Items([i for i, _ in shared.value], [t for _, t in shared.value], q, share))
-        index = made[0]
+        index = _index(shared, made, q, share)
         for batch in batches:
             names = batch.column("doc_id").to_pylist()
             data, offsets = text_bytes(batch.column("text"))
             for i, j in slices(offsets):
-                hits = find(index, data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array([names[i + d] for d, *_ in hits], pa.int64()), pa.array([index.ids[k] for _, k, *_ in hits], pa.int64()), *[pa.array([h[c] for h in hits], pa.int64()) for c in (2, 3, 4)]],
-                    ["doc_id", "item_id", "edits", "start", "end"],
-                )
+                hits = [(names[i + d], name, *more) for d, k, *more in find(index, data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i]) for name in index.names[k]]
+                yield pa.RecordBatch.from_arrays([pa.array([h[c] for h in hits], pa.int64()) for c in range(5)], ["doc_id", "item_id", "edits", "start", "end"])
 
     return rows.mapInArrow(run, "doc_id long, item_id long, edits long, start long, end long")
 
@@ -259,28 +306,33 @@ def find(index: Items, data: np.ndarray, offsets: np.ndarray) -> list[tuple[int,
     """(doc, item, edits, start, end) of the verified occurrences, the best of each pair."""
     b, at, _ = folded(data, offsets)
     best: dict[tuple[int, int], tuple[int, int, int]] = {}
-
-    def better(key, value):
-        if key not in best or value < best[key]:
-            best[key] = value
-
-    region = index.regions(b, at)
-    for lo in range(0, len(region), TOGETHER):
-        some = region[lo : lo + TOGETHER]
-        cut = [(int(d), int(k), int(s), b[at[d] + s : min(at[d + 1], at[d] + t + index.size[k] + index.edits[k])]) for d, k, s, t in some]
-        done = align_all([index.bytes[k] for _, k, _, _ in cut], [r for *_, r in cut], [int(index.edits[k]) for _, k, _, _ in cut])
-        for (d, k, s, _), (edits, x, y) in zip(cut, done):
-            if edits <= index.edits[k]:
-                better((d, k), (edits, s + x, s + y))
-    for k in index.short:
-        needle = index.bytes[k].tobytes()
-        whole = b.tobytes()
-        p = whole.find(needle)
-        while p >= 0:
-            d = int(np.searchsorted(at, p, "right")) - 1
-            if p + len(needle) <= at[d + 1]:
-                better((d, k), (0, p - int(at[d]), p - int(at[d]) + len(needle)))
-            p = whole.find(needle, p + 1)
+    for region in index.regions(b, at):
+        unlike: list[tuple[int, int, int, np.ndarray]] = []
+        for d, k, s, t in region.tolist():
+            own = b[at[d] + s : min(at[d + 1], at[d] + t + index.size[k] + index.edits[k])]
+            p = own.tobytes().find(index.text[k])
+            if p >= 0:
+                value = (0, s + p, s + p + len(index.text[k]))
+                best[d, k] = min(best.get((d, k), value), value)
+            elif index.edits[k]:
+                unlike.append((d, k, s, own))
+        # alignments of like size side by side, in tables of bounded size
+        unlike.sort(key=lambda x: (len(x[3]), x[1]))
+        lo = 0
+        while lo < len(unlike):
+            hi, widest = lo, 0
+            while hi < len(unlike):
+                widest = max(widest, len(unlike[hi][3]) + int(index.size[unlike[hi][1]]))
+                if hi > lo and (hi - lo + 1) * widest > CELLS:
+                    break
+                hi += 1
+            some = [x for x in unlike[lo:hi] if best.get(x[:2], (1,))[0]]
+            done = align_all([index.bytes[k] for _, k, _, _ in some], [r for *_, r in some], [int(index.edits[k]) for _, k, _, _ in some])
+            for (d, k, s, _), (edits, x, y) in zip(some, done):
+                if edits <= index.edits[k]:
+                    value = (edits, s + x, s + y)
+                    best[d, k] = min(best.get((d, k), value), value)
+            lo = hi
     return [(d, k, *v) for (d, k), v in sorted(best.items())]
 
 
@@ -289,10 +341,26 @@ def leak_table(documents: DataFrame, benchmark: DataFrame) -> DataFrame:
     return leaks(documents, benchmark)
 
 
-def keep_clean(documents: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """Pipeline stage: documents less those that hold an item; judged by text, so with or without ids."""
-    named = documents.withColumn("cb_text_id", F.xxhash64(text_of(documents)))
-    rows = documents.select(F.xxhash64(text_of(documents)).alias("doc_id"), F.col("text"))
-    dirty = leaks(rows, benchmark).select(F.col("doc_id").alias("cb_text_id")).distinct()
-    kept = named.join(dirty, "cb_text_id", "left_anti")
-    return kept.select(*[f"`{c}`" for c in documents.columns])
+def keep_clean(documents: DataFrame, benchmark: DataFrame, q: int = Q, share: float = EDIT_SHARE, text: str = "text", item_id: str = "item_id", item_text: str = "text") -> DataFrame:
+    """Pipeline stage: documents less those that hold an item, with all their columns; each row is judged where it lies."""
+    ship(documents.sparkSession)
+    out = documents
+    for items in _parts(benchmark, item_id, item_text):
+        out = out.mapInArrow(_filter(documents.sparkSession.sparkContext.broadcast(items), documents.columns.index(text), q, share), documents.schema)
+    return out
+
+
+def _filter(shared, at: int, q: int, share: float):
+    made: list[Items] = []
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        index = _index(shared, made, q, share)
+        for batch in batches:
+            data, offsets = text_bytes(batch.column(at).cast(pa.large_string()))
+            clean = np.ones(batch.num_rows, bool)
+            for i, j in slices(offsets):
+                for d, *_ in find(index, data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i]):
+                    clean[i + d] = False
+            yield batch.filter(pa.array(clean))
+
+    return run

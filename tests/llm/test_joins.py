@@ -181,30 +181,105 @@ def test_alignment_equals_brute_force():
             assert edit_distance_inside(item, text[a:b]) == want
 
 
-def test_leaks_equal_brute_force(spark):
-    """Every item within its budget is found, whole or edited, and nothing else."""
-    rng = np.random.default_rng(5)
-    word = lambda: "".join(rng.choice(list("abcdefghij"), rng.integers(2, 8)))
-    items = [" ".join(word() for _ in range(k)) for k in (1, 3, 8, 15, 25, 40)]
-    docs = []
-    for _ in range(60):
-        body = [word() for _ in range(rng.integers(0, 40))]
-        item = items[rng.integers(0, len(items))]
-        own = list(item.upper() if rng.random() < 0.3 else item)
-        for _ in range(rng.integers(0, 1 + len(own) // 8)):
-            own[rng.integers(0, len(own))] = "z"
-        docs.append(" ".join(body) + "  \n" + "".join(own) + "\t" + " ".join(body[:5]))
-    index = decontaminate.Items(list(range(len(items))), items)
-    want = set()
-    for d, t in enumerate(docs):
-        f = re.sub(r"[ \t-\r]+", " ", t).lower().strip().encode()
-        for k, item in enumerate(items):
-            if edit_distance_inside(item.encode(), f) <= index.edits[k]:
-                want.add((d, k))
+def least_edits(item: bytes, text: bytes) -> int:
+    """The same by rows of a table of numbers, for long strings."""
+    t = np.frombuffer(text, np.uint8)
+    steps = np.arange(len(t) + 1)
+    prev = np.zeros(len(t) + 1, np.int64)
+    for i, a in enumerate(item, 1):
+        cur = np.empty(len(t) + 1, np.int64)
+        cur[0] = i
+        np.minimum(prev[:-1] + (t != a), prev[1:] + 1, out=cur[1:])
+        prev = np.minimum.accumulate(cur - steps) + steps
+    return int(prev.min())
+
+
+def test_budget_is_the_stated_share():
+    """A tenth of the bytes, rounded down, and a positive bound, for items of any length and shares of any size."""
+    for share in (0.0, 0.05, 0.1, 0.3):
+        index = decontaminate.Items(list(range(1, 200)), ["x" * n for n in range(1, 200)], share=share)
+        assert index.edits.tolist() == [int(n * share + 1e-9) for n in range(1, 200)]
+        assert (index.size - index.q + 1 - index.q * index.edits >= 1).all() and (index.q >= 1).all()
+
+
+def edited(rng, item: str, edits: int) -> str:
+    own = list(item)
+    for _ in range(edits):
+        kind, at = rng.integers(0, 3), int(rng.integers(0, len(own)))
+        if kind == 0:
+            own[at] = "#"
+        elif kind == 1:
+            own.insert(at, "#")
+        elif len(own) > 1:
+            del own[at]
+    return "".join(own)
+
+
+def leak_pairs(spark, docs, items):
     df = spark.createDataFrame(list(enumerate(docs)), "doc_id long, text string")
     bench = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
     rows = decontaminate.leaks(df, bench).collect()
-    assert {(r["doc_id"], r["item_id"]) for r in rows} == want and len(rows) == len(want) and len(want) > 30
+    kept = {r["doc_id"] for r in decontaminate.keep_clean(df, bench).collect()}
+    assert kept == set(range(len(docs))) - {r["doc_id"] for r in rows}
+    return rows
+
+
+def fold_text(t):
+    return re.sub(r"[ \t-\r]+", " ", t).lower().strip()
+
+
+@pytest.mark.parametrize("lengths,alphabet,docs", [(range(1, 42), "abcdefghij", 120), ((8, 60, 150, 400), "abcdefghij", 60), ((5, 12, 20, 31), "ab", 40)])
+def test_leaks_equal_brute_force(spark, lengths, alphabet, docs):
+    """Every item within a tenth of its bytes is found, whole or edited, and nothing else; short items, and texts full of what they hold."""
+    rng = np.random.default_rng(5)
+    word = lambda n: "".join(rng.choice(list(alphabet), n))
+    items = ["".join(c if (i + 1) % 6 or i == n - 1 else " " for i, c in enumerate(word(n))) for n in lengths]
+    texts = []
+    for d in range(docs):
+        item = items[d % len(items)]
+        own = edited(rng, item.upper() if rng.random() < 0.3 else item, int(rng.integers(0, 2 + len(item) // 9)))
+        texts.append(" ".join(word(rng.integers(2, 8)) for _ in range(rng.integers(0, 25))) + "  \n" + own + "\t" + word(5))
+    want = {(d, k) for d, t in enumerate(texts) for k, item in enumerate(items) if least_edits(fold_text(item).encode(), fold_text(t).encode()) <= len(fold_text(item)) // 10}
+    rows = leak_pairs(spark, texts, items)
+    assert {(r["doc_id"], r["item_id"]) for r in rows} == want and len(rows) == len(want) and len(want) > 20
+    for r in rows:
+        text, item = fold_text(texts[r["doc_id"]]).encode(), fold_text(items[r["item_id"]]).encode()
+        assert least_edits(item, text) == r["edits"] == least_edits(item, text[r["start"] : r["end"]])
+
+
+def test_long_items(spark):
+    """Items of 5 to 20 KB, edited up to their budget and a little beyond, at places known."""
+    rng = np.random.default_rng(6)
+    word = lambda: "".join(rng.choice(list("abcdefghijklmnop"), rng.integers(2, 9)))
+    text = lambda n: " ".join(word() for _ in range(n))
+    items = [text(900), text(1500), text(3200)]
+    docs, where = [], []
+    for item, edits in ((items[0], 3), (items[0], 400), (items[0], 520), (items[1], 700), (items[1], 0), (items[2], 40)):
+        head = text(600)
+        docs.append(head + " " + edited(rng, item, edits) + " " + text(50))
+        where.append(len(head) + 1)
+    rows = {(r["doc_id"], r["item_id"]): r for r in leak_pairs(spark, docs, items)}
+    for d, k in ((0, 0), (1, 0), (2, 0), (3, 1), (4, 1), (5, 2)):
+        edits = least_edits(items[k].encode(), docs[d].encode())
+        assert ((d, k) in rows) == (edits <= len(items[k]) // 10)
+        if (d, k) in rows:
+            assert rows[d, k]["edits"] == edits and abs(rows[d, k]["start"] - where[d]) <= edits
+    assert {k for k in rows} >= {(0, 0), (1, 0), (4, 1), (5, 2)} and all(d in (0, 1, 2) if k == 0 else d in (3, 4) if k == 1 else d == 5 for d, k in rows)
+
+
+def test_bounded_pairs_change_nothing(monkeypatch):
+    """Texts and items of one letter meet everywhere: worked off by documents, by items, and in windows."""
+    texts = ["a" * 300, "b" + "a" * 50 + "b", "", "ab" * 200, "xyz", "a" * 9]
+    items = ["a" * 40, "ab" * 12, "a" * 9, "a" * 40, "b", "zzz"]
+    raw = [t.encode() for t in texts]
+    data, at = np.frombuffer(b"".join(raw), np.uint8), np.concatenate([[0], np.cumsum([len(r) for r in raw])]).astype(np.int64)
+    index = decontaminate.Items([0, 1, 2, 3, 4, 5], items)
+    whole = decontaminate.find(index, data, at)
+    assert {(d, i) for d, k, *_ in whole for i in index.names[k]} == {(d, i) for d, t in enumerate(texts) for i, x in enumerate(items) if least_edits(x.encode(), t.encode()) <= len(x) // 10}
+    for most in (500, 40, 1):
+        monkeypatch.setattr(decontaminate, "ENTRIES", most)
+        got = decontaminate.find(index, data, at)
+        assert [g[:3] for g in got] == [w[:3] for w in whole]
 
 
 def test_leaks_of_odd_rows(spark, odd, nothing):
