@@ -301,16 +301,39 @@ def test_shards(spark, sf01, odd, nothing):
     rows = sharding.shard_by_bytes(docs).collect()
     check_shards(docs, rows)
     size = np.bincount([r["shard"] for r in rows], [r["size"] for r in rows], 16)
-    assert size.max() - size.min() <= 2 * max(r["size"] for r in rows)
+    assert size.max() - size.min() <= 2 * max(r["size"] for r in rows) and abs(size - size.mean()).max() <= max(r["size"] for r in rows)
     text = {r["doc_id"]: r["text"].encode() for r in docs.select("doc_id", "text").collect()}
     assert all(r["size"] == len(text[r["doc_id"]]) + 1 and r["text_crc32"] == zlib.crc32(text[r["doc_id"]]) and r["law"] == "bytes" and r["grown_shard"] is None for r in rows)
     check_shards(odd, sharding.shard_by_bytes(odd).collect())
     assert sharding.shard_by_bytes(nothing).count() == 0
 
 
-def test_a_hot_text_is_cut(spark):
-    docs = spark.range(6000).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 3 == 0, F.lit("same words again")).otherwise(F.concat(F.lit("text number "), F.col("id"))).alias("text"))
+def shares(rows):
+    size = np.bincount([r["shard"] for r in rows], [r["size"] for r in rows], 16)
+    return np.abs(size / size.mean() - 1).max()
+
+
+@pytest.mark.parametrize("hot", ["F.col('id')", "F.lit(7).cast('long')", "F.lit(None).cast('long')"])
+def test_a_hot_text_is_cut(spark, hot):
+    """Two fifths of all rows are one text: with ids of its own, one row repeated, or without ids."""
+    same = F.col("id") % 5 < 2
+    docs = spark.range(12000).select(F.when(same, eval(hot)).otherwise(F.col("id")).alias("doc_id"), F.when(same, F.lit("same words again")).otherwise(F.concat(F.lit("text number "), F.col("id"))).alias("text"))
     rows = sharding.shard_by_bytes(docs).collect()
     check_shards(docs, rows)
-    size = np.bincount([r["shard"] for r in rows], [r["size"] for r in rows], 16)
-    assert size.max() / size.mean() < 1.05
+    assert shares(rows) < 0.01
+
+
+def test_rows_of_one_key_only(spark):
+    docs = spark.range(5000).select(F.lit(None).cast("long").alias("doc_id"), F.lit("x").alias("text"))
+    rows = sharding.shard_by_bytes(docs).collect()
+    check_shards(docs, rows)
+    assert shares(rows) < 0.01
+
+
+def test_splitters_order_pairs():
+    rng = np.random.default_rng(1)
+    keys, numbers = rng.integers(0, 6, 400), rng.integers(0, 50, 400)
+    cuts = sharding.Splitters(keys[:20], numbers[:20])
+    pairs = sorted({(int(k), int(r)) for k, r in zip(keys[:20], numbers[:20])})
+    want = [sum(p <= (int(k), int(r)) for p in pairs) for k, r in zip(keys, numbers)]
+    assert cuts.range_of(keys, numbers).tolist() == want
