@@ -26,8 +26,9 @@ from pyspark.sql import types as T
 from cellbound.llm.common import map_arrow, slices, text_bytes, without
 
 LIMIT = 2048
-#: Words whose results a worker remembers; when full it starts anew (results don't depend on it).
-REMEMBERED = 600_000
+#: Chunks of at most so many characters are remembered by a worker, up to a number; when full it starts anew. Results don't
+#: depend on either.
+LONGEST, REMEMBERED = 64, 600_000
 #: Characters for which Python's classes may differ from the vocabulary's patterns.
 UNUSUAL = re.compile("[\x1c-\x1f\x85\xa0²³¹¼½¾İɐ-\U0010ffff]")
 WORD = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|\d|(?:[^\s\w]|_)+")
@@ -131,9 +132,12 @@ class Vocabulary:
                             for w in words:
                                 n = known.get(w)
                                 if n is None:
-                                    n = known[w] = self.word_count(w)
+                                    n = self.word_count(w)
+                                    if len(w) <= LONGEST:
+                                        known[w] = n
                                 g += n
-                        known[c] = g
+                        if len(c) <= LONGEST:
+                            known[c] = g
                     got[i] = g
         return sum(got)
 
@@ -152,12 +156,12 @@ class Vocabulary:
             new = list({w for words in parts.values() for w in words if w not in known})
             chars = self.chars
             spelled = ["".join([chars[b] for b in w.encode()]) for w in new]
-            for w, e in zip(new, self.bare.encode_batch_fast(spelled, add_special_tokens=False)):
-                known[w] = pack_ids(e.ids)
+            own = {w: pack_ids(e.ids) for w, e in zip(new, self.bare.encode_batch_fast(spelled, add_special_tokens=False))}
             for c, words in parts.items():
                 if len(words) != 1:
-                    known[c] = b"".join([known[w] for w in words])
-            got = [known[c] if g is None else g for c, g in zip(chunks, got)]
+                    own[c] = b"".join([own[w] if w in own else known[w] for w in words])
+            known.update(own if max(map(len, own), default=0) <= LONGEST else {w: x for w, x in own.items() if len(w) <= LONGEST})
+            got = [own[c] if g is None else g for c, g in zip(chunks, got)]
         return b"".join(got)
 
 

@@ -26,10 +26,12 @@ _OWN: dict[str, str] = {}
 
 # ---------------------------------------------------------------- shared tables
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; one of our own only where the session names none."""
+    """The folder of ``spark.checkpoint.dir``; in a local session that names none, one of our own."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named
+    if not (spark.sparkContext.master == "local" or spark.sparkContext.master.startswith("local[")):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     app = spark.sparkContext.applicationId
     if app not in _OWN:
         _OWN[app] = tempfile.mkdtemp(prefix="cellbound-")

@@ -20,12 +20,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from cellbound.llm.common import as_arrow, crc_fold, map_arrow, ship, slices, text_bytes, text_of, without
+from cellbound.llm.common import as_arrow, crc_fold, map_arrow, ship, slices, spare_names, text_bytes, text_of, without
 
 UNDETERMINED = "und"
 ORDER = 3
-#: Bound of the fitted sample: about so many distinct texts of each language, chosen by hash.
-TEXTS_PER_LANGUAGE = 2000
+#: Bounds of the fitted sample: about so many distinct texts, and bytes of them, of each language, chosen by hash.
+TEXTS_PER_LANGUAGE, BYTES_PER_LANGUAGE = 2000, 16 << 20
 #: Bounds of the model: symbols (rarer bytes share one) and context nodes (rarer contexts fall back to shorter ones).
 SYMBOLS, NODES, LEAST_COUNT = 96, 40_000, 4
 
@@ -140,18 +140,20 @@ def build(counts: list[tuple[str, int, int]]) -> PpmModel:
 def fit(training: DataFrame, text: str = "text", lang: str = "lang", texts_per_language: int = TEXTS_PER_LANGUAGE) -> PpmModel | None:
     """Learn from rows with text and language; None when there are none.
 
-    The sample of each language has about ``texts_per_language`` distinct texts, whichever hash lowest; grams are
+    The sample of each language has about ``texts_per_language`` distinct texts, those whose hash is lowest, or fewer if they
+    are long; the lowest one is always among them, so no language is lost, however often its rows repeat. Grams are
     counted where the texts lie, and only sums come to the driver (bounded by the bytes of the sample).
     """
     spark = training.sparkSession
     ship(spark)
     rows = training.where(F.col(text).isNotNull() & F.col(lang).isNotNull()).select(F.col(text).alias("text"), F.col(lang).cast("string").alias("lang"))
-    sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
-    if not sizes:
+    rows = rows.withColumn("spot", F.pmod(F.xxhash64("text"), F.lit(1 << 40)) / F.lit(float(1 << 40)))
+    stat = rows.groupBy("lang").agg(F.approx_count_distinct("spot").alias("texts"), F.avg(F.octet_length("text")).alias("bytes"), F.min("spot").alias("least")).collect()
+    if not stat:
         return None
-    share = F.create_map(*[x for k, n in sorted(sizes.items()) for x in (F.lit(k), F.lit(min(1.0, texts_per_language / n)))])
-    spot = F.pmod(F.xxhash64("text"), F.lit(1 << 40)) / F.lit(float(1 << 40))
-    sample = rows.where(spot < F.element_at(share, F.col("lang"))).dropDuplicates(["lang", "text"])
+    most = {r["lang"]: max(r["least"], min(texts_per_language, BYTES_PER_LANGUAGE / max(r["bytes"], 1)) / max(r["texts"], 1)) for r in stat}
+    share = F.create_map(*[F.lit(x) for k, v in sorted(most.items()) for x in (k, float(v))])
+    sample = rows.where(F.col("spot") <= F.element_at(share, F.col("lang"))).dropDuplicates(["lang", "text"])
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -211,5 +213,6 @@ def language_table(documents: DataFrame) -> DataFrame:
 def keep_identified(documents: DataFrame, least: float = 0.5) -> DataFrame:
     """Pipeline stage: ``documents`` less those without letters or whose best language stays under ``least``."""
     model = fit(documents.where(crc_fold(F.col("doc_id"), 5) != 0))
-    scored = identify(documents, model, out=("cb__lang", "cb__score"))
-    return scored.where((F.col("cb__lang") != UNDETERMINED) & (F.col("cb__score") >= least)).drop("cb__lang", "cb__score")
+    lang, score = spare_names(documents, "lang", "score")
+    scored = identify(documents, model, out=(lang, score))
+    return scored.where((F.col(lang) != UNDETERMINED) & (F.col(score) >= least)).drop(lang, score)

@@ -6,7 +6,8 @@ labelled rows sum their normal equations, the driver adds them and solves the ri
 a fold that the fit doesn't see turns raw values into probabilities.
 
 Defined results: a null or empty text has statistics of zero and a score like any other; with no labelled rows, or labels
-of one kind only, every score is the share of ones (0.5 without labels); input columns named like an output are replaced.
+of one kind only, every score is the share of ones (0.5 without labels); where the fold for calibration lacks one kind, all
+labelled rows serve for both; input columns named like an output are replaced.
 """
 
 from __future__ import annotations
@@ -153,14 +154,15 @@ def fit(documents: DataFrame, labels: DataFrame, label: str = "quality", modulus
                 total += z.T @ np.concatenate([z, batch.column("y").to_numpy()[:, None]], 1)
             yield pa.RecordBatch.from_arrays([pa.array([total.tobytes()], pa.binary())], ["total"])
 
-        parts = stat.where(~F.col("tuned")).select("x", "y").mapInArrow(sums, "total binary").collect()
+        test = stat.where("tuned").select("x", "y").toPandas()
+        used = stat.where(~F.col("tuned"))
+        if test["y"].nunique() < 2:  # too few labels for a fold of their own
+            test, used = stat.select("x", "y").toPandas(), stat
+        parts = used.select("x", "y").mapInArrow(sums, "total binary").collect()
         total = sum(np.frombuffer(r["total"]).reshape(FEATURES + 1, FEATURES + 2) for r in parts)
         n = max(total[-1, -2], 1)  # of the constant feature with itself: the number of rows
-        test = stat.where("tuned").select("x", "y").toPandas()
     finally:
         stat.unpersist()
-    if not len(test):
-        return KernelModel(mean, scale, directions, phases, np.zeros(FEATURES + 1), np.array([0.0]), np.array([0.5]))
     z, y = fourier(np.stack(test["x"]), mean, scale, directions, phases), test["y"].to_numpy(np.float64)
     best = None
     for ridge in RIDGES:
