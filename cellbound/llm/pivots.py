@@ -1,13 +1,13 @@
 """Embedding near-duplicates by a pivot-permutation index (operator 3).
 
-A bounded sample of the vectors serves as pivots. Each vector is described by its nearest pivots (a prefix of the
-ordering that it induces on them); inverted lists hold, for each label and pivot, the vectors with that pivot in their
-description. Vectors of a list that share enough pivots are candidates, and candidates are verified by cosine in double
+A bounded sample of the vectors serves as pivots. Each vector is described by its nearest pivots in order (a prefix of the
+permutation that it induces on them). Inverted lists hold, for each label and pair of pivots, the vectors that have both
+among their first ``PREFIX``: with P pivots there are about P * P / 2 lists, so lists stay short while pivots are few.
+Vectors of a list whose descriptions share enough pivots are candidates, and candidates are verified by cosine in double
 precision. Lists are cut into blocks and every pair of blocks is worked on its own, so a list may grow without bound.
 
-Of a description only as many pivots are posted as must hold one of the required common ones, in the order of pivot
-numbers; a pair counts in the list of its least common pivot alone. So pairs are never made distinct and never leave
-a task: a list gives out link counts of its vectors and a spanning forest.
+Two vectors may meet in several lists; they count in the list of the two least pivots that their prefixes share. So pairs
+are never made distinct and never leave a task: a list gives out link counts of its vectors and a spanning forest.
 
 Equal vectors of one label are one class with a multiplicity; its copies link with each other. The index is
 approximate: the tests measure its recall against brute force. Defined results: null vectors, zero vectors, those with
@@ -31,9 +31,13 @@ from cellbound.llm.components import components
 COSINE = 0.98
 #: Pivots: so many times the root of the number of classes, between the bounds (which bound the broadcast).
 PIVOT_FACTOR, LEAST_PIVOTS, MOST_PIVOTS = 1.5, 128, 4096
-#: Pivots in a description, and how many two candidates share at least.
-NEAREST, SHARED = 10, 4
+#: Pivots in a description, how many of them candidates share at least, and how many of the first make keys of lists.
+NEAREST, SHARED, PREFIX = 10, 4, 4
+#: Pivots are farther apart than this cosine.
+CLOSE = 0.9
 BLOCK = 1024
+#: Candidates that are compared at a time.
+TOGETHER = 50_000
 ROWS_PER_SHARD = 20_000
 
 
@@ -54,27 +58,58 @@ def named(embeddings: DataFrame) -> DataFrame:
 
 
 def choose_pivots(classes: DataFrame, n: int) -> dict[int, np.ndarray]:
-    """Unit pivots by dimension, those of least hash."""
+    """Unit pivots by dimension: those of least hash, less each that is close to an earlier one.
+
+    A dense group would else be described by pivots of its own alone, in an order that tells little.
+    """
     count = int(min(MOST_PIVOTS, max(LEAST_PIVOTS, PIVOT_FACTOR * n**0.5)))
     spot = F.xxhash64(F.lit("pivot"), "cid")
     ranked = classes.withColumn("d", F.size("embedding")).withColumn("rk", F.row_number().over(Window.partitionBy("d").orderBy(spot)))
     out: dict[int, list] = {}
-    for r in ranked.where(F.col("rk") <= count).select("d", F.col("embedding").cast("array<double>").alias("v")).collect():
+    for r in ranked.where(F.col("rk") <= 2 * count).orderBy("d", "rk").select("d", F.col("embedding").cast("array<double>").alias("v")).collect():
         out.setdefault(r["d"], []).append(r["v"])
-    return {d: (m := np.array(v)) / np.linalg.norm(m, axis=1, keepdims=True) for d, v in out.items()}
+    return {d: apart((m := np.array(v)) / np.linalg.norm(m, axis=1, keepdims=True), count) for d, v in out.items()}
+
+
+def apart(unit: np.ndarray, most: int, close: float = CLOSE) -> np.ndarray:
+    """At most ``most`` of the vectors in turn, none of them within ``close`` of another."""
+    kept = np.zeros((0, unit.shape[1]))
+    for a in range(0, len(unit), 256):
+        some = unit[a : a + 256]
+        some = some[(some @ kept.T).max(1, initial=-1) < close]
+        near = np.tril(some @ some.T >= close, -1)
+        ok = np.ones(len(some), bool)
+        for i in range(1, len(some)):
+            ok[i] = not (near[i] & ok).any()
+        kept = np.concatenate([kept, some[ok]])
+    return kept[:most]
 
 
 def describe(vectors: np.ndarray, pivots: np.ndarray, nearest: int = NEAREST) -> np.ndarray:
-    """Numbers of each unit vector's nearest pivots, ascending by number; -1 fills up where pivots are few."""
+    """Numbers of each unit vector's nearest pivots, nearest first and ties by number; -1 fills up where pivots are few."""
     k = min(nearest, len(pivots))
-    near = np.argpartition(-(vectors @ pivots.T), k - 1, axis=1)[:, :k] if k < len(pivots) else np.tile(np.arange(k), (len(vectors), 1))
+    near = vectors @ pivots.T
+    found = np.sort(np.argpartition(-near, k - 1, axis=1)[:, :k], 1) if k < len(pivots) else np.tile(np.arange(k), (len(vectors), 1))
+    order = np.argsort(-np.take_along_axis(near, found, 1), axis=1, kind="stable")
     out = np.full((len(vectors), nearest), -1, np.int32)
-    out[:, :k] = np.sort(near, 1)
+    out[:, :k] = np.take_along_axis(found, order, 1)
     return out
 
 
-def postings(classes: DataFrame, pivots: dict[int, np.ndarray], nearest: int = NEAREST, shared: int = SHARED) -> DataFrame:
-    """(label, d, pivot, cid, copies, vector, description): a row for each posted pivot."""
+def keys_of(words: np.ndarray, prefix: int = PREFIX) -> np.ndarray:
+    """(row, key) pairs as the lists of each description: every two of its first pivots, the lesser number first, as one number.
+
+    Where all pivots fit a description they tell nothing apart, and there is one list.
+    """
+    if (words < 0).any() or words.shape[1] < 2:
+        return np.zeros((len(words), 1), np.int64)
+    first = np.sort(words[:, :prefix].astype(np.int64), 1)
+    i, j = np.triu_indices(first.shape[1], 1)
+    return (first[:, i] << 32) + first[:, j] + 1
+
+
+def postings(classes: DataFrame, pivots: dict[int, np.ndarray], nearest: int = NEAREST, prefix: int = PREFIX) -> DataFrame:
+    """(label, d, list, cid, copies, vector, description): a row for each list that a vector is in."""
     ship(classes.sparkSession)
     held = classes.sparkSession.sparkContext.broadcast(pivots)  # at most MOST_PIVOTS vectors of each dimension
 
@@ -85,37 +120,45 @@ def postings(classes: DataFrame, pivots: dict[int, np.ndarray], nearest: int = N
             for d in np.unique(length):
                 rows = np.flatnonzero(length == d)
                 v = np.array(column.take(pa.array(rows)).flatten().to_numpy(zero_copy_only=False), np.float64).reshape(len(rows), d)
-                p = held.value[int(d)]
-                text = describe(v / np.linalg.norm(v, axis=1, keepdims=True), p, nearest)
-                need = min(shared, len(p), nearest)
-                posted = max(min(nearest, len(p)) - need + 1, 1)
-                who = np.repeat(np.arange(len(rows)), posted)
+                words = describe(v / np.linalg.norm(v, axis=1, keepdims=True), held.value[int(d)], nearest)
+                keys = keys_of(words, prefix)
+                who = np.repeat(np.arange(len(rows)), keys.shape[1])
                 one = batch.take(pa.array(rows[who]))
-                blobs, words = [x.astype("<f8").tobytes() for x in v], [x.tobytes() for x in text]
+                blobs, marks = [x.astype("<f8").tobytes() for x in v], [x.tobytes() for x in words]
                 yield pa.RecordBatch.from_arrays(
-                    [one.column("label"), pa.array(np.full(len(who), d), pa.int32()), pa.array(text[:, :posted].ravel(), pa.int32()), one.column("cid"), one.column("copies"), pa.array([blobs[i] for i in who], pa.binary()), pa.array([words[i] for i in who], pa.binary())],
-                    ["label", "d", "pivot", "cid", "copies", "vector", "description"],
+                    [one.column("label"), pa.array(np.full(len(who), d), pa.int32()), pa.array(keys.ravel(), pa.int64()), one.column("cid"), one.column("copies"), pa.array([blobs[i] for i in who], pa.binary()), pa.array([marks[i] for i in who], pa.binary())],
+                    ["label", "d", "list", "cid", "copies", "vector", "description"],
                 )
 
-    return classes.select("cid", "label", "embedding", "copies").mapInArrow(run, "label string, d int, pivot int, cid long, copies long, vector binary, description binary")
+    return classes.select("cid", "label", "embedding", "copies").mapInArrow(run, "label string, d int, list long, cid long, copies long, vector binary, description binary")
 
 
-def list_links(cid, copies, vectors, words, own, same: bool, pivot: int, cosine: float, shared: int):
-    """(cid, links) and forest edges of one pair of blocks of one list."""
-    width = int(words.max()) + 2
-    has = np.zeros((len(cid), width), np.float32)
-    np.put_along_axis(has, words + 1, 1, 1)
-    has[:, 0] = 0
-    common = has @ has.T
-    i, j = np.nonzero(np.triu(common >= shared, 1))
+def list_links(cid, copies, vectors, words, own, same: bool, key: int, cosine: float, shared: int, prefix: int = PREFIX):
+    """Links of each vector, and the root of each in a spanning forest, of one pair of blocks of one list."""
+    local = np.unique(words, return_inverse=True)[1].reshape(words.shape)
+    has = np.zeros((len(cid), int(local.max()) + 1), np.float32)
+    np.put_along_axis(has, local, 1, 1)
+    if (words < 0).any():
+        has[:, 0] = 0
+    i, j = np.nonzero(np.triu(has @ has.T >= shared, 1))
     if not same:
         k = own[i] != own[j]
         i, j = i[k], j[k]
-    least = np.argmax(has[i] * has[j], axis=1) - 1 if len(i) else i
-    k = least == pivot
-    i, j = i[k], j[k]
-    ok = np.concatenate([np.einsum("ij,ij->i", vectors[i[a : a + 100_000]], vectors[j[a : a + 100_000]]) >= cosine for a in range(0, len(i), 100_000)]) if len(i) else np.zeros(0, bool)
-    i, j = i[ok], j[ok]
+    first = np.sort(words[:, :prefix], 1)
+    keep = []
+    for a in range(0, len(i), TOGETHER):
+        x, y = i[a : a + TOGETHER], j[a : a + TOGETHER]
+        if key:  # the two least of the first pivots that both have
+            both = (first[x][:, :, None] == first[y][:, None, :]).any(2)
+            low = both.argmax(1)
+            at = np.arange(len(x))
+            both[at, low] = False
+            high = both.argmax(1)
+            ok = (first[x][at, low] == (key - 1) >> 32) & both[at, high] & (first[x][at, high] == (key - 1) & 0xFFFFFFFF)
+            x, y = x[ok], y[ok]
+        ok = np.einsum("ij,ij->i", vectors[x], vectors[y]) >= cosine
+        keep.append(np.stack([x[ok], y[ok]]))
+    i, j = np.concatenate(keep, 1) if keep else (i, j)
     links = np.bincount(i, copies[j], len(cid)) + np.bincount(j, copies[i], len(cid))
     root = np.arange(len(cid))
     while True:
@@ -129,22 +172,24 @@ def list_links(cid, copies, vectors, words, own, same: bool, pivot: int, cosine:
     return links.astype(np.int64), root
 
 
-def links(posted: DataFrame, rows: int, cosine: float = COSINE, shared: int = SHARED, block: int = BLOCK) -> DataFrame:
+def links(posted: DataFrame, cosine: float = COSINE, shared: int = SHARED, block: int = BLOCK) -> DataFrame:
     """(a, b, n): with b null, n more links of class a; else an edge of a spanning forest."""
     ship(posted.sparkSession)
-    key = ["label", "d", "pivot"]
+    key = ["label", "d", "list"]
     lists = posted.groupBy(*key).agg(F.count("*").alias("members")).where(F.col("members") > 1)
     blocks = (F.floor((F.col("members") - 1) / block) + 1).cast("int")
-    dealt = posted.join(lists, key).withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("cid"), F.col("blocks")).cast("int"))
+    lists = written(lists.withColumn("blocks", blocks), "lists")
+    copies = lists.agg(F.coalesce(F.sum(F.col("members") * F.col("blocks")), F.lit(0))).first()[0]  # rows that the groups below hold
+    dealt = posted.join(lists, key).withColumn("own", F.pmod(F.xxhash64("cid"), F.col("blocks")).cast("int"))
     spread = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     x, y = F.least("own", "other"), F.greatest("own", "other")
-    shards = F.pmod(F.xxhash64(*key, x, y), F.lit(max(32, rows // ROWS_PER_SHARD))).cast("int")
+    shards = F.pmod(F.xxhash64(*key, x, y), F.lit(max(32, copies // ROWS_PER_SHARD))).cast("int")
     spread = spread.select(shards.alias("shard"), *key, x.alias("x"), y.alias("y"), "own", "cid", "copies", "vector", "description")
 
     def run(table: pa.Table) -> pa.Table:
         frame = table.to_pandas()
         out: list[np.ndarray] = []
-        for (_, d, pivot, x, y), g in frame.groupby(["label", "d", "pivot", "x", "y"], sort=False):
+        for (_, d, name, x, y), g in frame.groupby(["label", "d", "list", "x", "y"], sort=False):
             if len(g) < 2:
                 continue
             g = g.sort_values("cid", kind="stable")
@@ -153,7 +198,7 @@ def links(posted: DataFrame, rows: int, cosine: float = COSINE, shared: int = SH
             v = v / np.linalg.norm(v, axis=1, keepdims=True)
             words = np.frombuffer(b"".join(g["description"]), np.int32).reshape(len(g), -1)
             need = min(shared, int((words[0] >= 0).sum()))
-            n, root = list_links(cid, copies, v, words.astype(np.int64), g["own"].to_numpy(), x == y, pivot, cosine, need)
+            n, root = list_links(cid, copies, v, words.astype(np.int64), g["own"].to_numpy(), x == y, name, cosine, need)
             some = np.flatnonzero(n)
             out.append(np.stack([cid[some], np.zeros(len(some), np.int64), n[some], np.ones(len(some), np.int64)], 1))
             away = np.flatnonzero(root != np.arange(len(cid)))
@@ -169,7 +214,8 @@ def near_duplicate_table(embeddings: DataFrame) -> DataFrame:
     rows = named(embeddings)
     classes = written(classes_of(rows), "classes")
     n = classes.count()
-    found = written(links(postings(classes, choose_pivots(classes, n)), n * (NEAREST - SHARED + 1)), "links")
+    posted = written(postings(classes, choose_pivots(classes, n)), "postings")  # read twice
+    found = written(links(posted), "links")
     more = found.where(F.col("b").isNull()).groupBy(F.col("a").alias("cid")).agg(F.sum("n").alias("n"))
     roots = components(found.where(F.col("b").isNotNull()).select("a", "b")).select(F.col("id").alias("cid"), "root")
     stat = classes.select("cid", "copies", "least").join(more, "cid", "left").join(roots, "cid", "left").withColumn("root", F.coalesce("root", "cid"))
