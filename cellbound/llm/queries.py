@@ -50,6 +50,12 @@ def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(read(spark, sf_dir, "documents"), vocabulary_path())
 
 
+def op5_instruction_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from cellbound.llm import packing
+
+    return packing.pack_turns(read(spark, sf_dir, "conversations"), vocabulary_path())
+
+
 def op6_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     from cellbound.llm import jaccard
 
@@ -81,7 +87,7 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    found = [op1_language_id, op2_toxicity, op3_embedding_near_dedup, op4_token_counts, op5_packing, op6_ngram_jaccard_join, op7_benchmark_decontamination, op8_quality, op9_sharding, op10_line_dedup]
+    found = [op1_language_id, op2_toxicity, op3_embedding_near_dedup, op4_token_counts, op5_packing, op5_instruction_packing, op6_ngram_jaccard_join, op7_benchmark_decontamination, op8_quality, op9_sharding, op10_line_dedup]
     return {f.__name__: f for f in found}
 
 
