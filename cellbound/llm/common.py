@@ -87,6 +87,13 @@ def spare_names(df: DataFrame, *names: str) -> list[str]:
     return out
 
 
+def salted_join(large: DataFrame, small: DataFrame, key: str, spread: str, salts: int = 8) -> DataFrame:
+    """Inner join in which the rows of a hot key are dealt to ``salts`` tasks by ``spread``; ``small`` is repeated as often."""
+    (salt,) = spare_names(large.join(small.limit(0), key, "left"), "salt")
+    own = large.withColumn(salt, F.pmod(F.xxhash64(F.lit("salt"), spread), F.lit(salts)).cast("int"))
+    return own.join(small.withColumn(salt, F.explode(F.sequence(F.lit(0), F.lit(salts - 1)))), [key, salt]).drop(salt)
+
+
 def text_of(df: DataFrame, text: str = "text") -> F.Column:
     return F.coalesce(F.col(f"`{text}`").cast("string"), F.lit(""))
 

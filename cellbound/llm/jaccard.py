@@ -29,8 +29,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from cellbound.llm.common import _ODD, mix, set_ids, shingle_sets, ship, slices, text_bytes, text_of, written
+from cellbound.llm.common import _ODD, mix, salted_join, set_ids, shingle_sets, ship, slices, spare_names, text_bytes, text_of, written
 from cellbound.llm.components import components
 
 #: Similarity in hundredths; sets differ in at most (100 - S) / (100 + S) of their joint size.
@@ -41,7 +42,8 @@ SMALL = 32
 #: Signature buckets per partition of the input; a bucket is what one task sorts at a time.
 BUCKETS_PER_PARTITION = 4
 BLOCK = 512
-FILTER_BITS = 22
+#: Rows that a group of block pairs holds, and the least and most buckets (as powers of two) of the filter of wanted texts.
+ROWS_PER_SHARD, FILTER_BITS = 20_000, (22, 26)
 #: A signature with more members than this is costly.
 COSTLY = 12
 
@@ -261,7 +263,7 @@ def allocated(met: DataFrame) -> DataFrame:
     needed = costly.groupBy("id", "band").agg(F.count("*").alias("has")).where(F.col("has") > spare).select("id", "band")
     left = costly.join(needed, ["id", "band"])
     ends = left.groupBy("sig").agg(F.count("*").alias("m"), F.min(F.struct("id", "n")).alias("least"), F.max(F.struct("id", "n")).alias("most")).where(F.col("m") > 1)
-    left = left.join(ends, "sig").select("sig", "id", "n", "flag", "band", F.col("m").cast("int").alias("members"), F.col("least.id").alias("rep"), F.col("least.n").alias("rep_n"), F.col("most.id").alias("prev"), F.col("most.n").alias("prev_n"))
+    left = salted_join(left, ends, "sig", "id").select("sig", "id", "n", "flag", "band", F.col("m").cast("int").alias("members"), F.col("least.id").alias("rep"), F.col("least.n").alias("rep_n"), F.col("most.id").alias("prev"), F.col("most.n").alias("prev_n"))
     return cheap.unionByName(left)
 
 
@@ -272,15 +274,16 @@ def sizes_fit(n1: str, n2: str, similarity: int = SIMILARITY):
 def wanted_texts(documents: DataFrame, ids: DataFrame, text: str = "text") -> DataFrame:
     """(set_id, text): one text of each wanted set.
 
-    A bit filter of fixed size keeps most other texts out of the shuffle; what it lets through is joined exactly.
+    A bit filter of bounded size keeps most other texts out of the shuffle; what it lets through is joined exactly.
     """
     spark = documents.sparkSession
     ship(spark)
-    spot = F.pmod(F.xxhash64("set_id"), F.lit(1 << FILTER_BITS))
+    width = int(np.clip((16 * ids.count()).bit_length(), *FILTER_BITS))
+    spot = F.pmod(F.xxhash64("set_id"), F.lit(1 << width))
     words = ids.select(F.col("id").alias("set_id")).select(spot.alias("spot")).groupBy(F.shiftright("spot", 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(pmod(spot, 64) as int))")).alias("bits")).toPandas()
-    bits = np.zeros(1 << (FILTER_BITS - 6), np.int64)
+    bits = np.zeros(1 << (width - 6), np.int64)
     bits[words["word"].to_numpy(np.int64)] = words["bits"].to_numpy(np.int64)
-    shared = spark.sparkContext.broadcast(bits)  # half a megabyte, whatever the input
+    shared = spark.sparkContext.broadcast(bits)  # at most eight megabytes, whatever the input
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
@@ -291,7 +294,7 @@ def wanted_texts(documents: DataFrame, ids: DataFrame, text: str = "text") -> Da
                 sets, bounds = shingle_sets(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
                 names = set_ids(sets, bounds)
                 keep = []
-                for k in np.flatnonzero((np.diff(bounds) > 0) & (table[filter_spots(names)] > 0)).tolist():
+                for k in np.flatnonzero((np.diff(bounds) > 0) & (table[filter_spots(names, width)] > 0)).tolist():
                     if names[k] not in seen:
                         seen.add(int(names[k]))
                         keep.append(k)
@@ -301,7 +304,7 @@ def wanted_texts(documents: DataFrame, ids: DataFrame, text: str = "text") -> Da
     return rows.join(ids.select(F.col("id").alias("set_id")), "set_id", "left_semi").groupBy("set_id").agg(F.min("text").alias("text"))
 
 
-def filter_spots(ids: np.ndarray) -> np.ndarray:
+def filter_spots(ids: np.ndarray, width: int) -> np.ndarray:
     """xxhash64 of a long with Spark's seed, modulo the filter's size."""
     p1, p2, p3, p4, p5 = (np.uint64(x) for x in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
     rot = lambda x, r: (x << np.uint64(r)) | (x >> np.uint64(64 - r))
@@ -311,7 +314,7 @@ def filter_spots(ids: np.ndarray) -> np.ndarray:
     h = (h ^ (h >> np.uint64(33))) * p2
     h = (h ^ (h >> np.uint64(29))) * p3
     h ^= h >> np.uint64(32)
-    return (h & np.uint64((1 << FILTER_BITS) - 1)).astype(np.int64)
+    return (h & np.uint64((1 << width) - 1)).astype(np.int64)
 
 
 def plausible(pairs: DataFrame, prints: DataFrame, similarity: int = SIMILARITY) -> DataFrame:
@@ -415,12 +418,13 @@ def cross_pairs(open_rows: DataFrame, nearest: bool) -> DataFrame:
     blocks is a group.
     """
     ship(open_rows.sparkSession)
-    blocks = F.floor((F.col("members") - 1) / BLOCK) + 1
-    dealt = open_rows.withColumn("blocks", blocks.cast("int")).withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    blocks = (F.floor((F.col("members") - 1) / BLOCK) + 1).cast("int")
+    rows = open_rows.agg(F.coalesce(F.sum(blocks), F.lit(0))).first()[0]  # as often as each is repeated below
+    dealt = open_rows.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
     spread = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select(
         "sig", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "own", "id", "n", "flag", "comp", "sketch"
     )
-    shards = F.pmod(F.xxhash64("sig", "x", "y"), F.lit(1 << 12)).cast("int")
+    shards = F.pmod(F.xxhash64("sig", "x", "y"), F.lit(max(512, rows // ROWS_PER_SHARD))).cast("int")
 
     def pairs(table: pa.Table) -> pa.Table:
         sig, x, y, own, ids, n, flag, comp = (table.column(c).to_numpy() for c in ("sig", "x", "y", "own", "id", "n", "flag", "comp"))
@@ -455,7 +459,8 @@ def linked_components(documents: DataFrame, prints: DataFrame, text: str = "text
             wide = wide.where(F.pmod(F.xxhash64("sig"), F.lit(8)) == nearest)
         named = wide.join(roots, "id", "left").select("sig", "id", "n", "flag", "members", F.coalesce("root", "id").alias("comp"))
         split = named.groupBy("sig").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where(F.col("low") != F.col("high")).select("sig")
-        rest = cross_pairs(named.join(split, "sig").join(sketches, "id"), nearest > 0).join(tested, ["a", "b"], "left_anti")
+        open_rows = written(salted_join(named, split, "sig", "id").join(sketches, "id"), "open")
+        rest = cross_pairs(open_rows, nearest > 0).join(tested, ["a", "b"], "left_anti")
         rest = written(rest, "pairs")
         if rest.isEmpty():
             if nearest:
@@ -480,20 +485,52 @@ def component_table(documents: DataFrame, text: str = "text", doc_id: str = "doc
     named = classes.join(roots.select(F.col("id").alias("set_id"), "root"), "set_id", "left").withColumn("root", F.coalesce("root", "set_id"))
     groups = named.groupBy("root").agg(F.min("least").alias("component_id"))
     named = named.join(groups, "root").select("set_id", "component_id")
-    joined = prints.drop("sketch").join(named, "set_id", "left")
-    return joined.select("doc_id", "n_shingles", F.when(F.col("set_id").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
+    prints = prints.drop("sketch")
+    some = prints.where(F.col("set_id").isNotNull()).join(named, "set_id").select("doc_id", "n_shingles", "component_id")
+    none = prints.where(F.col("set_id").isNull()).select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))  # empty sets meet in no join
+    return some.unionByName(none)
 
 
 def keep_one(documents: DataFrame) -> DataFrame:
-    """Pipeline stage: of every group of linked documents the one of least id (of repeated rows, one); rows without an id stay."""
-    table = written(component_table(documents), "decided")
-    keep = table.where(F.col("doc_id") == F.col("component_id")).groupBy("doc_id").agg(F.count("*").alias("rows"), F.max("n_shingles").alias("words"))
-    repeated = not keep.where((F.col("rows") > 1) & (F.col("words") > 0)).isEmpty()
-    rows = documents.where(F.col("doc_id").isNotNull())
-    kept = rows.join(keep.select("doc_id"), "doc_id", "left_semi")
-    if repeated:
-        blank = F.trim(F.regexp_replace(text_of(documents), r"[ \t-\r]+", " ")) == ""
-        kept = kept.where(~blank).dropDuplicates(["doc_id"]).unionByName(kept.where(blank))
-    loose = documents.where(F.col("doc_id").isNull())
+    """Pipeline stage: one row of every group of linked documents stays, one with the least id (of several texts with that id, one).
+
+    Rows with an empty set link with nothing, so all of them stay. Ids that are null come last, and an id may repeat: rows
+    are told apart by their sets, so unlinked texts of one id both stay, and of a group without ids one row does.
+    """
+    set_id, least = spare_names(documents, "set", "least")
+    prints = written(fingerprints(documents), "fingerprints")
+    roots = linked_components(documents, prints, "text")
+    sets = prints.where(F.col("set_id").isNotNull()).groupBy("set_id").agg(F.min("doc_id").alias("least"))
+    sets = written(sets.join(roots.select(F.col("id").alias("set_id"), "root"), "set_id", "left").withColumn("root", F.coalesce("root", "set_id")), "sets")
+    first = sets.groupBy("root").agg(F.min(F.struct(F.col("least").isNull(), "least", "set_id")).alias("s")).select("root", "s.least", "s.set_id")
+    # ids that name one row decide by themselves
+    plain = prints.groupBy("doc_id").agg(F.count("*").alias("rows"))
+    odd = not plain.where((F.col("rows") > 1) | F.col("doc_id").isNull()).isEmpty()
     names = [f"`{c}`" for c in documents.columns]
-    return kept.select(*names).unionByName(loose.select(*names))
+    if not odd:
+        keep = first.select(F.col("least").alias("doc_id")).unionByName(prints.where(F.col("set_id").isNull()).select("doc_id"))
+        return documents.join(keep, "doc_id", "left_semi").select(*names)
+    marked = written(with_sets(documents, set_id), "marked")
+    full = marked.where(F.col(set_id).isNotNull())
+    own = first.select(F.col("set_id").alias(set_id), F.col("least").alias(least))
+    kept = full.join(own, set_id).where(F.col("doc_id").cast("long").eqNullSafe(F.col(least))).dropDuplicates([set_id])
+    return kept.select(*names).unionByName(marked.where(F.col(set_id).isNull()).select(*names))
+
+
+def with_sets(documents: DataFrame, name: str, text: str = "text") -> DataFrame:
+    """``documents`` with the name of each row's set (null for an empty one)."""
+    ship(documents.sparkSession)
+    at = documents.columns.index(text)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            data, offsets = text_bytes(batch.column(at).cast(pa.large_string()))
+            ids, empty = [], []
+            for i, j in slices(offsets):
+                sets, bounds = shingle_sets(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
+                ids.append(set_ids(sets, bounds))
+                empty.append(np.diff(bounds) == 0)
+            ids = pa.array(np.concatenate(ids), pa.int64(), mask=np.concatenate(empty)) if ids else pa.array([], pa.int64())
+            yield pa.RecordBatch.from_arrays([*batch.columns, ids], [*batch.schema.names, name])
+
+    return documents.mapInArrow(run, T.StructType([*documents.schema.fields, T.StructField(name, T.LongType())]))

@@ -27,7 +27,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from cellbound.llm.common import spare_names, text_of, written
+from cellbound.llm.common import salted_join, spare_names, text_of, written
 
 LEAST_TOKENS, DEPTH, PARTS, REPEATED, SENTENCE = 5, 2, 4, 8, 20
 WILD = "<*>"
@@ -38,8 +38,6 @@ GAP = r"[ \t\r\f]{2,}|[\t\r\f]"
 CUT = rf"[ \t](?<=[.!?][ \t])(?<=[^.!?]{{{SENTENCE}}}[.!?][ \t])(?=(?s:.{{{SENTENCE}}}))"
 #: The four low bits of a template: its number of tokens less one, up to what the rule asks for.
 BITS = 4
-#: Pieces that the rows of a hot template are dealt to where they are joined.
-SALTS = 8
 NO_ID = -(1 << 63)
 
 
@@ -84,9 +82,7 @@ def recurring(rows: DataFrame, repeated: int = REPEATED) -> DataFrame:
 def dropped_units(templates: DataFrame, repeated: int = REPEATED) -> DataFrame:
     """(tid, at): the units that go."""
     rows = templates.select("tid", "doc", "at", F.explode("templates").alias("template"))
-    salt = F.pmod(F.xxhash64(F.lit("salt"), "tid"), F.lit(SALTS)).cast("int")
-    again = recurring(rows, repeated).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    hits = rows.withColumn("salt", salt).join(again, ["template", "salt"])
+    hits = salted_join(rows, recurring(rows, repeated), "template", "tid")
     return hits.groupBy("tid", "at").agg(F.max((F.col("doc") == F.col("first")).cast("int")).alias("own")).where("own = 0").select("tid", "at")
 
 
