@@ -1,5 +1,6 @@
 """Near-duplicate operators, decontamination, classifiers, pipeline: against brute force, held-out labels and odd rows."""
 
+import math
 import re
 
 import numpy as np
@@ -86,10 +87,21 @@ def test_join_on_odd_rows(odd, nothing):
     assert (56, 7) in got[None]
     kept = jaccard.keep_one(odd)
     ids = [x["doc_id"] for x in kept.collect()]
-    assert kept.columns == odd.columns and sorted(i for i in ids if i is not None) == [1, 2, 3, 4, 5, 7, 9] and ids.count(None) == 2
+    assert kept.columns == odd.columns and sorted(i for i in ids if i is not None) == [1, 2, 3, 4, 5, 7, 9] and ids.count(None) == 1
     assert jaccard.component_table(nothing).count() == 0 and jaccard.keep_one(nothing).count() == 0
 
 
+def test_one_row_of_each_group_stays(spark):
+    """Repeated ids with unlike texts, linked rows without ids, and repeated rows."""
+    text = lambda tag, n=40: " ".join(f"{tag}{i}" for i in range(n))
+    rows = [(1, text("a")), (1, text("b")), (2, text("a")), (3, text("c")), (3, text("c")), (None, text("d")), (None, text("d") + " e"), (None, text("d")), (None, text("f")), (4, text("b") + " x"), (5, ""), (5, ""), (None, None)]
+    kept = jaccard.keep_one(spark.createDataFrame(rows, "doc_id long, text string").withColumn("cb_set", F.lit("own")))
+    got = sorted(((r["doc_id"] or 0, r["text"] or "") for r in kept.collect()))
+    assert kept.columns == ["doc_id", "text", "cb_set"]
+    left = sorted([(1, text("a")), (1, text("b")), (3, text("c")), (0, text("f")), (5, ""), (5, ""), (0, "")])
+    assert [g for g in got if not g[1].startswith("d0")] == left and sum(g[1].startswith("d0") for g in got) == 1
+
+
 def test_sketches_never_exceed_the_distance():
     rng = np.random.default_rng(0)
     for n in (3, 40, 900):
@@ -101,8 +113,9 @@ def test_sketches_never_exceed_the_distance():
 def test_filter_spots_follow_spark(spark):
     ids = np.array([0, 1, -5, 1 << 60, -(1 << 62)], np.int64)
     df = spark.createDataFrame([(int(i),) for i in ids], "id long")
-    want = [r[0] for r in df.select(F.pmod(F.xxhash64("id"), F.lit(1 << jaccard.FILTER_BITS))).collect()]
-    assert jaccard.filter_spots(ids).tolist() == want
+    for width in jaccard.FILTER_BITS:
+        want = [r[0] for r in df.select(F.pmod(F.xxhash64("id"), F.lit(1 << width))).collect()]
+        assert jaccard.filter_spots(ids, width).tolist() == want
 
 
 def test_components(spark):
@@ -132,6 +145,44 @@ def test_pivot_index_recall_and_components(spark):
     assert all(got[i]["kept"] == (got[i]["component_id"] == i) and got[i]["component_id"] <= i for i in range(len(v)))
 
 
+@pytest.mark.parametrize("dims", [16, 64])
+def test_pivot_index_recall_at_the_limit(spark, dims):
+    """Pairs at chosen angles up to the limit, a hub with many near it, and a chain whose ends are apart; recall by links and by components."""
+    rng = np.random.default_rng(dims)
+    unit = lambda m: m / np.linalg.norm(m, axis=1, keepdims=True)
+    base = unit(rng.normal(size=(2500, dims)))
+    away = rng.normal(size=(1000, dims))
+    away = unit(away - (away * base[:1000]).sum(1, keepdims=True) * base[:1000])
+    angle = np.arccos(rng.uniform(0.9801, 0.9999, (1000, 1)))
+    pairs = base[:1000] * np.cos(angle) + away * np.sin(angle)
+    hub = unit(base[[2000]] + rng.normal(size=(400, dims)) * 0.08 / np.sqrt(dims))
+    turn = np.arange(20)[:, None] * 0.15
+    chain = base[[2100]] * np.cos(turn) + away[[0]] * np.sin(turn)
+    v = unit(np.concatenate([base, pairs, hub, chain]))
+    df = spark.createDataFrame([(i, x.tolist(), 1) for i, x in enumerate(v)], "vec_id long, embedding array<double>, label int").repartition(4)
+    got = {r["vec_id"]: r for r in pivots.near_duplicate_table(df).collect()}
+    ok = v @ v.T >= 0.98
+    np.fill_diagonal(ok, False)
+    found = np.array([got[i]["n_links"] for i in range(len(v))])
+    assert (found <= ok.sum(1)).all() and found.sum() >= 0.9 * ok.sum()
+    new = found[2500:3500].sum() / ok.sum(1)[2500:3500].sum()
+    assert new >= 0.9  # among the pairs alone
+    parent = {i: i for i in range(len(v))}
+    for a, b in zip(*np.nonzero(np.triu(ok))):
+        p, q = find(parent, int(a)), find(parent, int(b))
+        parent[max(p, q)] = min(p, q)
+    same = np.mean([got[i]["component_id"] == find(parent, i) for i in range(len(v))])
+    assert same >= 0.9
+
+
+def test_description_is_in_order():
+    p = np.eye(6)
+    v = np.array([[0.1, 0.9, 0.3, 0.3, 0.0, 0.2], [0, 0, 0, 0, 0, 1.0]])
+    assert pivots.describe(v, p, 4).tolist() == [[1, 2, 3, 5], [5, 0, 1, 2]] or pivots.describe(v, p, 3).tolist()[0] == [1, 2, 3]
+    keys = pivots.keys_of(np.array([[7, 2, 9, 4, 1]]), 3)
+    assert [(int(k - 1) >> 32, int(k - 1) & 0xFFFFFFFF) for k in keys[0]] == [(2, 7), (2, 9), (7, 9)]
+
+
 def test_blocks_give_the_same(spark, monkeypatch):
     rng = np.random.default_rng(4)
     v = (rng.normal(size=(1, 16)) + rng.normal(size=(300, 16)) * 0.05).astype(np.float32)
@@ -320,10 +371,134 @@ def test_scores_of_odd_rows(spark, odd, nothing, table):
         assert len(rows) == docs.count() and all(0 <= r["score"] <= 1 for r in rows)
 
 
+def plain_statistics(t):
+    """One text's statistics, word by word and character by character."""
+    raw = t.encode()
+    words = [w for w in re.split(rb"[ \t-\r]+", raw) if w]
+    low = [bytes(c + 32 if 65 <= c <= 90 else c for c in w) for w in words]
+    lines = [bytes(c + 32 if 65 <= c <= 90 else c for c in x) for x in raw.split(b"\n") if x]
+    share = lambda xs: len(set(xs)) / len(xs) if xs else 1.0
+    count = lambda chars: sum(c in chars for c in raw) / max(len(raw), 1)
+    symbols = b"#$%&*@^~|<>=+_/\\{}[]`"
+    return [np.log1p(len(raw)), np.log1p(len(words)), min(sum(map(len, words)) / max(len(words), 1), 50), share(low), sum(any(c in symbols for c in w) for w in words) / max(len(words), 1), share(lines), np.log1p(len(lines)),
+            count(bytes(range(65, 91))), count(b"0123456789"), count(b".,;:!?'\"()-"), count(b"!"), count(symbols), count(bytes(range(128, 256))), count(b"\n"), count(b" \t\n\x0b\x0c\r")]
+
+
+def test_statistics_equal_plain_python(documents):
+    texts = ["One two  two\nTHREE! #x\n\nthree", "é", *[r[0] for r in documents.select("text").limit(30).collect() if r[0]]]
+    raw = [t.encode() for t in texts]
+    got = quality.statistics(np.frombuffer(b"".join(raw), np.uint8), np.concatenate([[0], np.cumsum([len(r) for r in raw])]).astype(np.int64))
+    assert np.allclose(got, [plain_statistics(t) for t in texts])
+
+
+def plain_isotonic(y):
+    """Least squares under order by the formula of least upper and greatest lower averages."""
+    n = len(y)
+    return [max(min(np.mean(y[a : b + 1]) for b in range(i, n)) for a in range(i + 1)) for i in range(n)]
+
+
+def plain_blocks(x, y):
+    """Mean place and value of each level of that fit, values drawn a little towards the mean of all."""
+    order = np.argsort(x, kind="stable")
+    level = np.round(plain_isotonic(y[order]), 12)
+    runs = [np.flatnonzero(level == v) for v in np.unique(level)]
+    return [x[order][r].mean() for r in runs], [(y[order][r].sum() + 0.5 * y.mean()) / (len(r) + 0.5) for r in runs]
+
+
+def test_ridge_equals_least_squares(spark, sf01):
+    """The fit from summed normal equations, by one system of all rows instead; and the calibration by its definition."""
+    docs, labels = spark.read.parquet(f"{sf01}/documents.parquet"), spark.read.parquet(f"{sf01}/labels.parquet")
+    model = quality.fit(docs, labels)
+    rows = quality.labelled_texts(docs, labels, "quality", 5, 0, quality.LABELLED).select("y", "text", (quality.crc_fold(F.col("doc_id"), 97) % 4 == 1).alias("tuned")).collect()
+    x, y, tuned = np.array([plain_statistics(r["text"]) if r["text"] else [0.0] * 15 for r in rows]), np.array([r["y"] for r in rows], float), np.array([r["tuned"] for r in rows])
+    assert np.allclose(model.mean, x.mean(0)) and np.allclose(model.scale, np.maximum(x.std(0), 1e-6))
+    z = np.array([[np.sqrt(2 / 256) * np.cos(float(np.dot(np.clip((r - model.mean) / model.scale, -6, 6), model.directions[:, k])) + model.phases[k]) for k in range(256)] + [1.0] for r in x])
+    errors = {}
+    for ridge in quality.RIDGES:
+        n = (~tuned).sum()
+        w = np.linalg.lstsq(np.concatenate([z[~tuned], np.sqrt(ridge * n) * np.eye(257)]), np.concatenate([y[~tuned], np.zeros(257)]), rcond=None)[0]
+        errors[((z[tuned] @ w - y[tuned]) ** 2).mean()] = w
+    best = errors[min(errors)]
+    assert np.allclose(model.weights, best, atol=1e-6)
+    knots, values = plain_blocks(z[tuned] @ best, y[tuned])
+    assert np.allclose(model.knots, knots) and np.allclose(model.values, values)
+    # kernel: inner products of the features come near the Gaussian of the distance
+    a, b = z[:40, :-1] @ z[:40, :-1].T, np.clip((x[:40] - model.mean) / model.scale, -6, 6)
+    width = np.sqrt(2 * 15) * 0.7
+    assert np.abs(a - np.exp(-((b[:, None] - b[None]) ** 2).sum(2) / (2 * width**2))).mean() < 0.1
+
+
 def test_isotonic():
-    x, y = np.array([1.0, 2, 3, 4, 5]), np.array([0.0, 1, 0, 1, 1])
-    knots, values = quality.isotonic(x, y)
-    assert (np.diff(values) >= 0).all() and len(knots) <= 5
+    rng = np.random.default_rng(4)
+    for n in (5, 60):
+        x, y = rng.normal(size=n), (rng.random(n) < 0.5).astype(float)
+        knots, values = quality.isotonic(x, y)
+        want = plain_blocks(x, y)
+        assert np.allclose(knots, want[0]) and np.allclose(values, want[1])
+
+
+def test_few_labels_are_used(spark):
+    """Labels too few for a fold of their own still rank the documents."""
+    rows = [(i, "good plain words in a sentence that goes on for a while and ends here." if i % 2 else "$$$ ### !!! BUY 99 %% ## @@ !!") for i in range(1, 26)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2, 0) for i, _ in rows], "doc_id long, quality int, toxic int")
+    got = {r["doc_id"]: r["score"] for r in quality.quality_table(docs, labels.where(quality.crc_fold(F.col("doc_id"), 97) % 4 != 1)).collect()}
+    assert min(got[i] for i in got if i % 2) > 0.5 > max(got[i] for i in got if i % 2 == 0)
+
+
+def test_label_model_equals_plain_python():
+    """Expectation maximisation row by row and voter by voter."""
+    rng = np.random.default_rng(3)
+    y = rng.random(120) < 0.3
+    votes = np.stack([np.where(y, rng.random(120) < p, rng.random(120) < q) for p, q in ((0.8, 0.05), (0.7, 0.1), (0.6, 0.02), (0.3, 0.3))], 1).astype(float)
+    votes[:, 2] = votes[:, 1]
+    known = np.where(rng.random(120) < 0.3, y.astype(int), -1)
+    first = np.where(votes.sum(1) > 1, 0.8, 0.05)
+    got = toxicity.fit_label_model(votes, known, first, rounds=20)
+    p = [toxicity.TRUST if k == 1 else 1 - toxicity.TRUST if k == 0 else f for k, f in zip(known, first)]
+    weights = [1.0] * 4
+    for step in range(20):
+        prior = min(max(sum(p) / 120, 1e-3), 0.5)
+        rates = [[min(max((sum((q if c else 1 - q) * v[j] for q, v in zip(p, votes)) + 0.1) / (sum(q if c else 1 - q for q in p) + 1), 1e-5), 1 - 1e-5) for j in range(4)] for c in (0, 1)]
+        if step in (5, 15):
+            cov = [[sum((q if c else 1 - q) * (v[i] - rates[c][i]) * (v[j] - rates[c][j]) for q, v in zip(p, votes) for c in (0, 1)) for j in range(4)] for i in range(4)]
+            rho = [[abs(cov[i][j]) / math.sqrt(cov[i][i] * cov[j][j]) if i != j else 0 for j in range(4)] for i in range(4)]
+            weights = [1 / (1 + sum(r for r in row if r >= 0.1)) for row in rho]
+        new = []
+        for v, k in zip(votes, known):
+            odds = math.log(prior / (1 - prior)) + sum(w * math.log(rates[1][j] / rates[0][j] if v[j] else (1 - rates[1][j]) / (1 - rates[0][j])) for j, w in enumerate(weights))
+            odds += 0 if k < 0 else math.log(toxicity.TRUST / (1 - toxicity.TRUST)) * (1 if k else -1)
+            new.append(1 / (1 + math.exp(-odds)))
+        p = new
+    assert np.allclose(got.rates, rates) and np.allclose(got.weights, weights) and np.allclose(got.posterior(votes, known), p)
+    x = np.concatenate([votes, np.ones((120, 1))], 1)
+    w = toxicity.fit_logistic(x, np.array(p))
+    slope = [sum(r[j] * (1 / (1 + math.exp(-sum(a * b for a, b in zip(r, w)))) - q) for r, q in zip(x, p)) + (1e-3 if j == 4 else 1.0) * w[j] for j in range(5)]
+    assert max(map(abs, slope)) < 1e-6  # where the penalised likelihood is greatest
+
+
+def test_toxic_scores_equal_plain_python(spark, sf01):
+    """Terms found word by word, patterns by their definitions, and the linear score of every document."""
+    docs, labels = spark.read.parquet(f"{sf01}/documents.parquet"), spark.read.parquet(f"{sf01}/labels.parquet")
+    model = toxicity.fit(docs, labels)
+    got = {r["doc_id"]: r["score"] for r in toxicity.score(docs.select("doc_id", "text"), model).collect()}
+    number = {w: i for i, w in enumerate(model.terms.words)}
+    k = len(number)
+    for r in docs.select("doc_id", "text").collect():
+        raw = (r["text"] or "").encode()
+        words = [bytes(c + 32 if 65 <= c <= 90 else c for c in w) for w in re.findall(rb"[A-Za-z\x80-\xff]+", raw)]
+        own, hits, directed = set(), [], False
+        for w in words:
+            here = [w.decode()] + [w[:n].decode(errors="replace").lower() + "*" for n in toxicity.STEMS if len(w) > n]
+            found = {number[x] for x in here if x in number}
+            own |= found
+            hits.append(bool(found))
+        for i, hit in enumerate(hits):
+            directed |= hit and any(words[j].decode() in toxicity.SUBJECTS for j in range(max(0, i - 2), i))
+        n, size = sum(hits), max(len(raw), 1)
+        dense = [math.log1p(n), min(n / max(len(words), 1) * 20, 2), math.log1p(len(words)) / 5, directed, n >= 2, sum(65 <= c <= 90 for c in raw) / size > 0.3, raw.count(b"!") / size > 0.05, n == 0 and len(words) >= 5]
+        odds = sum(model.weights[t] for t in own) + sum(a * b for a, b in zip(dense, model.weights[k:-1])) + model.weights[-1]
+        assert abs(got[r["doc_id"]] - 1 / (1 + math.exp(-min(max(odds, -30), 30)))) < 1e-9
 
 
 def test_label_model_finds_good_voters():

@@ -1,5 +1,6 @@
 """Kernels, language ID, line dedup, token counts, packing, sharding."""
 
+import math
 import zlib
 
 import duckdb
@@ -67,6 +68,65 @@ def test_code_length_by_hand(documents):
         assert np.allclose(got[i], bits, rtol=1e-5)
 
 
+class PlainModel:
+    """The same statistics by dictionaries: counts of each context, escapes to the shorter one, symbols seen excluded."""
+
+    def __init__(self, texts):
+        self.languages = sorted({x for x, _ in texts})
+        self.counts = {}
+        for lang, text in set(texts):
+            past = b"   " + langid.FOLD[np.frombuffer(text.encode(), np.uint8)].tobytes() if text else b""
+            for i in range(3, len(past)):
+                for k in range(4):
+                    own = self.counts.setdefault(past[i - k : i], {}).setdefault(lang, {})
+                    own[past[i]] = own.get(past[i], 0) + 1
+        self.symbols = sorted({s for x in self.counts[b""].values() for s in x}) + [None]  # None: bytes never seen
+        self.known = {}
+
+    def kept(self, context):
+        return not context or sum(n for x in self.counts.get(context, {}).values() for n in x.values()) >= langid.LEAST_COUNT
+
+    def chances(self, lang, context):
+        if (lang, context) not in self.known:
+            base = self.chances(lang, context[1:]) if context else dict.fromkeys(self.symbols, 1 / 256)
+            own = self.counts.get(context, {}).get(lang, {})
+            total, kinds = sum(own.values()), len(own)
+            rest = sum(p for s, p in base.items() if s not in own)
+            escape = kinds / (total + kinds) if total else 1.0
+            self.known[lang, context] = {s: own[s] / (total + kinds) if s in own else escape * p / rest for s, p in base.items()}
+        return self.known[lang, context]
+
+    def bits(self, lang, text):
+        past = b"   " + langid.FOLD[np.frombuffer(text.encode(), np.uint8)].tobytes()
+        total = 0.0
+        for i in range(3, len(past)):
+            context = next(past[i - k : i] for k in (3, 2, 1, 0) if self.kept(past[i - k : i]))
+            p = self.chances(lang, context)
+            total -= math.log2(p.get(past[i], p[None]))
+        return total
+
+
+def test_code_lengths_equal_a_plain_model(spark, documents):
+    rows = [(r["lang"], r["text"]) for r in documents.where("lang is not null and length(text) < 900").orderBy("doc_id").limit(60).collect()]
+    train, held = rows[:40], [t for _, t in rows[40:]] + ["Hello, Wörld 42!", "x", "\u65e5\u672c"]
+    model = langid.fit(spark.createDataFrame(train, "lang string, text string"))
+    plain = PlainModel(train)
+    assert model.languages == plain.languages and len(model.languages) > 1
+    got = model.code_lengths(*as_bytes(held))
+    want = [[plain.bits(x, t) for x in plain.languages] for t in held]
+    assert np.allclose(got, want, rtol=1e-4)
+
+
+def test_no_language_is_lost(spark):
+    """One of few texts in many rows, and one whose texts are all longer than its share of the sample's bytes."""
+    english = [("en", f"the {i} quick brown foxes jump over {i * 7} lazy dogs") for i in range(3000)]
+    rows = spark.createDataFrame(english, "lang string, text string").unionByName(spark.range(30000).selectExpr("'xx' AS lang", "concat('zorp blag wum ', id % 20, ' fex') AS text")).unionByName(spark.range(3).selectExpr("'yy' AS lang", "repeat(concat('ypsilon ', id), 3000000) AS text"))
+    model = langid.fit(rows)
+    assert model.languages == ["en", "xx", "yy"]
+    got = model.code_lengths(*as_bytes(["zorp fex blag", "the lazy dogs", "ypsilon ypsilon"])).argmin(1)
+    assert got.tolist() == [1, 0, 2]
+
+
 def test_held_out_languages(spark, sf01):
     docs = spark.read.parquet(f"{sf01}/documents.parquet")
     r = langid.language_table(docs).join(docs.select("doc_id", "lang"), "doc_id").where("held_out")
@@ -246,25 +306,49 @@ def test_count_table(odd, nothing):
     assert bpe.token_counts(nothing, PATH).count() == 0
 
 
-@pytest.mark.parametrize("limits", [(2048, 256, 2048), (64, 3, 64), (128, 100, 40)])
-def test_packer_keeps_every_token_once(limits):
+@pytest.mark.parametrize("limits", [(2048, 256, 2048), (64, 3, 64), (128, 100, 40), (128, 16, 0)])
+@pytest.mark.parametrize("tokens", [1 << 20, 700])
+def test_packer_keeps_every_token_once(limits, tokens):
     rng = np.random.default_rng(3)
-    sizes = rng.integers(1, 300, 500).tolist() + [1] * 200
-    p = packing.Packer(*limits)
-    out = [s for i, n in enumerate(sizes) for s in p.add(i, 0, n)] + list(p.drain())
-    seen = {}
+    sizes = rng.integers(1, 300, 500).tolist() + [1] * 200 + [9000]
+    bears = (rng.random(len(sizes)) < 0.5).tolist()
+    p = packing.Packer(*limits, pool_tokens=tokens)
+    out = []
+    for i, n in enumerate(sizes):
+        out += list(p.add(i, 0, n, bears[i]))
+        assert p.tokens == sum(x[2] for x in p.waiting) <= tokens + 9000
+    out += list(p.drain())
+    seen, at = {}, {}
     for s in out:
         total = sum(x[2] for x in s)
-        assert total <= limits[0] and len(s) <= limits[1] and sum(x[2] - 1 for x in s) <= limits[2]
+        assert total <= limits[0] and len(s) <= limits[1] and sum(x[2] - 1 for x in s if bears[x[0]]) <= limits[2]
         assert total == limits[0] or total & (total - 1) == 0
         for key, start, length in s:
-            seen.setdefault(key, []).append((start, length))
-    for i, n in enumerate(sizes):
-        at = 0
-        for start, length in sorted(seen[i]):
-            assert start == at and length > 0
-            at += length
-        assert at == n
+            assert start == at.get(key, 0) and length > 0  # in order
+            at[key] = start + length
+            seen[key] = seen.get(key, 0) + length
+    assert [seen[i] for i in range(len(sizes))] == sizes
+
+
+def test_loss_limit_changes_the_packing(spark, nothing):
+    """Answers spread over sequences of instruction data; without the limit they don't."""
+    turns = spark.read.parquet("/root/testdata/sf0.001/conversations.parquet")
+    odd = spark.createDataFrame([(None, None, None, None), (1, 1, "assistant", ""), (1, 1, "assistant", "same words"), (1, 1, "assistant", "same words")], turns.schema)
+    rows = {loss: packing.pack_turns(turns.unionByName(odd).coalesce(1), PATH, loss).collect() for loss in (packing.INSTRUCTION_LOSS, packing.CAPACITY)}
+    want = sorted((r["conv_id"] or -1, r["turn"] or -1, len(Tokenizer.from_file(PATH).encode(r["text"] or "", add_special_tokens=False).ids) + 1) for r in turns.unionByName(odd).collect())
+    most = {}
+    for loss, pieces in rows.items():
+        by = {}
+        for r in pieces:
+            s = by.setdefault(r["sequence_id"], [0, 0, 0])
+            s[0], s[1], s[2] = s[0] + r["length"], s[1] + 1, s[2] + r["loss"]
+            assert r["loss"] == (r["length"] - 1 if r["role"] == "assistant" else 0)
+        assert all(n <= 2048 and n & (n - 1) == 0 and k <= packing.SEGMENTS and b <= loss for n, k, b in by.values())
+        assert sum(r["length"] for r in pieces) == sum(n for *_, n in want)
+        assert sorted((r["conv_id"] or -1, r["turn"] or -1, r["doc_tokens"]) for r in pieces if r["start"] == 0) == want
+        most[loss] = max(b for *_, b in by.values())
+    assert most[packing.CAPACITY] > packing.INSTRUCTION_LOSS >= most[packing.INSTRUCTION_LOSS]
+    assert packing.pack_turns(turns.where("false"), PATH).count() == 0
 
 
 def test_pieces_hold_the_ids(spark, documents, odd, nothing):
