@@ -86,25 +86,29 @@ def dropped_units(templates: DataFrame, repeated: int = REPEATED) -> DataFrame:
     return hits.groupBy("tid", "at").agg(F.max((F.col("doc") == F.col("first")).cast("int")).alias("own")).where("own = 0").select("tid", "at")
 
 
-def dedup_lines(documents: DataFrame, repeated: int = REPEATED, counts: tuple[str, str] = ("n_units", "n_dropped"), doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """All columns of ``documents`` with text rewritten, and two counts of units (columns of their names are replaced)."""
-    tid, gone, units, size, rest = spare_names(documents, "tid", "gone", "units", "size", "rest")
+def dedup_lines(documents: DataFrame, repeated: int = REPEATED, count: str = "n_dropped", doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """All columns of ``documents`` with text rewritten, and how many units went (a column of that name is replaced)."""
+    tid, gone, clean, lost = spare_names(documents, "tid", "gone", "clean", "lost")
     templates = written(unit_templates(documents, doc_id, text), "templates")  # read twice, parsed once
     lists = dropped_units(templates, repeated).groupBy(F.col("tid").alias(tid)).agg(F.sort_array(F.collect_list("at")).alias(gone))
     body = text_of(documents, text)
     # texts too short for a template can't lose anything: they are spread instead of meeting in one task
-    short = F.octet_length(body) < 2 * LEAST_TOKENS - 1
-    joined = documents.withColumn(tid, F.when(short, F.xxhash64(F.lit("none"), F.col(f"`{doc_id}`"))).otherwise(F.xxhash64(body))).join(lists, tid, "left")
-    joined = joined.withColumn(gone, F.when(F.octet_length(text_of(joined, text)) >= 2 * LEAST_TOKENS - 1, F.col(gone)))
-    joined = joined.withColumn(units, units_of(text_of(joined, text)))
-    joined = joined.withColumns({size: F.size(units), gone: F.when(F.col(gone).isNotNull(), flags(F.col(gone)))})
-    last = F.col(size) - 1
-    cell = lambda u, i: F.when(F.coalesce(F.get(gone, i), F.lit(False)), F.when(u["ends"] & ~u["alone"], "\n").otherwise("")).otherwise(F.concat(u["s"], F.when(i == last, "").when(u["ends"], "\n").otherwise(" ")))
-    left = F.rtrim(F.array_join(F.transform(units, cell), ""), F.lit(" \n"))
-    out = joined.withColumn(rest, F.when(F.col(gone).isNull(), F.col(f"`{text}`")).otherwise(left))
-    lost = F.coalesce(F.size(F.filter(gone, lambda x: x)), F.lit(0)).cast("long")
-    kept = [F.col(rest).alias(c) if c == text else F.col(f"`{c}`") for c in documents.columns if c.lower() not in {x.lower() for x in counts}]
-    return out.select(*kept, F.col(size).cast("long").alias(counts[0]), F.when(F.col(gone).isNull(), F.lit(0).cast("long")).otherwise(lost).alias(counts[1]))
+    name = F.when(F.octet_length(body) < 2 * LEAST_TOKENS - 1, F.xxhash64(F.lit("none"), F.col(f"`{doc_id}`"))).otherwise(F.xxhash64(body))
+    joined = documents.withColumn(tid, name).join(lists, tid, "left")
+    # lambda variables hold the units and flags, so that they are made once for each text; the generator keeps filters above it
+    own = F.struct(F.col(f"`{text}`").alias("text"), F.when(F.col(gone).isNotNull(), F.struct(units_of(text_of(joined, text)).alias("units"), flags(F.col(gone)).alias("gone"))).alias("cut"))
+    rewritten = lambda x: F.struct(F.when(x["cut"].isNull(), x["text"]).otherwise(left_of(x["cut"]["units"], x["cut"]["gone"])).alias(clean), F.coalesce(F.size(F.filter(x["cut"]["gone"], lambda g: g)), F.lit(0)).cast("long").alias(lost))
+    out = joined.select(*[f"`{c}`" for c in documents.columns], F.inline(F.transform(F.array(own), rewritten)))
+    kept = [F.col(clean).alias(c) if c == text else F.col(f"`{c}`") for c in documents.columns if c.lower() != count.lower()]
+    return out.select(*kept, F.greatest(F.col(lost), F.lit(0)).cast("long").alias(count))  # the size of null may be -1
+
+
+def left_of(units: Column, gone: Column) -> Column:
+    """What is left of a text without the units that go."""
+    last = F.size(units) - 1
+    goes = lambda i: F.coalesce(F.get(gone, i), F.lit(False))
+    cell = lambda u, i: F.when(goes(i), F.when(u["ends"] & ~u["alone"], "\n").otherwise("")).otherwise(F.concat(u["s"], F.when(i == last, "").when(u["ends"], "\n").otherwise(" ")))
+    return F.rtrim(F.array_join(F.transform(units, cell), ""), F.lit(" \n"))
 
 
 def flags(at: Column) -> Column:
@@ -114,15 +118,15 @@ def flags(at: Column) -> Column:
 
 
 def line_table(documents: DataFrame) -> DataFrame:
-    """doc_id, n_units, n_dropped and the cleaned text of every document."""
-    return dedup_lines(documents.select("doc_id", "text")).select("doc_id", "n_units", "n_dropped", F.coalesce("text", F.lit("")).alias("text"))
+    """doc_id, n_dropped and the cleaned text of every document."""
+    return dedup_lines(documents.select("doc_id", "text")).select("doc_id", "n_dropped", F.coalesce("text", F.lit("")).alias("text"))
 
 
 def clean_lines(documents: DataFrame) -> DataFrame:
     """Pipeline stage: documents with cleaned text (n_chars follows it), less those of which nothing was left."""
-    size, lost = spare_names(documents, "size", "lost")
-    out = dedup_lines(documents, counts=(size, lost))
-    out = out.where((F.col(lost) == 0) | (F.trim(F.regexp_replace("text", r"\s+", " ")) != ""))
+    (lost,) = spare_names(documents, "lost_units")
+    out = dedup_lines(documents, count=lost)
+    out = out.where((F.col(lost) == 0) | F.col("text").rlike(r"\S"))
     if "n_chars" in documents.columns:
         out = out.withColumn("n_chars", F.when(F.col(lost) > 0, F.length("text").cast(documents.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
     return out.select(*[f"`{c}`" for c in documents.columns])
@@ -149,6 +153,6 @@ x AS (SELECT t.body, t.pos FROM t JOIN r USING (template) JOIN own USING (body)
 f AS (SELECT c.body, n_units, count(x.pos) AS n_dropped, string_agg(
         CASE WHEN x.pos IS NULL THEN s || CASE WHEN c.pos = n_units THEN '' WHEN ends THEN chr(10) ELSE ' ' END WHEN ends AND NOT alone THEN chr(10) ELSE '' END, '' ORDER BY c.pos) AS clean
       FROM c LEFT JOIN x ON c.body = x.body AND c.pos = x.pos GROUP BY c.body, n_units)
-SELECT doc_id, n_units::BIGINT AS n_units, n_dropped::BIGINT AS n_dropped, CASE WHEN n_dropped = 0 THEN body ELSE rtrim(clean, ' ' || chr(10)) END AS text
+SELECT doc_id, n_dropped::BIGINT AS n_dropped, CASE WHEN n_dropped = 0 THEN body ELSE rtrim(clean, ' ' || chr(10)) END AS text
 FROM documents JOIN f ON coalesce(text, '') = f.body
 """

@@ -220,12 +220,12 @@ def test_lines_equal_brute_force_and_sql(spark, documents, odd, nothing):
     assert {r["doc_id"]: (r["text"], r["n_dropped"]) for r in table.collect()} == brute_lines(rows)
     con = duckdb.connect()
     con.execute("CREATE VIEW documents AS SELECT * FROM '/root/testdata/sf0.001/documents.parquet'")
-    assert sorted(con.sql(linededup.LINE_SQL).fetchall()) == sorted((r["doc_id"], r["n_units"], r["n_dropped"], r["text"]) for r in table.collect())
-    got = sorted(((r["doc_id"] or 0, r["n_units"], r["n_dropped"], r["text"]) for r in linededup.line_table(odd).collect()))
+    assert sorted(con.sql(linededup.LINE_SQL).fetchall()) == sorted((r["doc_id"], r["n_dropped"], r["text"]) for r in table.collect())
+    got = sorted(((r["doc_id"] or 0, r["n_dropped"], r["text"]) for r in linededup.line_table(odd).collect()))
     # texts 7 (twice), 8 and the one without an id differ by a tail: a line of one unit, of other lengths, so nothing recurs
-    assert [g[:3] for g in got if g[0] == 1] == [(1, 1, 0)] and len(got) == odd.count() and all(g[2] == 0 for g in got) and linededup.line_table(nothing).count() == 0
-    kept = linededup.clean_lines(odd.withColumns({c: F.lit("own") for c in ("cb_tid", "CB_gone", "cb_units", "cb_size", "cb_lost", "n_units", "n_dropped")}))
-    assert kept.columns[-7:] == ["cb_tid", "CB_gone", "cb_units", "cb_size", "cb_lost", "n_units", "n_dropped"] and kept.count() == odd.count()
+    assert (1, 0, "") in got and len(got) == odd.count() and all(g[1] == 0 for g in got) and linededup.line_table(nothing).count() == 0
+    kept = linededup.clean_lines(odd.withColumns({c: F.lit("own") for c in ("cb_tid", "CB_gone", "cb_clean", "cb_size", "cb_lost", "cb_lost_units", "n_dropped")}))
+    assert kept.columns[-7:] == ["cb_tid", "CB_gone", "cb_clean", "cb_size", "cb_lost", "cb_lost_units", "n_dropped"] and kept.count() == odd.count()
     assert all(set(r[-7:]) == {"own"} for r in kept.collect()) and linededup.clean_lines(odd).columns == odd.columns
 
 
