@@ -43,7 +43,7 @@ SMALL = 32
 BUCKETS_PER_PARTITION = 4
 BLOCK = 512
 #: Rows that a group of block pairs holds, and the least and most buckets (as powers of two) of the filter of wanted texts.
-ROWS_PER_SHARD, FILTER_BITS = 20_000, (22, 26)
+ROWS_PER_SHARD, FILTER_BITS = 2000, (22, 26)
 #: A signature with more members than this is costly.
 COSTLY = 12
 
@@ -424,7 +424,7 @@ def cross_pairs(open_rows: DataFrame, nearest: bool) -> DataFrame:
     spread = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select(
         "sig", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "own", "id", "n", "flag", "comp", "sketch"
     )
-    shards = F.pmod(F.xxhash64("sig", "x", "y"), F.lit(max(512, rows // ROWS_PER_SHARD))).cast("int")
+    shards = F.pmod(F.xxhash64("sig", "x", "y"), F.lit(max(4096, rows // ROWS_PER_SHARD))).cast("int")
 
     def pairs(table: pa.Table) -> pa.Table:
         sig, x, y, own, ids, n, flag, comp = (table.column(c).to_numpy() for c in ("sig", "x", "y", "own", "id", "n", "flag", "comp"))
