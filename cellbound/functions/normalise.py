@@ -36,14 +36,24 @@ class Normaliser:
 IDENTITY = Normaliser()
 
 
-def pair_distances(features: DataFrame, metric: Metric, modulus: int) -> DataFrame:
-    """Distances of pairs of the objects whose id is divisible by ``modulus`` (the stated sample)."""
+#: Objects whose pairs are looked at, at most about twice as many.
+SAMPLE = 1000
+
+
+def sample_modulus(n: int, sample: int = SAMPLE) -> int:
+    """Of n objects those whose id it divides are about ``sample`` (all, if there are fewer)."""
+    return max(1, n // sample)
+
+
+def pair_distances(features: DataFrame, metric: Metric, modulus: int | None = None) -> DataFrame:
+    """Distances of pairs of the objects whose id is divisible by ``modulus``; without one, of a sample of bounded size."""
+    modulus = sample_modulus(features.count()) if modulus is None else modulus
     some = features.where(F.pmod("object_id", F.lit(modulus)) == 0)
     left, right = some.select(F.col("object_id").alias("a"), F.col("vec").alias("va")), some.select(F.col("object_id").alias("b"), F.col("vec").alias("vb"))
     return left.join(right, F.col("a") < F.col("b")).select("a", "b", metric.column(F.col("va"), F.col("vb")).alias("x"))
 
 
-def learn_normaliser(features: DataFrame, metric: Metric, modulus: int = 1) -> Normaliser:
+def learn_normaliser(features: DataFrame, metric: Metric, modulus: int | None = None) -> Normaliser:
     r = pair_distances(features, metric, modulus).agg(F.avg("x"), F.stddev_pop("x")).first()
     return Normaliser.gaussian(r[0], r[1])
 

@@ -94,6 +94,12 @@ class Lookup:
         """The least value that this node can take."""
         return float(self.norm.apply(0.0))
 
+    @property
+    def expected(self) -> float:
+        """The value for a typical object: slices hold equally many, so each dimension adds its slices' mean."""
+        mean = ((self.low + self.high) / 2).mean(1)
+        return float(self._close(np.array([mean.max() if self.largest else mean.sum()]))[0])
+
 
 class Combine:
     def __init__(self, combiner: Combiner, parts: list):
@@ -113,7 +119,7 @@ class Combine:
                 best = np.minimum(best, p.lower(codes, work, cap))
             return best
         weights = self.combiner.for_count(n)
-        order = reference_order(list(weights)) if kind == "avg" else range(n)
+        order = reference_order(list(weights), [p.expected for p in self.parts]) if kind == "avg" else range(n)
         floors = [weights[i] * self.parts[i].floor for i in order]
         rest = np.append(np.cumsum(floors[::-1])[::-1][1:], 0.0)  # what the parts still to come add at least
         total = np.zeros(rows) if kind == "avg" else np.full(rows, -np.inf)
@@ -137,6 +143,10 @@ class Combine:
     def floor(self) -> float:
         return float(self.combiner.arrays([np.array([p.floor]) for p in self.parts])[0])
 
+    @property
+    def expected(self) -> float:
+        return float(self.combiner.arrays([np.array([p.expected]) for p in self.parts])[0])
+
 
 def compile_bounds(query: ComplexQuery, grids: dict[str, Grid], optimise: bool = True, strategy: str | None = None):
     """(program, strategy by group): the query's bounds with as little work per object as its functions allow."""

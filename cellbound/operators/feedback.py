@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from cellbound.functions.combine import AVG, Combiner
 from cellbound.functions.metrics import L2SQ, Metric
-from cellbound.plans.model import ComplexQuery, RefObject, multi_object
+from cellbound.plans.model import ComplexQuery, RefObject, UnsupportedQuery, multi_object
 
 
 def mean_vector(rows: DataFrame) -> DataFrame:
@@ -25,9 +25,11 @@ def centroid_shift(features: DataFrame, judgements: DataFrame, q: list[float], a
     return base.join(good.select("dim", F.col("m").alias("g")), "dim", "left").join(bad.select("dim", F.col("m").alias("b")), "dim", "left").select("dim", (alpha * F.col("q") + beta * F.coalesce("g", F.lit(0.0)) - gamma * F.coalesce("b", F.lit(0.0))).alias("value"))
 
 
-def expand(features: DataFrame, judgements: DataFrame, feature: str, metric: Metric, k: int, most: int = 100) -> ComplexQuery:
-    """Relevant objects become reference objects, at most ``most`` of them by least id."""
-    rows = features.join(judgements.where("rel > 0"), "object_id").orderBy("object_id").limit(most).select("vec", "weight").collect()
+def expand(features: DataFrame, judgements: DataFrame, feature: str, metric: Metric, k: int, most: int = 1000) -> ComplexQuery:
+    """Relevant objects become reference objects of any metric (X13); more than ``most`` are refused, not cut, as each is a part of the plan."""
+    rows = features.join(judgements.where("rel > 0"), "object_id").orderBy("object_id").limit(most + 1).select("vec", "weight").collect()
+    if len(rows) > most:
+        raise UnsupportedQuery(f"over {most} reference objects; under the average of squared L2 expand_all takes any number")
     return multi_object(feature, [r["vec"] for r in rows], metric, Combiner.avg([r["weight"] for r in rows]), k)
 
 

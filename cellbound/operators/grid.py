@@ -11,6 +11,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from cellbound.operators.order import running
+
 
 @dataclass
 class Grid:
@@ -64,15 +66,20 @@ def values_by_dim(features: DataFrame) -> DataFrame:
 
 
 def grid_lines(features: DataFrame, bits: int) -> DataFrame:
-    """(dim, s, line): exact lines; line s is the value at position ceil(s N / S) of the dimension, line 0 the least."""
+    """(dim, s, line): exact lines; line s is the value at position ceil(s N / S) of the dimension, line 0 the least.
+
+    Equal values are counted first, and the values of a dimension are ordered in pieces.
+    """
     slices = 1 << bits
-    ranked = values_by_dim(features).select("dim", "v", F.row_number().over(Window.partitionBy("dim").orderBy("v")).alias("rn"), F.count("*").over(Window.partitionBy("dim")).alias("n"))
-    # the lines that end at this position: ceil(s n / S) = rn, so floor((rn - 1) S / n) < s <= floor(rn S / n)
-    first = F.floor((F.col("rn") - 1) * slices / F.col("n")) + 1
-    last = F.floor(F.col("rn") * slices / F.col("n"))
-    at = F.when(F.col("rn") == 1, F.lit(0).cast("long")).otherwise(first)
-    held = ranked.withColumn("at", at).withColumn("to", last).where(F.col("at") <= F.col("to"))
-    return held.select("dim", F.explode(F.sequence("at", "to")).alias("s"), F.col("v").alias("line"))
+    counts = values_by_dim(features).groupBy("dim", "v").agg(F.count("*").alias("rows"))
+    total = counts.groupBy("dim").agg(F.sum("rows").alias("n"))
+    ranked = running(counts, ["dim"], ["v"], "rows", "to").join(F.broadcast(total), "dim")  # a row for each dimension
+    # the lines at positions from..to of the dimension: ceil(s n / S) in that range
+    before = F.col("to") - F.col("rows")
+    first = F.when(before == 0, 0).otherwise(F.floor(before * slices / F.col("n")) + 1).cast("long")
+    last = F.floor(F.col("to") * slices / F.col("n")).cast("long")
+    held = ranked.withColumns({"at": first, "last": last}).where(F.col("at") <= F.col("last"))
+    return held.select("dim", F.explode(F.sequence("at", "last")).alias("s"), F.col("v").alias("line"))
 
 
 def grid_lines_approx(features: DataFrame, bits: int, accuracy: int = 10_000) -> DataFrame:

@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from cellbound.operators.bounds import Work, plan
@@ -39,14 +39,19 @@ def bound_error(rows: DataFrame, *by: str) -> DataFrame:
     return g.agg(r6(F.avg(F.col("distance") - F.col("lb")), "mean_below"), r6(F.avg(F.col("ub") - F.col("distance")), "mean_above"), r6(F.max(F.col("distance") - F.col("lb")), "max_below"), r6(F.max(F.col("ub") - F.col("distance")), "max_above"))
 
 
+def kth_smallest(rows: DataFrame, column: str, k: int, *by: str) -> DataFrame:
+    """(by..., kth): the k-th smallest value (the greatest, of fewer); every task hands on k rows of a group at most."""
+    if not by:
+        return rows.select(column).orderBy(column).limit(k).agg(F.max(column).alias("kth"))
+    place = F.row_number().over(Window.partitionBy(*by).orderBy(column))
+    return rows.select(*by, column).withColumn("pos", place).where(F.col("pos") <= k).groupBy(*by).agg(F.max(column).alias("kth"))
+
+
 def candidate_counts(rows: DataFrame, k: int, *by: str) -> DataFrame:
     """Objects inspected under the k-th upper bound, and the fewest that any order must inspect."""
-    from pyspark.sql import Window
-
-    w = Window.partitionBy(*by) if by else Window.partitionBy(F.lit(0))
-    ranked = rows.withColumn("u", F.row_number().over(w.orderBy("ub"))).withColumn("t", F.row_number().over(w.orderBy("distance")))
-    limits = ranked.groupBy(*by).agg(F.max(F.when(F.col("u") <= k, F.col("ub"))).alias("tau"), F.max(F.when(F.col("t") <= k, F.col("distance"))).alias("kth"))
-    joined = rows.join(F.broadcast(limits), list(by)) if by else rows.join(F.broadcast(limits))
+    tau, kth = kth_smallest(rows, "ub", k, *by).withColumnRenamed("kth", "tau"), kth_smallest(rows, "distance", k, *by)
+    limits = tau.join(kth, list(by)) if by else tau.crossJoin(kth)
+    joined = rows.join(F.broadcast(limits), list(by)) if by else rows.crossJoin(F.broadcast(limits))  # a row for each case
     safe = lambda c: c + F.abs(c) * 1e-12 + 1e-12
     return joined.groupBy(*by).agg(F.count_if(F.col("lb") <= safe(F.col("tau"))).alias("candidates"), F.count_if(F.col("lb") <= safe(F.col("kth"))).alias("minimal"))
 

@@ -1,25 +1,29 @@
-"""Rank-merging baselines over sorted sources (X2, X3, X5): lockstep, threshold, progressive and adaptive.
-
-Sources rank exact distances; merging over indexed sources (X4) is not built.
-"""
+"""Rank-merging baselines over sorted sources: lockstep (X2), its real cost (X3), over indexed sources (X4), threshold and
+adaptive (X5). Positions are found without one task for a source."""
 
 from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, Window
+import numpy as np
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from cellbound.operators.search import answer_set
-from cellbound.plans.model import ComplexQuery
+from cellbound.functions.combine import AVG
+from cellbound.operators.order import running
+from cellbound.operators.search import CellBoundIndex, answer_set
+from cellbound.plans.model import ComplexQuery, RefObject
+
+
+def terms_of(query: ComplexQuery) -> list:
+    return [t for o in query.objects for t in o.terms]
 
 
 def sources(coded: DataFrame, query: ComplexQuery) -> DataFrame:
     """(src, object_id, distance, pos): every term of the query as a ranked source; ties by id."""
-    terms = [t for o in query.objects for t in o.terms]
-    named = F.array(*[F.struct(F.lit(i).alias("src"), t.column(F.col(f"v_{t.feature}")).alias("distance")) for i, t in enumerate(terms)])
+    named = F.array(*[F.struct(F.lit(i).alias("src"), t.column(F.col(f"v_{t.feature}")).alias("distance")) for i, t in enumerate(terms_of(query))])
     rows = coded.select("object_id", F.explode(named).alias("x")).select("object_id", "x.src", "x.distance")
-    return rows.withColumn("pos", F.row_number().over(Window.partitionBy("src").orderBy("distance", "object_id")).cast("long"))
+    return running(rows, ["src"], ["distance", "object_id"])
 
 
 def graded(ranked: DataFrame, query: ComplexQuery) -> DataFrame:
@@ -51,20 +55,42 @@ def threshold(coded: DataFrame, query: ComplexQuery) -> tuple[DataFrame, DataFra
     """(answers, costs) of stopping once k seen objects are no farther than the last grades combined."""
     ranked = sources(coded, query)
     g = graded(ranked, query)
-    n = sum(len(o.terms) for o in query.objects)
+    n = len(terms_of(query))
     steps = ranked.groupBy("pos").agg(F.array_sort(F.collect_list(F.struct("src", "distance"))).alias("x"))
     xs = iter([F.col("x")[i]["distance"] for i in range(n)])
     bound = query.evaluate(lambda c, v: c.columns(v), lambda _: next(xs))
-    steps = steps.select(F.col("pos").alias("depth"), bound.alias("bound"))
-    # an object counts from the depth at which it is seen and the bound has reached its distance: bounds only grow
-    reach = g.select("object_id", "least", "distance").join(F.broadcast(steps.agg(F.array_sort(F.collect_list(F.struct("bound", "depth"))).alias("all"))))
-    first = F.array_min(F.transform(F.filter("all", lambda s: s["bound"] >= F.col("distance")), lambda s: s["depth"]))
-    depth = kth(reach.select(F.greatest("least", first).alias("from")).where(F.col("from").isNotNull()), "from", query.k, "depth")
+    # An object counts from the depth at which it is seen and the bound has reached its distance. Bounds only grow, so the
+    # first such depth is one more than the number of bounds below the distance: a running count over both, in order.
+    both = steps.select(bound.alias("value"), F.lit(1).alias("kind"), F.lit(None).cast("long").alias("object_id"), F.lit(None).cast("long").alias("least"))
+    both = both.unionByName(g.select(F.col("distance").alias("value"), F.lit(0).alias("kind"), "object_id", "least"))
+    placed = running(both, [], ["value", "kind"], "kind", "below").where("kind = 0")
+    depth = kth(placed.where(F.col("below") < steps.count()).select(F.greatest("least", F.col("below") + 1).alias("from")), "from", query.k, "depth")
     seen = g.join(F.broadcast(depth)).where(F.col("least") <= F.coalesce("depth", F.lit(1 << 60)))
     costs = seen.agg(F.max("depth").alias("depth"), F.count("*").alias("seen")).select("depth", (F.col("depth") * n).alias("sorted_accesses"), "seen")
     return answer_set(seen.select("object_id", "distance"), query.k, query.ties), costs
 
 
+def indexed(index: CellBoundIndex, query: ComplexQuery, first: int | None = None) -> tuple[DataFrame, dict]:
+    """The lockstep baseline over searches of the index (X4): each source gives its nearest objects by code bounds.
+
+    A prefix twice as long is a new search of the source; random accesses are point reads.
+    """
+    terms, k = terms_of(query), query.k
+    depth, rounds, n = first or k, 0, index.coded.count()
+    while True:
+        rounds += 1
+        each = [index.knn(ComplexQuery((RefObject((t,)),), AVG, min(depth, n), "cut")).select("object_id", F.lit(i).alias("src")) for i, t in enumerate(terms)]
+        seen = reduce(DataFrame.unionByName, each).groupBy("object_id").agg(F.count("*").alias("times")).persist()
+        complete = seen.where(F.col("times") == len(terms)).count()
+        if complete >= k or depth >= n:
+            break
+        seen.unpersist()
+        depth *= 2
+    amount = seen.count()
+    found = index.inspect(query, seen.select("object_id"))
+    return answer_set(found, k, query.ties), {"depth": min(depth, n), "rounds": rounds, "searches": rounds * len(terms), "sorted_accesses": min(depth, n) * len(terms), "random_accesses": amount * len(terms) - min(depth, n) * len(terms), "seen": amount}
+
+
 def progressive(coded: DataFrame, query: ComplexQuery, first: int = 64) -> tuple[DataFrame, dict]:
     """The lockstep baseline at its real cost: prefixes of doubling depth until the stop test holds."""
     terms = [t for o in query.objects for t in o.terms]
@@ -102,8 +128,6 @@ def adaptive(coded: DataFrame, query: ComplexQuery, batch: int = 64) -> tuple[Da
             seen = ranked.where(reduce(lambda a, b: a | b, [(F.col("src") == j) & (F.col("pos") <= d) for j, d in enumerate(depth)])).select("object_id").distinct()
             rows = coded.join(seen, "object_id", "left_semi").select("object_id", query.column({f: F.col(f"v_{f}") for f in query.features}).alias("distance"))
             xs = iter(last)
-            import numpy as np
-
             bound = float(query.evaluate(lambda c, v: c.arrays(v), lambda _: np.array([next(xs)]))[0])
             best = [r["distance"] for r in rows.orderBy("distance").limit(query.k).collect()]
             if all(depth) and len(best) == query.k and best[-1] <= bound or min(depth) >= n:

@@ -8,10 +8,11 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from cellbound.functions.normalise import IDENTITY, Normaliser
 from cellbound.operators.grid import Grid
 from cellbound.operators.search import CellBoundIndex
 
-CATALOGUE = "feature STRING, d INT, bits INT, n_objects LONG, lines STRING, cell_lo STRING, cell_hi STRING"
+CATALOGUE = "feature STRING, d INT, bits INT, n_objects LONG, lines STRING, cell_lo STRING, cell_hi STRING, mu DOUBLE, sigma DOUBLE"
 
 
 def write_index(index: CellBoundIndex, path: str, buckets: int = 8) -> None:
@@ -27,7 +28,8 @@ def write_index(index: CellBoundIndex, path: str, buckets: int = 8) -> None:
         rows.unpersist()
     dump = lambda a: json.dumps(np.asarray(a).tolist())
     spark = index.coded.sparkSession
-    spark.createDataFrame([(f, g.dims, int(np.log2(g.slices)), n, dump(g.lines), dump(g.low), dump(g.high)) for f, g in index.grids.items()], CATALOGUE).coalesce(1).write.mode("overwrite").parquet(f"{path}/catalogue")
+    norm = lambda f: index.norms.get(f, IDENTITY)
+    spark.createDataFrame([(f, g.dims, int(np.log2(g.slices)), n, dump(g.lines), dump(g.low), dump(g.high), float(norm(f).shift), float(norm(f).scale)) for f, g in index.grids.items()], CATALOGUE).coalesce(1).write.mode("overwrite").parquet(f"{path}/catalogue")
 
 
 def catalogue(spark: SparkSession, path: str) -> DataFrame:
@@ -39,14 +41,15 @@ def read_index(spark: SparkSession, path: str, features: list[str] | None = None
     rows = [r for r in catalogue(spark, path).collect() if features is None or r["feature"] in features]
     grids = {r["feature"]: Grid(*(np.array(json.loads(r[c])) for c in ("lines", "cell_lo", "cell_hi"))) for r in rows}
     codes = spark.read.parquet(f"{path}/codes")
-    return StoredIndex(codes, grids, {}, spark.read.parquet(f"{path}/vectors"))
+    norms = {r["feature"]: Normaliser(r["mu"], r["sigma"]) for r in rows}
+    return StoredIndex(codes, grids, {}, spark.read.parquet(f"{path}/vectors"), norms)
 
 
 class StoredIndex(CellBoundIndex):
     """Phase 1 scans the code files, phase 2 reads rows of the vector files by id."""
 
-    def __init__(self, coded, grids, measures, vectors):
-        super().__init__(coded, grids, measures)
+    def __init__(self, coded, grids, measures, vectors, norms=None):
+        super().__init__(coded, grids, measures, norms or {})
         self.vectors = vectors
 
     def point_rows(self):
@@ -72,6 +75,12 @@ def storage_bytes(n: int, dims: list[int], bits: int, combos: list[list[int]]) -
     return {"per_feature": sum(map(size, dims)), "fused": sum(size(sum(c)) for c in combos)}
 
 
+def usual_length(df: DataFrame, vec: str = "vec") -> int:
+    """The length that most vectors have (the lesser one of a tie); 0 without vectors."""
+    sizes = df.where(F.col(vec).isNotNull()).groupBy(F.size(vec).alias("d")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "d").first()
+    return sizes["d"] if sizes else 0
+
+
 def null_policy(df: DataFrame, dims: int, policy: str = "error", vec: str = "vec") -> DataFrame:
     """Rows whose vector is missing, of another length or not finite: an error, dropped, or kept out of reach."""
     bad = F.col(vec).isNull() | (F.size(vec) != dims) | F.exists(vec, lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf")))

@@ -122,3 +122,14 @@ def test_bad_queries():
         Normaliser.gaussian(0, 0)
     with pytest.raises(ValueError):
         M.ls(0.5)
+
+
+def test_reference_order_follows_what_is_expected_to_add_most():
+    assert planner.reference_order([0.5, 0.3, 0.2]) == [0, 1, 2]
+    assert planner.reference_order([0.5, 0.3, 0.2], [1.0, 1.0, 9.0]) == [2, 0, 1]
+
+
+def test_pairs_of_a_bounded_sample():
+    from cellbound.functions.normalise import sample_modulus
+
+    assert [sample_modulus(n) for n in (0, 999, 1999, 2000, 10**9)] == [1, 1, 1, 2, 10**6]
