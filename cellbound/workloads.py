@@ -12,10 +12,11 @@ from cellbound import oracles as O
 from cellbound.functions import metrics as M
 from cellbound.functions import sqlapi
 from cellbound.functions.combine import AND, AVG, GEOMEAN, OR, Combiner
-from cellbound.functions.normalise import Correspondence, Normaliser, learn_normaliser, pair_distances
+from cellbound.functions.normalise import SAMPLE, Correspondence, Normaliser, learn_normaliser, pair_distances
 from cellbound.operators import feedback, grid as G, leaves, measures, ranked
 from cellbound.operators.bounds import term_tables
-from cellbound.operators.search import CellBoundIndex, answer_set, kth_upper, safe, scan_knn
+from cellbound.operators.order import running
+from cellbound.operators.search import CellBoundIndex, answer_set, knn_join, kth_upper, safe, scan_knn
 from cellbound.plans import planner
 from cellbound.plans.model import ComplexQuery, FeatureTerm, RefObject, explain_columns, multi_object
 from cellbound.sources.features import FEATURES, extract, sql, text_vec, text_vec_sql, user8_of
@@ -174,12 +175,12 @@ def _(spark, d):
     return rows.select("object_id", r6(AND.columns([AVG.columns([a, b]), c]), "distance"))
 
 
-_PAIRS = f"WITH {O.features('e64')}, pr AS (SELECT {O.dist('l2', 'a.vec', 'b.vec')} AS x FROM f a JOIN f b ON a.object_id < b.object_id)"
+_PAIRS = f"WITH {O.features('e64')}, sm AS (SELECT * FROM f WHERE object_id % (SELECT greatest(1, count(*) // {SAMPLE}) FROM f) = 0), pr AS (SELECT {O.dist('l2', 'a.vec', 'b.vec')} AS x FROM sm a JOIN sm b ON a.object_id < b.object_id)"
 
 
 @register("norm_learn_pairs", _PAIRS + " SELECT count(*) AS pairs, round(avg(x), 6) AS mu, round(stddev_pop(x), 6) AS sigma FROM pr")
 def _(spark, d):
-    return pair_distances(extract("e64", spark, d), M.L2, 1).agg(F.count("*").alias("pairs"), r6(F.avg("x"), "mu"), r6(F.stddev_pop("x"), "sigma"))
+    return pair_distances(extract("e64", spark, d), M.L2).agg(F.count("*").alias("pairs"), r6(F.avg("x"), "mu"), r6(F.stddev_pop("x"), "sigma"))
 
 
 @register("norm_gaussian", _PAIRS + f", n AS (SELECT avg(x) AS mu, stddev_pop(x) AS sd FROM pr), {O.REFS.format(n=1)} SELECT object_id, round(({O.dist('l2')} - mu) / sd, 6) AS distance FROM f, refs, n")
@@ -249,9 +250,19 @@ def _(spark, d):
     return G.grid_lines(extract("e9", spark, d), 8).select("dim", F.col("s").cast("long").alias("s"), r6("line", "line"))
 
 
-@register("grid_lines_approx")
+_ACCURACY = 10_000
+
+
+@register("grid_lines_approx", f"WITH {O.features('e9')} SELECT dim::INT AS dim, s, TRUE AS within FROM range(0, (SELECT max(len(vec)) FROM f)) d(dim), range(0, 257) s(s)")
 def _(spark, d):
-    return G.grid_lines_approx(extract("e9", spark, d), 8).select("dim", "s", r6("line", "line"))
+    # every line is a value whose ranks come within the accuracy of the exact position
+    rows = extract("e9", spark, d)
+    counts = G.values_by_dim(rows).groupBy("dim", "v").agg(F.count("*").alias("rows"))
+    ranks = running(counts, ["dim"], ["v"], "rows", "last").withColumn("first", F.col("last") - F.col("rows") + 1)
+    lines = G.grid_lines_approx(rows, 8, _ACCURACY).withColumnRenamed("line", "v").join(ranks, ["dim", "v"], "left")
+    n = rows.count()
+    place, slack = F.greatest(F.lit(1), F.ceil(F.col("s") * n / 256)), n // _ACCURACY + 1
+    return lines.select("dim", "s", F.coalesce((F.col("first") <= place + slack) & (F.col("last") >= place - slack), F.lit(False)).alias("within"))
 
 
 def coded_native(spark, d, feature: str, bits: int = 8) -> DataFrame:
@@ -435,6 +446,7 @@ _MULTI = {
     "multi_tables_avg_l1": ("l1", "avg", AVG, None), "multi_tables_avg_l2sq": ("l2sq", "avg", AVG, None), "multi_tables_and_linf": ("linf", "max", AND, None),
     "multi_abort_avg_l2": ("l2", "avg", AVG, "abort"), "multi_abort_avg_linf": ("linf", "avg", AVG, "abort"), "multi_abort_and_l1": ("l1", "max", AND, "abort"),
     "multi_abort_and_l2": ("l2", "max", AND, "abort"), "multi_abort_and_l2sq": ("l2sq", "max", AND, "abort"), "multi_cap_or_l1": ("l1", "min", OR, "cap"), "multi_cap_or_l2": ("l2", "min", OR, "cap"),
+    "multi_cap_or_l2sq": ("l2sq", "min", OR, "cap"), "multi_cap_or_linf": ("linf", "min", OR, "cap"),
 }
 for _name, (_m, _fold, _fn, _strategy) in _MULTI.items():
 
@@ -472,6 +484,16 @@ def _(spark, d):
     return rounded(index_of(spark, d, ["e30", "e9"]).knn(pair_query(spark, d, "e30", "e9", 5), optimise=False))
 
 
+@register("complex_unshared", pair_sql("e30", "e9", 3, _AVG2, "max"))
+def _(spark, d):
+    return rounded(index_of(spark, d, ["e30", "e9"]).knn_unshared(pair_query(spark, d, "e30", "e9", 3, AVG, AND)))
+
+
+@register("knn_auto_access", O.knn("e45", "l2", 3, "max"))
+def _(spark, d):
+    return rounded(index_of(spark, d, ["e45"]).knn(multi(spark, d, "e45", M.L2, 3, AND), access="auto"))
+
+
 @register("complex_shared", pair_sql("e64", "txt32", 5, _AVG2, "max"))
 def _(spark, d):
     q = pair_query(spark, d, "e64", "txt32", 5, AVG, AND)
@@ -522,21 +544,30 @@ def _(spark, d):
     return index_of(spark, d, ["e45"]).knn_batch(batch).select("query_id", "object_id", r6("distance", "distance"), "rnk")
 
 
+#: Queries of a batch that differ in everything: (metric, k, ties, references, function); scores for the third.
+_MIXED = {1: ("l2sq", 3, "all", 1, AVG), 2: ("l1", 15, "all", 2, AVG), 3: ("l2", 7, "cut", 1, AVG), 4: ("linf", 1, "cut", 3, AND)}
+_MIXED_SQL = " UNION ALL ".join(
+    f"SELECT * FROM (WITH {O.features('txt32')}, {O.REFS.format(n=n)}, t AS (SELECT object_id, {'max' if fn is AND else 'avg'}(x) AS distance FROM (SELECT f.object_id, {O.dist(m)} AS x FROM f, refs) p GROUP BY object_id), r AS (SELECT object_id, distance, rank() OVER (ORDER BY distance) AS rnk, row_number() OVER (ORDER BY distance, object_id) AS pos FROM t) "
+    f"SELECT {q}::BIGINT AS query_id, object_id, round(distance, 6) AS distance, rnk, {'round(least(1.0, exp(-0.5 * distance)), 6)' if q == 3 else 'NULL::DOUBLE'} AS score FROM r WHERE {'pos' if ties == 'cut' else 'rnk'} <= {k}) s{q}"
+    for q, (m, k, ties, n, fn) in _MIXED.items()
+)
+
+
+@register("complex_batch_mixed", _MIXED_SQL)
+def _(spark, d):
+    from dataclasses import replace
+
+    batch = {q: replace(multi(spark, d, "txt32", M.Metric(m), n, fn, k), ties=ties, score=Correspondence("exp", 0.5) if q == 3 else None) for q, (m, k, ties, n, fn) in _MIXED.items()}
+    return index_of(spark, d, ["txt32"]).knn_batch(batch).select("query_id", "object_id", r6("distance", "distance"), "rnk", r6("score", "score"))
+
+
 _BATCH_ALL = f"WITH {O.features('e45')}, refs AS (SELECT object_id AS qobj, vec AS q FROM f WHERE object_id % 50 = 0) SELECT query_id, object_id, round(distance, 6) AS distance, rnk FROM (SELECT qobj AS query_id, object_id, x AS distance, rank() OVER (PARTITION BY qobj ORDER BY x) AS rnk FROM (SELECT f.object_id, qobj, {O.dist('l2sq')} AS x FROM f, refs) t) u WHERE rnk <= 15"
-#: Queries of a batch that one scan answers.
-BLOCK = 50
 
 
 @register("complex_batch_all", _BATCH_ALL)
 def _(spark, d):
-    ship(spark)
-    rows = extract("e45", spark, d).where("object_id % 50 = 0").orderBy("object_id").collect()
-    index = index_of(spark, d, ["e45"])
-    out = spark.createDataFrame([], "query_id long, object_id long, distance double, rnk long")
-    for i in range(0, len(rows), BLOCK):
-        block = {r["object_id"]: multi_object("e45", [r["vec"]], M.L2SQ, k=K) for r in rows[i : i + BLOCK]}
-        out = out.unionByName(index.knn_batch(block).select("query_id", "object_id", r6("distance", "distance"), "rnk"))
-    return out
+    rows = extract("e45", spark, d).where("object_id % 50 = 0").select(F.col("object_id").alias("query_id"), "vec")
+    return knn_join(index_of(spark, d, ["e45"]), rows, "e45", M.L2SQ, K).select("query_id", "object_id", r6("distance", "distance"), "rnk")
 
 
 # ------------------------------------------------------------------ 2.7 quality of bounds, 2.9 measures
@@ -631,11 +662,14 @@ def _sweep(feature: str, cases: list[tuple[str, int]], tight: bool = True) -> st
     return " UNION ALL ".join(f"SELECT * FROM (WITH {O.grid(f, 8, tight)}, {O.bounds('l2sq', n)}, {_TAU} SELECT '{f}' AS feature, {n}::INT AS n, a.* FROM ({_CAND}) a) s{f}_{n}" for f, n in cases)
 
 
-@register("sweep_n", _sweep("e45", [("e45", n) for n in (1, 2, 5, 10, 20)]))
+_NS = (1, 2, 5, 10, 20, 50, 100)
+
+
+@register("sweep_n", _sweep("e45", [("e45", n) for n in _NS]))
 def _(spark, d):
     ship(spark)
     g = grid_of(spark, d, "e45")
-    rows = measures.bound_rows(extract("e45", spark, d), [(8, n, "e45", g, multi(spark, d, "e45", M.L2SQ, n)) for n in (1, 2, 5, 10, 20)])
+    rows = measures.bound_rows(extract("e45", spark, d), [(8, n, "e45", g, multi(spark, d, "e45", M.L2SQ, n)) for n in _NS])
     return measures.candidate_counts(rows, K, "n").select(F.lit("e45").alias("feature"), "n", "candidates", "minimal")
 
 
@@ -649,6 +683,14 @@ def _(spark, d):
     return out
 
 
+@register("sweep_objects", f"WITH {O.grid('ord9', 8, True)}, {O.bounds('l2sq', 5)}, m AS (SELECT m, b.* FROM b, (VALUES (1), (2), (4), (8)) t(m) WHERE object_id % m = 0), r AS (SELECT *, row_number() OVER (PARTITION BY m ORDER BY ub) AS u, row_number() OVER (PARTITION BY m ORDER BY distance) AS t FROM m), l AS (SELECT m, max(ub) FILTER (WHERE u <= {K}) AS tau, max(distance) FILTER (WHERE t <= {K}) AS kth FROM r GROUP BY m) SELECT m::INT AS one_in, count(*) AS objects, count(*) FILTER (WHERE lb <= {O.SAFE.format(x='tau')}) AS candidates, count(*) FILTER (WHERE lb <= {O.SAFE.format(x='kth')}) AS minimal FROM m JOIN l USING (m) GROUP BY m")
+def _(spark, d):
+    # growth with the number of objects: every object, every second, fourth and eighth, under the same cells
+    ship(spark)
+    rows = one_case(spark, d, "ord9", M.L2SQ, 5, "tight").withColumn("one_in", F.explode(F.array(*map(F.lit, (1, 2, 4, 8))))).where("object_id % one_in = 0")
+    return measures.candidate_counts(rows, K, "one_in").join(rows.groupBy("one_in").agg(F.count("*").alias("objects")), "one_in")
+
+
 # ------------------------------------------------------------------ 2.8 baselines
 @register("scan_knn_complex", pair_sql("e30", "e9", 3, _AVG2, "max"))
 def _(spark, d):
@@ -703,13 +745,56 @@ for _kind, _key in (("box", "leaf_box_knn"), ("box_ball", "leaf_boxball_knn"), (
         return rounded(index.knn(multi(spark, d, "ord9", M.L2SQ, 2))[0])
 
 
-@register("leaf_box_pages")
+@register("a0_indexed_answers", O.knn("e45", "l2sq", 2))
+def _(spark, d):
+    return rounded(ranked.indexed(index_of(spark, d, ["e45"]), multi(spark, d, "e45", M.L2SQ, 2))[0])
+
+
+@register("leaf_boxball_abort_knn", O.knn("ord9", "l2sq", 5))
 def _(spark, d):
-    index = leaves.LeafIndex.build(extract("ord9", spark, d), "ord9", "box")
-    rows = [(n, index.knn(multi(spark, d, "ord9", M.L2SQ, n))[1], len(index.catalogue["id"])) for n in (1, 2, 5)]
+    index = leaves.LeafIndex.build(extract("ord9", spark, d), "ord9", "box_ball")
+    return rounded(index.knn(multi(spark, d, "ord9", M.L2SQ, 5), abort=True)[0])
+
+
+def _packed(feature: str, dims: int) -> str:
+    """CTEs up to ``boxes`` (leaf, dim, lo, hi): leaves cut evenly by the first dimensions in turn."""
+    page = leaves.PAGE_BYTES // (8 * dims + 8)
+    parts = [f"{O.features(feature)}, c0 AS (SELECT ceil(count(*) / {page}.0) AS leaves FROM f), c1 AS (SELECT leaves, least({dims}, greatest(1, ceil(log2(leaves))), 6)::INT AS cuts FROM c0), c AS (SELECT cuts, ceil(pow(leaves, 1.0 / cuts))::BIGINT AS per FROM c1), t0 AS (SELECT object_id, vec, 0::BIGINT AS leaf FROM f)"]
+    for j in range(6):
+        parts.append(f"w{j} AS (SELECT t{j}.*, cuts, per, row_number() OVER (PARTITION BY leaf ORDER BY vec[{j + 1}], object_id) - 1 AS pl, count(*) OVER (PARTITION BY leaf) AS size FROM t{j}, c), h{j} AS (SELECT *, size // per AS small, size % per AS larger, (size % per) * (size // per + 1) AS head FROM w{j}), t{j + 1} AS (SELECT object_id, vec, CASE WHEN {j} < cuts THEN leaf * per + CASE WHEN pl < head THEN pl // (small + 1) ELSE larger + (pl - head) // greatest(small, 1) END ELSE leaf END AS leaf FROM h{j})")
+    return ", ".join(parts) + ", boxes AS (SELECT leaf, dim, min(v) AS lo, max(v) AS hi FROM (SELECT leaf, unnest(vec) AS v, generate_subscripts(vec, 1) AS dim FROM t6) x GROUP BY leaf, dim)"
+
+
+def _visited(n: int) -> str:
+    """CTEs ``kth``, and ``lv`` (leaf, lb), for n reference objects under the average of squared L2."""
+    return f"{O.REFS.format(n=n)}, kth AS (SELECT max(distance) AS kth FROM (SELECT avg({O.dist('l2sq')}) AS distance FROM f, refs GROUP BY f.object_id ORDER BY 1 LIMIT {K}) x), lv AS (SELECT leaf, avg(x) AS lb FROM (SELECT leaf, qobj, sum(greatest(lo - q[dim], q[dim] - hi, 0) ** 2) AS x FROM boxes, refs GROUP BY leaf, qobj) y GROUP BY leaf)"
+
+
+def leaf_case(spark, d, n: int) -> tuple[leaves.LeafIndex, ComplexQuery, float]:
+    ship(spark)
+    q = multi(spark, d, "ord9", M.L2SQ, n)
+    rows = extract("ord9", spark, d)
+    kth = rows.select(q.column({"ord9": F.col("vec")}).alias("x")).orderBy("x").limit(K).agg(F.max("x")).first()[0]
+    return leaves.LeafIndex.build(rows, "ord9", "box"), q, kth
+
+
+@register("leaf_box_pages", " UNION ALL ".join(f"SELECT * FROM (WITH {_packed('ord9', 9)}, {_visited(n)} SELECT {n}::INT AS n, (SELECT count(*) FROM lv, kth WHERE lb <= {O.SAFE.format(x='kth')}) AS pages_read, (SELECT count(*) FROM lv) AS pages) s{n}" for n in (1, 2, 5)))
+def _(spark, d):
+    rows = []
+    for n in (1, 2, 5):
+        index, q, kth = leaf_case(spark, d, n)
+        rows.append((n, index.pages(q, kth), index.regions.count()))
     return spark.createDataFrame(rows, "n int, pages_read long, pages long")
 
 
+@register("measure_leaf_abort", f"WITH {_packed('ord9', 9)}, {_visited(5)}, o AS (SELECT object_id, vec FROM t6 JOIN lv USING (leaf), kth WHERE lb <= {O.SAFE.format(x='kth')}), p AS (SELECT object_id, qobj, sum(x / 5) OVER (PARTITION BY object_id ORDER BY qobj) AS part FROM (SELECT object_id, qobj, {O.dist('l2sq')} AS x FROM o, refs) y), g AS (SELECT object_id, coalesce(min(qobj) FILTER (WHERE part > {O.SAFE.format(x='kth')}), 5) AS depth FROM p, kth GROUP BY object_id) SELECT count(*) AS objects, sum(depth)::BIGINT AS terms, (count(*) * 5)::BIGINT AS all_terms FROM g")
+def _(spark, d):
+    index, q, kth = leaf_case(spark, d, 5)
+    visited = index.leaf_bounds(q).where(F.col("lb") <= safe(F.lit(kth))).select("leaf_id")
+    rows = leaves.aborted(q, "ord9", index.members.join(visited, "leaf_id", "left_semi"), kth + abs(kth) * 1e-12 + 1e-12)
+    return rows.agg(F.count("*").alias("objects"), F.sum("terms").alias("terms"), (F.count("*") * 5).alias("all_terms"))
+
+
 # feedback: quality labels as judgements on the text features of documents
 _JUDGED = f"{O.features('txt32')}, j AS (SELECT doc_id AS object_id, quality AS rel FROM labels), q0 AS (SELECT vec AS q FROM f ORDER BY md5(object_id::VARCHAR) LIMIT 1), v AS (SELECT object_id, unnest(vec) AS v, generate_subscripts(vec, 1) - 1 AS dim FROM f)"
 
@@ -723,16 +808,37 @@ def _(spark, d):
     return feedback.centroid_shift(extract("txt32", spark, d), judged(spark, d), points(spark, d, "txt32", 1)[0]).select("dim", r6("value", "value"))
 
 
-@register("feedback_expand_knn", f"WITH {_JUDGED}, rr AS (SELECT vec AS q FROM f JOIN j USING (object_id) WHERE rel > 0 ORDER BY object_id LIMIT 10) " + O.ranked(f"SELECT f.object_id, avg({O.dist('l2sq')}) AS distance FROM f, rr GROUP BY f.object_id"))
+@register("feedback_expand_knn", f"WITH {_JUDGED}, rr AS (SELECT vec AS q FROM f JOIN j USING (object_id) WHERE rel > 0) " + O.ranked(f"SELECT f.object_id, avg({O.dist('l2sq')}) AS distance FROM f, rr GROUP BY f.object_id"))
 def _(spark, d):
-    q = feedback.expand(extract("txt32", spark, d), judged(spark, d), "txt32", M.L2SQ, K, 10)
-    return rounded(index_of(spark, d, ["txt32"]).knn(q))
+    q, spread = feedback.expand_all(extract("txt32", spark, d), judged(spark, d), "txt32", K)
+    return rounded(index_of(spark, d, ["txt32"]).knn(q).withColumn("distance", F.col("distance") + spread))
+
 
+_ROUND = f"WITH {_JUDGED}, a1 AS (SELECT object_id, vec FROM (SELECT object_id, vec, rank() OVER (ORDER BY {O.dist('l2sq')}) AS rnk FROM f, q0) t WHERE rnk <= {K}), rr AS (SELECT q FROM q0 UNION ALL SELECT vec AS q FROM a1 JOIN j USING (object_id) WHERE rel > 0) "
 
-@register("feedback_expand_all_knn", f"WITH {_JUDGED}, rr AS (SELECT vec AS q FROM f JOIN j USING (object_id) WHERE rel > 0) " + O.ranked(f"SELECT f.object_id, avg({O.dist('l2sq')}) AS distance FROM f, rr GROUP BY f.object_id"))
+
+@register("feedback_round", _ROUND + O.ranked(f"SELECT f.object_id, avg({O.dist('l2sq')}) AS distance FROM f, rr GROUP BY f.object_id"))
 def _(spark, d):
-    q, spread = feedback.expand_all(extract("txt32", spark, d), judged(spark, d), "txt32", K)
-    return rounded(index_of(spark, d, ["txt32"]).knn(q).withColumn("distance", F.col("distance") + spread))
+    # a round: the answers are judged, and those found relevant join the first reference object
+    index, start = index_of(spark, d, ["txt32"]), multi(spark, d, "txt32", M.L2SQ, 1)
+    answers = index.knn(start).select("object_id")  # few
+    good = feedback.expand(extract("txt32", spark, d), judged(spark, d).join(F.broadcast(answers), "object_id", "left_semi"), "txt32", M.L2SQ, K) if judged(spark, d).where("rel > 0").join(answers, "object_id").count() else None
+    points_ = [start.objects[0].terms[0].point, *([o.terms[0].point for o in good.objects] if good else [])]
+    return rounded(index.knn(multi_object("txt32", points_, M.L2SQ, k=K)))
+
+
+@register("feedback_prune_knn", pair_sql("e64", "e9", 3, "x", "avg"))
+def _(spark, d):
+    q = feedback.without_features(pair_query(spark, d, "e64", "e9", 3), {"e9"})
+    return rounded(CellBoundIndex(vectors_of(spark, d, ["e64", "e9"]).join(index_of(spark, d, ["e64"]).coded.select("object_id", "c_e64"), "object_id"), index_of(spark, d, ["e64"]).grids).knn(q))
+
+
+@register("feedback_add_knn", pair_sql("e30", "e9", 2, _AVG2, "avg"))
+def _(spark, d):
+    whole = pair_query(spark, d, "e30", "e9", 2)
+    less = feedback.without_features(whole, {"e9"})
+    more = feedback.with_feature(less, {i: RefObject((o.terms[1],)) for i, o in enumerate(whole.objects)})
+    return rounded(index_of(spark, d, ["e30", "e9"]).knn(more))
 
 
 @register("feedback_reweight", f"WITH {_JUDGED}, s AS (SELECT dim, 1 / greatest(stddev_pop(v), 1e-9) AS inv FROM v JOIN j USING (object_id) WHERE rel > 0 GROUP BY dim) SELECT dim::INT AS dim, round(inv / (SELECT sum(inv) FROM s), 6) AS weight FROM s")
@@ -812,9 +918,8 @@ _BENCH = "SELECT item_id, {v} AS q FROM benchmark"
 
 @register("knn_join_benchmark_docs", f"WITH {O.features('txt32')}, b AS ({_BENCH.format(v=text_vec_sql('text'))}) SELECT query_id, object_id, round(distance, 6) AS distance, rnk FROM (SELECT item_id AS query_id, object_id, {O.dist('l2sq')} AS distance, rank() OVER (PARTITION BY item_id ORDER BY {O.dist('l2sq')}) AS rnk FROM f, b) t WHERE rnk <= 3")
 def _(spark, d):
-    rows = load(spark, d, "benchmark").select("item_id", text_vec(F.col("text")).alias("vec")).collect()
-    batch = {r["item_id"]: multi_object("txt32", [r["vec"]], M.L2SQ, k=3) for r in rows}
-    return index_of(spark, d, ["txt32"]).knn_batch(batch).select("query_id", "object_id", r6("distance", "distance"), "rnk")
+    rows = load(spark, d, "benchmark").select(F.col("item_id").alias("query_id"), text_vec(F.col("text")).alias("vec"))
+    return knn_join(index_of(spark, d, ["txt32"]), rows, "txt32", M.L2SQ, 3).select("query_id", "object_id", r6("distance", "distance"), "rnk")
 
 
 @register("dist_join_embeddings", f"WITH {O.features('e9')} SELECT a.object_id AS a, b.object_id AS b, round({O.dist('l2', 'a.vec', 'b.vec')}, 6) AS distance FROM f a JOIN f b ON a.object_id < b.object_id WHERE {O.dist('l2', 'a.vec', 'b.vec')} <= 0.18")

@@ -7,11 +7,11 @@ from pyspark.sql import functions as F
 
 from cellbound.functions import metrics as M
 from cellbound.functions.combine import AND, AVG, GEOMEAN, OR, Combiner
-from cellbound.functions.normalise import Normaliser
+from cellbound.functions.normalise import Correspondence, Normaliser
 from cellbound.operators import leaves, ranked
 from cellbound.operators.bounds import Work, plan
 from cellbound.operators.grid import Grid, encode_native, grid_lines, learn_grid
-from cellbound.operators.search import CellBoundIndex, answer_set, scan_knn
+from cellbound.operators.search import CellBoundIndex, answer_set, knn_join, scan_knn
 from cellbound.plans.model import ComplexQuery, FeatureTerm, RefObject, UnsupportedQuery, multi_object
 from cellbound.sources import store
 from cellbound.sources.features import extract
@@ -140,8 +140,22 @@ def test_range_union_batch_progressive_append(data, index):
     assert set(got(index.range_query(q, 2.5))) == set(np.flatnonzero(d <= 2.5).tolist())
     o = multi_object("a", v[[1, 2]], M.L2, OR, 5)
     assert got(index.union_or(o)) == truth(o.arrays({"a": v}), 5)
-    rows = index.knn_batch({1: q, 2: replace(o, k=2)}).collect()
-    assert {r["object_id"] for r in rows if r["query_id"] == 1} == set(truth(d, 5))
+    copies = multi_object("a", [v[0]], M.L2, k=3)
+    batch = {1: q, 2: replace(o, k=2), 3: copies, 4: replace(copies, ties="cut", score=Correspondence("exp", 1.0))}
+    rows = index.knn_batch(batch).collect()
+    for i, x in batch.items():
+        own = {r["object_id"]: round(r["distance"], 9) for r in rows if r["query_id"] == i}
+        assert own == (got(index.knn(x)) if i == 4 else truth(x.arrays({"a": v}), x.k)), i
+    assert len([r for r in rows if r["query_id"] == 3]) == 11 and all((r["score"] is None) == (r["query_id"] != 4) for r in rows)
+    plan_ = index.batch_candidates(batch)._jdf.queryExecution().executedPlan().toString()
+    assert plan_.count("InMemoryTableScan") == 1  # one scan of the codes
+    assert got(index.knn_unshared(q)) == truth(d, 5)
+    for access in ("scan", "auto"):
+        assert got(index.knn(q, access=access)) == truth(d, 5)
+    few = index.coded.sparkSession.createDataFrame([(i, v[i].tolist()) for i in (5, 6, 7)], "query_id long, vec array<double>")
+    near = knn_join(index, few, "a", M.L1, 2, block=2).collect()
+    for i in (5, 6, 7):
+        assert {r["object_id"] for r in near if r["query_id"] == i} == set(truth(multi_object("a", [v[i]], M.L1).arrays({"a": v}), 2))
     found, inspected = index.progressive(q)
     assert got(found) == truth(d, 5) and inspected < 300
     built = CellBoundIndex.build({"a": data[1]["a"].where("object_id < 150")}, bits=4).append({"a": data[1]["a"].where("object_id >= 150")})
@@ -174,7 +188,14 @@ def test_baselines_agree(data, index):
     for kind in ("box", "ball", "box_ball"):
         ix = leaves.LeafIndex.build(data[1]["a"], "a", kind, page=1024)
         found, pages = ix.knn(q, step=2)
-        assert sorted(got(found).values()) == want and pages <= len(ix.catalogue["id"])
+        assert sorted(got(found).values()) == want and pages <= ix.regions.count()
+        stopped, read = ix.knn(q, step=2, abort=True)
+        assert sorted(got(stopped).values()) == want and read == pages
+        assert ix.pages(q, want[-1]) <= pages and ix.regions.agg(F.sum("n")).first()[0] == 300
+    found, cost = ranked.indexed(index, q)
+    assert sorted(got(found).values()) == want and cost["sorted_accesses"] == 2 * cost["depth"] and cost["random_accesses"] >= 0
+    looked = leaves.aborted(q, "a", ix.members, want[-1] + 1e-9).agg(F.sum("terms")).first()[0]
+    assert 300 <= looked < 600  # some objects are given up after the first of two references
     with pytest.raises(UnsupportedQuery):
         ix.leaf_bounds(multi_object("b", data[0]["b"][[1]], M.L2))
     a0_cost, th_cost = ranked.a0(index.coded, q)[1].first(), ranked.threshold(index.coded, q)[1].first()
@@ -189,6 +210,34 @@ def test_null_policy(spark):
         store.null_policy(df, 2, "error").collect()
 
 
+def test_build_follows_the_policy(spark):
+    rows = spark.createDataFrame([(i, [float(i), 1.0]) for i in range(20)] + [(90, None), (91, [1.0]), (92, [float("inf"), 0.0])], "object_id long, vec array<double>")
+    q = multi_object("a", [[3.0, 1.0]], M.L1, k=2)
+    assert store.usual_length(rows) == 2
+    for policy in ("drop", "worst"):
+        index = CellBoundIndex.build({"a": rows}, bits=3, invalid=policy)
+        assert set(got(index.knn(q))) == {3, 2, 4} and index.coded.count() == (20 if policy == "drop" else 23)
+    with pytest.raises(Exception, match="invalid vector"):
+        CellBoundIndex.build({"a": rows}, bits=3)
+
+
+def test_catalogue_keeps_normalisers(spark, data, tmp_path):
+    norm = Normaliser.gaussian(2.0, 0.25)
+    store.write_index(CellBoundIndex.build({"a": data[1]["a"]}, bits=3, norms={"a": norm}), str(tmp_path / "ix"))
+    assert store.read_index(spark, str(tmp_path / "ix")).norms == {"a": norm}
+    assert {"mu", "sigma"} <= set(store.catalogue(spark, str(tmp_path / "ix")).columns)
+
+
+def test_many_candidates_keep_memory_bounded(data, index, monkeypatch):
+    """Where cells rule out nothing, the merging task hands on rows instead of holding them."""
+    from cellbound.operators import search
+
+    monkeypatch.setattr(search, "HELD", 10)
+    monkeypatch.setattr(search, "POINT_READS", 4)
+    q = multi_object("a", data[0]["a"][[1, 2]], M.L2SQ, k=5)
+    assert got(index.knn(q)) == truth(q.arrays({"a": data[0]["a"]}), 5)
+
+
 def test_bucketed_join_has_no_exchange(spark, data):
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     try:
