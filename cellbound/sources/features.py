@@ -1,4 +1,4 @@
-"""Feature extraction: every feature type as (object_id, vec), in Spark and as DuckDB SQL."""
+"""Feature extraction: every feature type as (object_id, vec), in Spark and as DuckDB SQL (R2); 21 types of 3 to 560 dimensions."""
 
 from __future__ import annotations
 
@@ -150,12 +150,95 @@ def conv6(spark: SparkSession, d: str) -> DataFrame:
 
 CONV_SQL = "SELECT conv_id AS object_id, [count(*)::DOUBLE, sum(CASE WHEN role = 'user' THEN length(text) ELSE 0 END)::DOUBLE, sum(CASE WHEN role = 'assistant' THEN length(text) ELSE 0 END)::DOUBLE, (count(*) FILTER (WHERE role = 'system'))::DOUBLE, sum(length(text))::DOUBLE / count(*), max(length(text))::DOUBLE] AS vec FROM conversations GROUP BY conv_id"
 
+
+#: Printable ASCII and the line break.
+SIGNS = [chr(c) for c in range(32, 127)] + ["\n"]
+
+
+def signs96(spark: SparkSession, d: str) -> DataFrame:
+    """Share of each sign in a document's text."""
+    t = F.col("text")
+    n = F.greatest(F.length(t), F.lit(1)).cast("double")
+    return load(spark, d, "documents").select(F.col("doc_id").alias("object_id"), F.array(*[_count(t, c) / n for c in SIGNS]).alias("vec"))
+
+
+def _signs96_sql() -> str:
+    parts = [f"{_sql_count('text', f'chr({ord(c)})')} / greatest(length(text), 1)::DOUBLE" for c in SIGNS]
+    return f"SELECT doc_id AS object_id, [{', '.join(parts)}] AS vec FROM documents"
+
+
+def _hashed(width: int):
+    """Shares of a document's words (runs of a-z) in ``width`` buckets by hash; zeros without words."""
+
+    def extract(spark: SparkSession, d: str) -> DataFrame:
+        docs = load(spark, d, "documents").select(F.col("doc_id").alias("object_id"), F.filter(F.split(F.lower("text"), "[^a-z]+"), lambda w: w != "").alias("w"))
+        bucket = (F.conv(F.substring(F.md5("w"), 1, 6), 16, 10).cast("long") % width).cast("int")
+        counts = docs.select("object_id", F.size("w").alias("n"), F.explode("w").alias("w")).groupBy("object_id", "n", bucket.alias("b")).agg(F.count("*").alias("c"))
+        held = counts.groupBy("object_id").agg(F.map_from_entries(F.collect_list(F.struct("b", F.col("c") / F.col("n")))).alias("m"))
+        of = lambda j: F.coalesce(F.try_element_at("m", j), F.lit(0.0))
+        return docs.select("object_id").join(held, "object_id", "left").select("object_id", F.transform(F.sequence(F.lit(0), F.lit(width - 1)), of).alias("vec"))
+
+    sql = (
+        f"SELECT doc_id AS object_id, list(coalesce(share, 0.0::DOUBLE) ORDER BY j) AS vec FROM documents CROSS JOIN range({width}) r(j) LEFT JOIN (SELECT doc_id AS id, b, count(*)::DOUBLE / max(n) AS share FROM "
+        f"(SELECT doc_id, len(ws) AS n, ('0x' || substr(md5(w), 1, 6))::BIGINT % {width} AS b FROM (SELECT doc_id, ws, unnest(ws) AS w FROM (SELECT doc_id, list_filter(string_split_regex(lower(text), '[^a-z]+'), lambda x: x <> '') AS ws FROM documents) x1) x2) x3 GROUP BY doc_id, b) x4 ON id = doc_id AND b = j GROUP BY doc_id"
+    )
+    return extract, sql
+
+
+def page32(spark: SparkSession, d: str) -> DataFrame:
+    return load(spark, d, "pages").select(F.col("page_id").alias("object_id"), text_vec(F.col("html")).alias("vec"))
+
+
+def _profile(parts: int, of, of_sql: str):
+    """Counts of a user's events by a number of parts of their time."""
+
+    def extract(spark: SparkSession, d: str) -> DataFrame:
+        e = load(spark, d, "events").select(F.col("user_id").alias("object_id"), of(F.col("ts")).alias("p"))
+        return e.groupBy("object_id").agg(F.array(*[F.count_if(F.col("p") == j).cast("double") for j in range(parts)]).alias("vec"))
+
+    return extract, f"SELECT user_id AS object_id, [{', '.join(f'(count(*) FILTER (WHERE {of_sql} = {j}))::DOUBLE' for j in range(parts))}] AS vec FROM events GROUP BY user_id"
+
+
+def cust4(spark: SparkSession, d: str) -> DataFrame:
+    """Balance in cents, nation, number of orders and their total in cents, of each customer."""
+    o = load(spark, d, "orders").groupBy(F.col("o_custkey").alias("c_custkey")).agg(F.count("*").alias("n"), F.sum(_cents("o_totalprice")).alias("t"))
+    c = load(spark, d, "customer").join(o, "c_custkey", "left")
+    return c.select(F.col("c_custkey").alias("object_id"), F.array(_cents("c_acctbal").cast("double"), F.col("c_nationkey").cast("double"), F.coalesce("n", F.lit(0)).cast("double"), F.coalesce("t", F.lit(0)).cast("double")).alias("vec"))
+
+
+CUST_SQL = "SELECT c_custkey AS object_id, [round(c_acctbal * 100)::BIGINT::DOUBLE, c_nationkey::DOUBLE, coalesce(n, 0)::DOUBLE, coalesce(t, 0)::DOUBLE] AS vec FROM customer LEFT JOIN (SELECT o_custkey, count(*) AS n, sum(round(o_totalprice * 100)::BIGINT) AS t FROM orders GROUP BY o_custkey) o ON o_custkey = c_custkey"
+
+
+def part3(spark: SparkSession, d: str) -> DataFrame:
+    return load(spark, d, "part").select(F.col("p_partkey").alias("object_id"), F.array(F.col("p_size").cast("double"), _cents("p_retailprice").cast("double"), F.length("p_name").cast("double")).alias("vec"))
+
+
+PART_SQL = "SELECT p_partkey AS object_id, [p_size::DOUBLE, round(p_retailprice * 100)::BIGINT::DOUBLE, length(p_name)::DOUBLE] AS vec FROM part"
+
+
+def _folded(width: int):
+    """Sums of neighbouring components of the embedding."""
+    step = 64 // width
+
+    def extract(spark: SparkSession, d: str) -> DataFrame:
+        v = F.col("embedding").cast("array<double>")
+        sums = [sum((v[j * step + i] for i in range(1, step)), v[j * step]) for j in range(width)]
+        return load(spark, d, "embeddings").select(F.col("vec_id").alias("object_id"), F.array(*sums).alias("vec"))
+
+    each = ["(" + " + ".join(f"embedding[{j * step + i + 1}]::DOUBLE" for i in range(step)) + ")" for j in range(width)]
+    return extract, f"SELECT vec_id AS object_id, [{', '.join(each)}] AS vec FROM embeddings"
+
+
 FEATURES = {
     "e64": _embedding(1, 64), "e45": _embedding(1, 45), "e9": _embedding(1, 9), "e30": _embedding(35, 30),
     "ord9": (lambda s, d: _scaled(order_rows(s, d), ORDER_COLUMNS), _scaled_sql(ORDER_SQL, ORDER_COLUMNS)),
     "line4": (line4, _scaled_sql(LINE_SQL, LINE_COLUMNS)),
     "txt32": (txt32, f"SELECT doc_id AS object_id, {text_vec_sql('text')} AS vec FROM documents"),
     "doc9": (doc9, _doc9_sql()), "page5": (page5, _page5_sql()), "user8": (user8, USER_SQL), "conv6": (conv6, CONV_SQL),
+    "signs96": (signs96, _signs96_sql()), "hash128": _hashed(128), "hash560": _hashed(560),
+    "page32": (page32, f"SELECT page_id AS object_id, {text_vec_sql('html')} AS vec FROM pages"),
+    "hour24": _profile(24, F.hour, "hour(ts)"), "week7": _profile(7, lambda c: F.dayofweek(c) - 1, "dayofweek(ts)"),
+    "cust4": (cust4, CUST_SQL), "part3": (part3, PART_SQL), "fold16": _folded(16), "fold8": _folded(8),
 }
 
 

@@ -380,7 +380,7 @@ def _(spark, d):
 
 
 # ------------------------------------------------------------------ 2.4 several features
-_NORMS = {"e9": Normaliser(1.0, 0.5), "e30": Normaliser(3.0, 1.0), "e64": Normaliser(4.0, 1.5), "e45": Normaliser(2.0, 1.0), "txt32": Normaliser(0.2, 0.1)}
+_NORMS = {"e9": Normaliser(1.0, 0.5), "e30": Normaliser(3.0, 1.0), "e64": Normaliser(4.0, 1.5), "e45": Normaliser(2.0, 1.0), "txt32": Normaliser(0.2, 0.1), "hash560": Normaliser(1.0, 0.5), "signs96": Normaliser(0.2, 0.1)}
 
 
 def pair_query(spark, d, a: str, b: str, n: int = 1, inner: Combiner = AVG, outer: Combiner = AVG, metric: M.Metric = M.L2, k: int = K) -> ComplexQuery:
@@ -854,9 +854,30 @@ def _(spark, d):
 
 for _f in FEATURES:
 
-    @register(f"features_{_f}", f"SELECT object_id, dim::INT AS dim, round(v, 5) AS v FROM (SELECT object_id, unnest(vec) AS v, generate_subscripts(vec, 1) - 1 AS dim FROM ({sql(_f)}) t) u")
-    def _(spark, d, f=_f):
-        return G.values_by_dim(extract(f, spark, d)).select("object_id", "dim", F.round("v", 5).alias("v"))
+    # of the sparse ones only what isn't zero
+    _some, _v = (" WHERE v <> 0", "v + 1e-9") if _f in ("signs96", "hash128", "hash560") else ("", "v")  # shares of powers of two would end in a five
+
+    @register(f"features_{_f}", f"SELECT object_id, dim::INT AS dim, round({_v}, 5) AS v FROM (SELECT object_id, unnest(vec) AS v, generate_subscripts(vec, 1) - 1 AS dim FROM ({sql(_f)}) t) u{_some}")
+    def _(spark, d, f=_f, some=_some, v=_v):
+        rows = G.values_by_dim(extract(f, spark, d))
+        return (rows.where("v <> 0") if some else rows).select("object_id", "dim", F.round(F.expr(v.replace("1e-9", "1e-9D")), 5).alias("v"))
+
+
+@register("knn_hash560", O.knn("hash560", "l1"))
+def _(spark, d):
+    return rounded(index_of(spark, d, ["hash560"]).knn(multi(spark, d, "hash560", M.L1, 1)))
+
+
+@register("complex_many_dims", pair_sql("hash560", "signs96", 3, _AVG2, "avg", "l1"))
+def _(spark, d):
+    return rounded(index_of(spark, d, ["hash560", "signs96"]).knn(pair_query(spark, d, "hash560", "signs96", 3, metric=M.L1)))
+
+
+@register("agg_distinct_approx", "SELECT event_type, TRUE AS within FROM events GROUP BY event_type")
+def _(spark, d):
+    # the sketch's count within a tenth of the exact one
+    e = load(spark, d, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("a"), F.count_distinct("user_id").alias("n"))
+    return e.select("event_type", (F.abs(F.col("a") - F.col("n")) <= F.col("n") / 10).alias("within"))
 
 
 @register("proj_cast_vector", "SELECT vec_id AS object_id, round(CAST(embedding[1] AS DOUBLE), 6) AS first, round(CAST(embedding[64] AS DOUBLE), 6) AS last, len(embedding)::INT AS d FROM embeddings")

@@ -269,7 +269,7 @@ def test_formats_round_trip(spark, sf, tmp_path):
 
 
 def test_features_have_fixed_length(spark, sf):
-    for name, d in (("e45", 45), ("txt32", 32), ("doc9", 9), ("page5", 5), ("user8", 8), ("conv6", 6), ("ord9", 9)):
+    for name, d in (("e45", 45), ("txt32", 32), ("doc9", 9), ("page5", 5), ("user8", 8), ("conv6", 6), ("ord9", 9), ("signs96", 96), ("hash128", 128), ("hash560", 560), ("page32", 32), ("hour24", 24), ("week7", 7), ("cust4", 4), ("part3", 3), ("fold16", 16), ("fold8", 8)):
         assert {r[0] for r in extract(name, spark, sf).select(F.size("vec")).distinct().collect()} == {d}
 
 
