@@ -17,6 +17,7 @@ import os
 import re
 import struct
 from collections.abc import Iterator
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -51,19 +52,22 @@ class Vocabulary:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
+        self.path = path
         self.library = Tokenizer.from_file(path)
         self.bare = Tokenizer(self.library.model)  # for words that are normalised and split already
-        with open(path) as f:
-            spec = json.load(f)
-        merges = [tuple(x) if isinstance(x, list) else tuple(x.split(" ")) for x in spec["model"]["merges"]]
-        self.rank = {pair: i for i, pair in enumerate(merges)}
-        self.suffix = spec["model"].get("end_of_word_suffix") or ""
-        self.special = [x["content"] for x in spec["added_tokens"]]
+        self.special = [x.content for x in self.library.get_added_tokens_decoder().values()]
         self.special_split = re.compile("|".join(map(re.escape, self.special))) if self.special else None
         self.chars = byte_chars()
         self.counts: dict[str, int] = {}
         self.ids: dict[str, bytes] = {}
 
+    @cached_property
+    def model(self) -> tuple[dict[tuple[str, str], int], str]:
+        """Ranks of the pairs, and what the last symbol of a word ends with; only counting needs them."""
+        with open(self.path) as f:
+            spec = json.load(f)["model"]
+        return {tuple(x) if isinstance(x, list) else tuple(x.split(" ")): i for i, x in enumerate(spec["merges"])}, spec.get("end_of_word_suffix") or ""
+
     def simple(self, text: str) -> bool:
         return not UNUSUAL.search(text) and not any(x in text for x in self.special)
 
@@ -71,7 +75,7 @@ class Vocabulary:
     def merge_count(self, symbols: list[str]) -> int:
         """Symbols left after all merges in order of rank, leftmost first."""
         n = len(symbols)
-        rank = self.rank
+        rank, _ = self.model
         heap = [(r, i) for i in range(n - 1) if (r := rank.get((symbols[i], symbols[i + 1]))) is not None]
         if not heap:
             return n
@@ -99,7 +103,7 @@ class Vocabulary:
 
     def word_count(self, word: str) -> int:
         symbols = [self.chars[b] for b in word.encode()]
-        symbols[-1] += self.suffix
+        symbols[-1] += self.model[1]
         return self.merge_count(symbols)
 
     def count(self, text: str) -> int:
@@ -109,7 +113,7 @@ class Vocabulary:
         total = len(parts) - 1
         for part in parts:
             for word, _ in self.library.pre_tokenizer.pre_tokenize_str(self.library.normalizer.normalize_str(part)) if part else ():
-                total += self.merge_count([*word[:-1], word[-1] + self.suffix])
+                total += self.merge_count([*word[:-1], word[-1] + self.model[1]])
         return total
 
     def _sum(self, chunks: list[str]) -> int:

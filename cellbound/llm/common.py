@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-SLICE_BYTES = 1 << 20
+SLICE_BYTES = 1 << 18
 """Text that one vectorised step holds at a time; a longer text is a slice of its own."""
 
 _OWN: dict[str, str] = {}
@@ -39,12 +39,14 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+#: Rows of an Arrow batch, so that long texts don't fill the memory of workers.
+ROWS = 1000
 
 
-def written(df: DataFrame, name: str, batch: int = 1000) -> DataFrame:
+def written(df: DataFrame, name: str, batch: int = ROWS) -> DataFrame:
     """``df`` as a Parquet table in the shared folder: lineage ends there, and any executor can read it again.
 
-    While it is written, Arrow batches hold at most ``batch`` rows, so that long texts don't fill a worker's memory.
+    While it is written, Arrow batches hold at most ``batch`` rows.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
@@ -58,9 +60,16 @@ def written(df: DataFrame, name: str, batch: int = 1000) -> DataFrame:
 
 
 def ship(spark: SparkSession) -> None:
-    """Let Python workers import this package from where the driver has it, when it isn't installed."""
+    """Let Python workers import this package from where the driver has it, when it isn't installed.
+
+    Results are read after an operator has returned, so the session's Arrow batches are held to ``ROWS`` rows from here on,
+    unless it asks for fewer.
+    """
     import os
 
+    if not 0 < int(spark.conf.get(BATCH)) <= ROWS:
+        spark.conf.set(BATCH, str(ROWS))
+
     root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
     env = spark.sparkContext.environment
     if root not in env.get("PYTHONPATH", "").split(os.pathsep):
