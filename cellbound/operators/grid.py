@@ -108,14 +108,33 @@ def matrix(column: pa.Array) -> np.ndarray:
     return np.asarray(flat, np.float64).reshape(len(column), -1)
 
 
+def packed(column: pa.Array, kind, d: int) -> np.ndarray:
+    """A binary column of codes as a matrix, without making an object for each row; no value may be null."""
+    if column.null_count:
+        raise ValueError("codes are missing")
+    if column.type != pa.binary():
+        column = column.cast(pa.binary())
+    _, offsets, data = column.buffers()
+    at = np.frombuffer(offsets, np.int32)[column.offset : column.offset + len(column) + 1] if len(column) else np.zeros(1, np.int32)
+    held = np.frombuffer(data, np.uint8)[at[0] : at[-1]] if data is not None else np.zeros(0, np.uint8)
+    return held.view(kind).reshape(len(column), d)
+
+
+def binary(codes: np.ndarray) -> pa.Array:
+    """Rows of a matrix of codes as a binary column."""
+    width = codes.shape[1] * codes.itemsize
+    offsets = np.arange(len(codes) + 1, dtype=np.int32) * width
+    return pa.Array.from_buffers(pa.binary(), len(codes), [None, pa.py_buffer(offsets.tobytes()), pa.py_buffer(np.ascontiguousarray(codes).tobytes())])
+
+
 def encode(features: DataFrame, grid: Grid, vec: str = "vec", codes: str = "codes") -> DataFrame:
     """``features`` with the packed codes of ``vec`` (one or two bytes a dimension), by Arrow batches (V2)."""
     names = [f.name for f in features.schema.fields]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            c = grid.encode(matrix(batch.column(names.index(vec)))) if batch.num_rows else np.zeros((0, 1))
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([x.tobytes() for x in c], pa.binary())], [*names, codes])
+            c = grid.encode(matrix(batch.column(names.index(vec)))) if batch.num_rows else np.zeros((0, 1), grid.code_type)
+            yield pa.RecordBatch.from_arrays([*batch.columns, binary(c)], [*names, codes])
 
     return features.mapInArrow(run, T.StructType([*features.schema.fields, T.StructField(codes, T.BinaryType())]))
 

@@ -15,12 +15,14 @@ from cellbound.functions.combine import AVG
 from cellbound.functions.metrics import Metric
 from cellbound.functions.normalise import Correspondence, Normaliser
 from cellbound.operators.bounds import Work, plan
-from cellbound.operators.grid import Grid, encode, learn_grid, matrix, tighten
+from cellbound.operators.grid import Grid, encode, learn_grid, matrix, packed, tighten
 from cellbound.plans.model import ComplexQuery, RefObject, multi_object
 from cellbound.plans.planner import choose_access
 
 #: Candidates up to this many are looked up by their ids as literals, which reach the file statistics.
 POINT_READS = 256
+#: Candidates up to this many come to the driver; beyond, where codes rule out little, they are found again for the join.
+COLLECTED = 20_000
 #: Rows that the merging task holds at most.
 HELD = 1_000_000
 #: Candidates of a batch of queries that are sent to all tasks; more are joined by a shuffle.
@@ -106,6 +108,12 @@ class CellBoundIndex:
             wide = one if wide is None else wide.join(one, "object_id")
         return CellBoundIndex(self.coded.unionByName(wide), grids, {}, self.norms)
 
+    def tasks(self) -> int:
+        """Tasks of a scan of the codes, asked for once."""
+        if "tasks" not in self.measures:
+            self.measures["tasks"] = self.coded.rdd.getNumPartitions()
+        return self.measures["tasks"]
+
     # -------------------------------------------------------------- phase 1
     def bounds(self, query: ComplexQuery, k: int | None, optimise: bool = True, strategy: str | None = None, where: Column | None = None, limit: float = np.inf, seed: bool = False, rows: DataFrame | None = None, order_only: bool = True) -> DataFrame:
         """(object_id, lb, ub) of the objects that a batch's own k-th upper bound, and ``limit``, don't rule out.
@@ -124,7 +132,7 @@ class CellBoundIndex:
             best = np.zeros(0)
             for batch in batches:
                 ids = batch.column(0).to_numpy()
-                codes = {f: np.frombuffer(b"".join(batch.column(i + 1).to_pylist()), t).reshape(-1, d).astype(np.int64) for i, (f, (t, d)) in enumerate(grids.items())}
+                codes = {f: packed(batch.column(i + 1), t, d).astype(np.int64) for i, (f, (t, d)) in enumerate(grids.items())}
                 tau = limit
                 if k is not None and len(best) >= k:
                     tau = min(tau, loosen(best[k - 1]))
@@ -177,7 +185,7 @@ class CellBoundIndex:
             yield out()
 
         schema = "object_id long, lb double, ub double"
-        if rows.rdd.getNumPartitions() > MANY_TASKS:
+        if self.tasks() > MANY_TASKS:
             rows = rows.repartition(int(MANY_TASKS**0.5)).mapInArrow(merge, schema)
         return rows.repartition(1).mapInArrow(merge, schema)
 
@@ -199,13 +207,15 @@ class CellBoundIndex:
         return rows.select("object_id", *[f"v_{f}" for f in names]).mapInArrow(run, "object_id long, distance double")
 
     def inspect(self, query: ComplexQuery, candidates: DataFrame) -> DataFrame:
-        """Exact distances of candidates; few ids become literals, many a semi-join."""
-        ids = candidates.select("object_id").persist()
-        few = [r[0] for r in ids.limit(POINT_READS + 1).collect()]
-        if len(few) <= POINT_READS:
-            ids.unpersist()
-            rows = self.coded.where(F.col("object_id").isin(few)) if few else self.coded.where(F.lit(False))
-        else:  # stays in memory or on disk until its readers are done
+        """Exact distances of candidates; few ids become literals, more a broadcast table, and very many a semi-join."""
+        ids = candidates.select("object_id")
+        held = [r[0] for r in ids.limit(COLLECTED + 1).collect()]
+        if len(held) <= POINT_READS:
+            rows = self.coded.where(F.col("object_id").isin(held)) if held else self.coded.where(F.lit(False))
+        elif len(held) <= COLLECTED:
+            some = self.coded.sparkSession.createDataFrame([(i,) for i in held], "object_id long")
+            rows = self.coded.join(F.broadcast(some), "object_id", "left_semi")
+        else:
             rows = self.coded.join(ids, "object_id", "left_semi")
         return self.exact(query, rows)
 
@@ -300,7 +310,7 @@ class CellBoundIndex:
             best = {q: np.zeros(0) for q in ks}
             for batch in batches:
                 ids = batch.column(0).to_numpy()
-                codes = {f: np.frombuffer(b"".join(batch.column(i + 1).to_pylist()), t).reshape(-1, d).astype(np.int64) for i, (f, (t, d)) in enumerate(grids.items())}
+                codes = {f: packed(batch.column(i + 1), t, d).astype(np.int64) for i, (f, (t, d)) in enumerate(grids.items())}
                 for q, k in ks.items():
                     own = {f: codes[f] for f in wants[q]}
                     tau = loosen(best[q][-1]) if len(best[q]) == k else np.inf
@@ -318,7 +328,7 @@ class CellBoundIndex:
 
         schema = "query_id long, object_id long, lb double, ub double"
         rows = self.coded.select("object_id", *[f"c_{f}" for f in names]).mapInArrow(run, schema)
-        if self.coded.rdd.getNumPartitions() > MANY_TASKS:
+        if self.tasks() > MANY_TASKS:
             part = F.pmod(F.xxhash64("object_id"), F.lit(int(MANY_TASKS**0.5)))
             rows = rows.groupBy("query_id", part).applyInArrow(lambda _, t: merge(t), schema)
         return rows.groupBy("query_id").applyInArrow(merge, schema)

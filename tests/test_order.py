@@ -69,3 +69,16 @@ def test_no_window_sorts_everything_in_one_task(spark, rows):
         assert ("TakeOrderedAndProject" in text or "WindowGroupLimit" in text) and "CartesianProduct" not in text
         if by:  # each task hands on k rows of a group
             assert text.count("WindowGroupLimit [n") >= 2 and "Partial" in text
+
+
+def test_codes_round_trip_as_buffers():
+    import pyarrow as pa
+
+    from cellbound.operators.grid import binary, packed
+
+    for kind in (np.uint8, np.uint16):
+        c = np.random.default_rng(1).integers(0, 250, (17, 5)).astype(kind)
+        column = binary(c)
+        assert (packed(column, kind, 5) == c).all() and (packed(column.slice(3, 6), kind, 5) == c[3:9]).all()
+        assert column.to_pylist() == [x.tobytes() for x in c] and packed(column.slice(0, 0), kind, 5).shape == (0, 5)
+        assert packed(column.cast(pa.large_binary()), kind, 5).shape == (17, 5)

@@ -236,6 +236,8 @@ def test_many_candidates_keep_memory_bounded(data, index, monkeypatch):
     monkeypatch.setattr(search, "POINT_READS", 4)
     q = multi_object("a", data[0]["a"][[1, 2]], M.L2SQ, k=5)
     assert got(index.knn(q)) == truth(q.arrays({"a": data[0]["a"]}), 5)
+    monkeypatch.setattr(search, "COLLECTED", 6)
+    assert got(index.knn(q)) == truth(q.arrays({"a": data[0]["a"]}), 5)
 
 
 def test_bucketed_join_has_no_exchange(spark, data):
