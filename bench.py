@@ -26,7 +26,7 @@ CPUS = os.environ.get("BENCH_CPUS", "8")
 RUNS = int(os.environ.get("BENCH_RUNS", "3"))
 SECONDS = float(os.environ.get("BENCH_SECONDS", "420"))
 #: Jittered copies of the objects for growth with their number.
-COPIES = [int(x) for x in os.environ.get("BENCH_COPIES", "8,64").split(",") if x]
+COPIES = [int(x) for x in os.environ.get("BENCH_COPIES", "8,32").split(",") if x]
 BEGAN = time.perf_counter()
 
 
@@ -147,6 +147,40 @@ def main() -> None:
                     measures[f"candidates_{tag}"] = index.candidates(q).count()
                 if n in (5, 20, 100):
                     timed(f"knn_{feature}_bad_n{n}_no_tables", lambda: index.knn(query(feature, n), strategy="plain").collect(), 1)
+        measures["objects"] = {f: built[w].vectors.count() for f, w in (("ord9", "ord"), ("line4", "line"), ("e45", "emb"))}
+        # Growth with the number of objects, as jittered copies under the same lines; K13: with cores
+        grid = built["ord"].grids["ord9"]
+        largest = None
+        for copies in COPIES:
+            if clock.late(f"objects_x{copies}"):
+                continue
+            path = f"{home}/ord_x{copies}"
+            start = time.perf_counter()
+            # shares of a slice's width; codes and cells follow the moved values
+            wide = [float(x) for x in (grid.high.max(1) - grid.low.min(1)) / 512]
+            many = built["ord"].vectors.select("object_id", F.col("v_ord9").alias("v"), F.explode(F.sequence(F.lit(0), F.lit(copies - 1))).alias("c"))
+            noise = lambda x, j: x + F.get(F.array(*map(F.lit, wide)), j) * ((F.xxhash64("object_id", "c", j) % 1000) / 1000)
+            moved = many.select((F.col("object_id") * copies + F.col("c")).alias("object_id"), F.when(F.col("c") == 0, F.col("v")).otherwise(F.transform("v", noise)).alias("v_ord9")).persist()
+            from cellbound.operators.grid import Grid, tighten
+
+            lines = grid.lines.copy()
+            lines[:, 0], lines[:, -1] = lines[:, 0] - wide, lines[:, -1] + wide
+            cells = tighten(moved, Grid.of_lines(lines), "v_ord9")
+            store.write_index(CellBoundIndex(encode(moved, cells, "v_ord9", "c_ord9"), {"ord9": cells}), path, 4 * int(CPUS))
+            moved.unpersist()
+            clock.seconds[f"build_ord_x{copies}"] = round(time.perf_counter() - start, 3)
+            big = store.read_index(spark, path)
+            for m in (1, 5, 20):
+                q = query("ord9", m)
+                timed(f"many_x{copies}_codes_n{m}", lambda: big.knn(q).collect(), 2)
+                timed(f"many_x{copies}_scan_n{m}", lambda: scan_knn(big.vectors, q).collect(), 1)
+                factors[f"scan_ord9_x{copies}_n{m}"] = round(clock.seconds[f"many_x{copies}_scan_n{m}"] / clock.seconds[f"many_x{copies}_codes_n{m}"], 2)
+                measures[f"candidates_ord9_x{copies}_n{m}"] = big.candidates(q).count()
+                if m == 5 and copies == COPIES[0]:
+                    measures[f"a0_ord9_x{copies}_n{m}"] = timed(f"many_x{copies}_a0_n{m}", lambda: ranked.a0(big.vectors, q)[1].first().asDict(), 0)
+                    factors[f"a0_ord9_x{copies}_n{m}"] = round(clock.seconds[f"many_x{copies}_a0_n{m}"] / clock.seconds[f"many_x{copies}_codes_n{m}"], 2)
+            measures["objects"][f"ord9_x{copies}"] = big.vectors.count()
+            largest = path
         # n = 5, every data set, best and bad case, every baseline
         trees = {}
         for feature in ("e9", "e30", "e45", "e64", "ord9"):
@@ -162,13 +196,13 @@ def main() -> None:
             for best in (False, True):
                 q, tag = query(feature, 5, best), f"{feature}_{'best' if best else 'bad'}_n5"
                 if f"knn_{tag}" not in clock.seconds:
-                    timed(f"knn_{tag}", lambda: index.knn(q).collect(), 2)
+                    timed(f"knn_{tag}", lambda: index.knn(q).collect(), 1)
                 others = {"scan": lambda: scan_knn(vectors, q).collect(), "a0": lambda: ranked.a0(vectors, q)[1].first().asDict()}
                 for k, tree in trees[feature].items():
                     others[f"leaf_{k}"] = lambda tree=tree: (lambda r: (len(r[0].collect()), r[1])[1])(tree.knn(q))
                 others["leaf_box_ball_abort"] = lambda: (lambda r: (len(r[0].collect()), r[1])[1])(trees[feature]["box_ball"].knn(q, abort=True))
                 for name, f in others.items():
-                    found = timed(f"{name}_{tag}", f, 1)
+                    found = timed(f"{name}_{tag}", f, 1 if name in ("scan", "a0") or feature == "ord9" else 0)
                     factors[f"{name}_{tag}"] = round(clock.seconds[f"{name}_{tag}"] / clock.seconds[f"knn_{tag}"], 2)
                     if name == "a0":
                         measures[f"a0_{tag}"] = found
@@ -224,39 +258,7 @@ def main() -> None:
         # a batch of 20 queries in one scan
         batch = {i + 1: multi_object("ord9", [p], M.L2SQ, k=15) for i, p in enumerate(W.points(spark, SF_DIR, "ord9", 20))}
         timed("batch_ord9_20", lambda: built["ord"].knn_batch(batch).collect(), 1)
-        n = built["ord"].vectors.count()
-        measures["io_ord9"] = io_model(n, 9, 8, measures["candidates_ord9_bad_n5"])
-        measures["objects"] = {"ord9": n, "line4": built["line"].vectors.count(), "e45": emb.vectors.count()}
-        # Growth with the number of objects, as jittered copies under the same lines; K13: with cores
-        grid = built["ord"].grids["ord9"]
-        largest = None
-        for copies in COPIES:
-            if clock.late(f"objects_x{copies}"):
-                continue
-            path = f"{home}/ord_x{copies}"
-            start = time.perf_counter()
-            # shares of a slice's width; codes and cells follow the moved values
-            wide = [float(x) for x in (grid.high.max(1) - grid.low.min(1)) / 512]
-            many = built["ord"].vectors.select("object_id", F.col("v_ord9").alias("v"), F.explode(F.sequence(F.lit(0), F.lit(copies - 1))).alias("c"))
-            noise = lambda x, j: x + F.get(F.array(*map(F.lit, wide)), j) * ((F.xxhash64("object_id", "c", j) % 1000) / 1000)
-            moved = many.select((F.col("object_id") * copies + F.col("c")).alias("object_id"), F.when(F.col("c") == 0, F.col("v")).otherwise(F.transform("v", noise)).alias("v_ord9")).persist()
-            from cellbound.operators.grid import Grid, tighten
-
-            lines = grid.lines.copy()
-            lines[:, 0], lines[:, -1] = lines[:, 0] - wide, lines[:, -1] + wide
-            cells = tighten(moved, Grid.of_lines(lines), "v_ord9")
-            store.write_index(CellBoundIndex(encode(moved, cells, "v_ord9", "c_ord9"), {"ord9": cells}), path, 4 * int(CPUS))
-            moved.unpersist()
-            clock.seconds[f"build_ord_x{copies}"] = round(time.perf_counter() - start, 3)
-            big = store.read_index(spark, path)
-            for m in (1, 5):
-                q = query("ord9", m)
-                timed(f"many_x{copies}_codes_n{m}", lambda: big.knn(q).collect(), 2)
-                timed(f"many_x{copies}_scan_n{m}", lambda: scan_knn(big.vectors, q).collect(), 1)
-                factors[f"scan_ord9_x{copies}_n{m}"] = round(clock.seconds[f"many_x{copies}_scan_n{m}"] / clock.seconds[f"many_x{copies}_codes_n{m}"], 2)
-                measures[f"candidates_ord9_x{copies}_n{m}"] = big.candidates(q).count()
-            measures["objects"][f"ord9_x{copies}"] = big.vectors.count()
-            largest = path
+        measures["io_ord9"] = io_model(measures["objects"]["ord9"], 9, 8, measures["candidates_ord9_bad_n5"])
         points = json.dumps(refs("ord9", 5, False))
         spark.stop()
         if largest and not clock.late("cores"):
