@@ -514,16 +514,42 @@ def test_label_model_finds_good_voters():
 
 
 # ------------------------------------------------------------------ pipeline
-def test_pipeline(spark):
+def test_pipeline_equals_brute_force(spark):
+    """Every stage against brute force on its own input, and the whole run's rows."""
     pipeline = pytest.importorskip("corpus_pipeline")
+    from test_texts import PATH, brute_lines
+    from tokenizers import Tokenizer
+
+    from cellbound.llm import langid
+
     sf = "/root/testdata/sf0.001"
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     assert [n for n, _ in pipeline.STAGES] == ["language_id", "line_dedup", "ngram_jaccard_join", "benchmark_decontamination", "packing"]
+    items = [fold_text(r["text"]).encode() for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect() if r["text"]]
     for name, stage in pipeline.STAGES[:-1]:
+        before = {r["doc_id"]: r["text"] for r in docs.select("doc_id", "text").collect()}
         out = stage(spark, docs, sf)
         assert out.dtypes == docs.dtypes, name
-        docs = pipeline.written(out, name)
-    kept = {r["doc_id"] for r in docs.select("doc_id").collect()}
-    assert {r["doc_id"] for r in pipeline.run(spark, sf).select("doc_id").distinct().collect()} == kept
-    left = brute_components([(r[0], r[1]) for r in docs.select("doc_id", "text").collect()])
-    assert all(c == i for i, (_, c) in left.items())
+        rows = pipeline.written(out, name)
+        after = {r["doc_id"]: r["text"] for r in rows.select("doc_id", "text").collect()}
+        assert rows.count() == len(after)
+        if name == "language_id":
+            scored = langid.identify(docs, langid.fit(docs.where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 != 0)))
+            want = {r["doc_id"]: r["text"] for r in scored.collect() if r["lang_pred"] != "und" and r["score"] >= 0.5}
+        elif name == "line_dedup":
+            want = {i: t for i, (t, n) in brute_lines([*before.items()]).items() if not n or t.strip()}
+            assert all(r["n_chars"] == len(r["text"]) for r in rows.collect())
+        elif name == "ngram_jaccard_join":
+            want = {i: before[i] for i, (_, c) in brute_components([*before.items()]).items() if c == i}
+        else:
+            want = {i: t for i, t in before.items() if not any(least_edits(x, fold_text(t).encode()) <= len(x) // 10 for x in items)}
+            assert len(want) < len(before)
+        assert after == want, name
+        docs = rows
+    t = Tokenizer.from_file(PATH)
+    tokens = {i: len(t.encode(x, add_special_tokens=False).ids) + 1 for i, x in after.items()}
+    pieces, at = pipeline.run(spark, sf).collect(), {}
+    for r in sorted(pieces, key=lambda r: (r["doc_id"], r["start"])):
+        assert r["start"] == at.get(r["doc_id"], 0) and r["doc_tokens"] == tokens[r["doc_id"]]
+        at[r["doc_id"]] = r["start"] + r["length"]
+    assert at == tokens
