@@ -60,6 +60,13 @@ def kth_upper(bounds: DataFrame, k: int) -> DataFrame:
     return top.agg(F.when(F.count("*") == k, F.max("ub")).alias("tau"))
 
 
+def any_of(column: str, values: list) -> Column:
+    """``column`` is one of the values, in lists short enough to reach file statistics, page indexes and bloom filters one by one."""
+    values = sorted(values)
+    lists = [F.col(column).isin(values[i : i + 10]) for i in range(0, len(values), 10)]
+    return reduce(lambda a, b: a | b, lists) if lists else F.lit(False)
+
+
 @dataclass
 class CellBoundIndex:
     """Codes and vectors of some feature types over the same objects, in one wide table with a column for each.
@@ -211,7 +218,7 @@ class CellBoundIndex:
         ids = candidates.select("object_id")
         held = [r[0] for r in ids.limit(COLLECTED + 1).collect()]
         if len(held) <= POINT_READS:
-            rows = self.coded.where(F.col("object_id").isin(held)) if held else self.coded.where(F.lit(False))
+            rows = self.coded.where(any_of("object_id", held))
         elif len(held) <= COLLECTED:
             some = self.coded.sparkSession.createDataFrame([(i,) for i in held], "object_id long")
             rows = self.coded.join(F.broadcast(some), "object_id", "left_semi")
@@ -273,14 +280,14 @@ class CellBoundIndex:
         step, at = first or query.k, 0
         while at < len(rows):
             ids = [i for _, i in rows[at : at + step]]
-            seen += [(r["distance"], r["object_id"]) for r in self.exact(scaled, self.coded.where(F.col("object_id").isin(ids))).collect()]
+            seen += [(r["distance"], r["object_id"]) for r in self.exact(scaled, self.coded.where(any_of("object_id", ids))).collect()]
             at += len(ids)
             seen.sort()
             if len(seen) >= query.k and at < len(rows) and rows[at][0] > loosen(seen[query.k - 1][0]):
                 break
             step *= 2
         best = [i for _, i in seen]
-        found = self.exact(query, self.coded.where(F.col("object_id").isin(best)))
+        found = self.exact(query, self.coded.where(any_of("object_id", best)))
         return answer_set(found, query.k, query.ties, query.score), at
 
     def range_query(self, query: ComplexQuery, radius: float) -> DataFrame:

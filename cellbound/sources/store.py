@@ -22,7 +22,7 @@ def write_index(index: CellBoundIndex, path: str, buckets: int = 8) -> None:
     rows = index.coded.repartition(buckets, "object_id").sortWithinPartitions("object_id").persist()
     try:
         rows.select(*codes).write.mode("overwrite").option("compression", "zstd").option("parquet.enable.dictionary", "false").parquet(f"{path}/codes")
-        rows.select(*vectors).write.mode("overwrite").option("parquet.bloom.filter.enabled#object_id", "true").parquet(f"{path}/vectors")
+        rows.select(*vectors).write.mode("overwrite").option("parquet.page.row.count.limit", "2048").option("parquet.bloom.filter.enabled#object_id", "true").parquet(f"{path}/vectors")
         n = rows.count()
     finally:
         rows.unpersist()

@@ -173,6 +173,16 @@ def test_stored_index_prunes_columns(spark, data, index, tmp_path):
     assert "c_a" in schema and "c_b" not in schema and "v_a" not in schema
 
 
+def test_point_reads_reach_the_files(spark, data, index, tmp_path):
+    from cellbound.operators.search import any_of
+
+    store.write_index(index, str(tmp_path / "ix"))
+    rows = store.read_index(spark, str(tmp_path / "ix")).vectors.where(any_of("object_id", list(range(0, 300, 9))))
+    text = rows._jdf.queryExecution().executedPlan().toString()
+    assert rows.count() == 34 and "PushedFilters: [Or(Or(Or(In(object_id, [" in text
+    assert store.read_index(spark, str(tmp_path / "ix")).vectors.where(any_of("object_id", [])).count() == 0
+
+
 def test_rank_plan_limits_groups(index, data):
     q = multi_object("a", [data[0]["a"][0]], M.L2)
     plan_ = scan_knn(index.coded, q)._jdf.queryExecution().executedPlan().toString()
