@@ -770,20 +770,22 @@ def _visited(n: int) -> str:
     return f"{O.REFS.format(n=n)}, kth AS (SELECT max(distance) AS kth FROM (SELECT avg({O.dist('l2sq')}) AS distance FROM f, refs GROUP BY f.object_id ORDER BY 1 LIMIT {K}) x), lv AS (SELECT leaf, avg(x) AS lb FROM (SELECT leaf, qobj, sum(greatest(lo - q[dim], q[dim] - hi, 0) ** 2) AS x FROM boxes, refs GROUP BY leaf, qobj) y GROUP BY leaf)"
 
 
-def leaf_case(spark, d, n: int) -> tuple[leaves.LeafIndex, ComplexQuery, float]:
+def leaf_case(spark, d, n: int, index: leaves.LeafIndex | None = None) -> tuple[leaves.LeafIndex, ComplexQuery, float]:
     ship(spark)
     q = multi(spark, d, "ord9", M.L2SQ, n)
     rows = extract("ord9", spark, d)
     kth = rows.select(q.column({"ord9": F.col("vec")}).alias("x")).orderBy("x").limit(K).agg(F.max("x")).first()[0]
-    return leaves.LeafIndex.build(rows, "ord9", "box"), q, kth
+    return index or leaves.LeafIndex.build(rows, "ord9", "box"), q, kth
 
 
 @register("leaf_box_pages", " UNION ALL ".join(f"SELECT * FROM (WITH {_packed('ord9', 9)}, {_visited(n)} SELECT {n}::INT AS n, (SELECT count(*) FROM lv, kth WHERE lb <= {O.SAFE.format(x='kth')}) AS pages_read, (SELECT count(*) FROM lv) AS pages) s{n}" for n in (1, 2, 5)))
 def _(spark, d):
-    rows = []
+    rows, index = [], None
     for n in (1, 2, 5):
-        index, q, kth = leaf_case(spark, d, n)
+        index, q, kth = leaf_case(spark, d, n, index)
+        index.regions = index.regions.persist()  # asked six times
         rows.append((n, index.pages(q, kth), index.regions.count()))
+    index.regions.unpersist()
     return spark.createDataFrame(rows, "n int, pages_read long, pages long")
 
 
