@@ -27,3 +27,9 @@ def test_arriving_objects_are_encoded_and_found(spark, sf, tmp_path):
     q = multi_object("ev", [rows.where("object_id = 3").first()["vec"]], M.L1, k=9)
     key = lambda df: sorted((r["object_id"], round(r["distance"], 9)) for r in df.collect())
     assert key(stored.knn(q)) == key(scan_knn(stored.coded, q))
+
+
+def test_an_empty_stream_gives_an_empty_result(spark, tmp_path):
+    spark.createDataFrame([], E.SCHEMA).write.parquet(str(tmp_path / "events.parquet"))
+    assert E.counts(spark, str(tmp_path)).count() == 0
+    assert E.deduplicated(spark, str(tmp_path)).count() == 0
