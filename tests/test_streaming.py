@@ -29,6 +29,13 @@ def test_arriving_objects_are_encoded_and_found(spark, sf, tmp_path):
     assert key(stored.knn(q)) == key(scan_knn(stored.coded, q))
 
 
+def test_streams_end_in_files_not_on_the_driver(spark, sf):
+    """The memory sink collects every row of a stream on the driver."""
+    for rows in (E.sessions(spark, sf), E.follow_ups(spark, sf), E.counts(spark, sf)):
+        files = rows.inputFiles()
+        assert files and all("/stream-" in f for f in files)
+
+
 def test_an_empty_stream_gives_an_empty_result(spark, tmp_path):
     spark.createDataFrame([], E.SCHEMA).write.parquet(str(tmp_path / "events.parquet"))
     assert E.counts(spark, str(tmp_path)).count() == 0
