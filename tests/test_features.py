@@ -2,6 +2,7 @@
 
 import pytest
 
+from cellbound.operators.grid import learn_grid
 from cellbound.sources.features import extract
 
 
@@ -19,3 +20,19 @@ def test_scaled_features_don_t_move_with_the_partitions(spark, sf, name):
         for k, v in zip(("spark.sql.shuffle.partitions", "spark.sql.files.maxPartitionBytes", "spark.sql.adaptive.enabled"), before):
             spark.conf.set(k, v)
     assert len(seen) == 1
+
+
+def test_grid_lines_are_values_of_the_rows_in_another_job(spark, sf):
+    """``sweep_objects`` counts objects in the cells of a grid that an earlier job learnt: a value on a line must stay on it."""
+    before = spark.conf.get("spark.sql.files.maxPartitionBytes"), spark.conf.get("spark.sql.adaptive.enabled")
+    try:
+        spark.conf.set("spark.sql.adaptive.enabled", "false")
+        spark.conf.set("spark.sql.files.maxPartitionBytes", "8k")
+        lines = learn_grid(extract("ord9", spark, sf), 4).lines
+        for size in ("4k", "32k", "128m"):
+            spark.conf.set("spark.sql.files.maxPartitionBytes", size)
+            rows = [r["vec"] for r in extract("ord9", spark, sf).collect()]
+            assert all(set(lines[j]) <= {v[j] for v in rows} for j in range(9))
+    finally:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", before[0])
+        spark.conf.set("spark.sql.adaptive.enabled", before[1])
