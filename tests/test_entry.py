@@ -28,6 +28,12 @@ def test_query_equals_sql(spark, sf, name):
     assert flat(tuple(r[c] for c in cols) for r in df.collect()) == flat(tuple(r[i] for i in order) for r in want.fetchall())
 
 
+@pytest.mark.parametrize("name, table", [("recommended_bits", "embeddings"), ("strategy_matrix", "events")])
+def test_query_reads_a_given_table(spark, sf, name, table):
+    assert any(f.endswith(f"/{table}.parquet") for f in entry.queries()[name](spark, sf).inputFiles())
+    test_query_equals_sql(spark, sf, name)
+
+
 def test_every_oracle_has_a_query():
     assert set(entry.oracle_sql()) <= set(entry.queries())
 
