@@ -1,9 +1,10 @@
 """Features are the same numbers in every job, as grids learnt in one job are used on rows of another."""
 
+import duckdb
 import pytest
 
-from cellbound.operators.grid import learn_grid
-from cellbound.sources.features import extract
+from cellbound.operators.grid import learn_grid, value_counts, values_by_dim
+from cellbound.sources.features import extract, sql
 
 
 @pytest.mark.parametrize("name", ["ord9", "line4"])
@@ -36,3 +37,24 @@ def test_grid_lines_are_values_of_the_rows_in_another_job(spark, sf):
     finally:
         spark.conf.set("spark.sql.files.maxPartitionBytes", before[0])
         spark.conf.set("spark.sql.adaptive.enabled", before[1])
+
+
+@pytest.mark.parametrize("name, width", [("hash560", 560), ("hash128", 128), ("signs96", 96)])
+def test_wide_features_need_no_shuffle_and_take_odd_texts(spark, tmp_path, name, width):
+    """Words were exploded, hashed one by one and grouped twice, in every pass over the vectors."""
+    texts = ["a b a", "", None, "ÄbK é~~", "-- 12", "word " * 3000]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(1).write.parquet(str(tmp_path / "documents.parquet"))
+    df = extract(name, spark, str(tmp_path))
+    assert "Exchange" not in df._jdf.queryExecution().executedPlan().toString()
+    got = {r["object_id"]: r["vec"] for r in df.collect()}
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{tmp_path}/documents.parquet/*.parquet'")
+    want = dict(con.sql(sql(name)).fetchall())
+    near = lambda a, b: a is b is None or abs(a - b) < 1e-12
+    assert len(got) == len(texts) and all(len(got[i]) == width and all(map(near, got[i], want[i])) for i in want)
+
+
+def test_values_are_counted_as_by_rows(spark):
+    rows = spark.createDataFrame([(1, [0.0, 2.0]), (2, [-0.0, 3.0]), (3, [1.0, 2.0]), (4, None)], "object_id long, vec array<double>")
+    key = lambda df: sorted(map(tuple, df.select("dim", "v", "rows").collect()))
+    assert key(value_counts(rows)) == key(values_by_dim(rows).groupBy("dim", "v").count().withColumnRenamed("count", "rows"))
