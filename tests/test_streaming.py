@@ -1,5 +1,7 @@
 """Objects that arrive in a stream are encoded by the fixed lines and found (ST5)."""
 
+from pathlib import Path
+
 from pyspark.sql import functions as F
 
 from cellbound import workloads as W
@@ -36,6 +38,16 @@ def test_streams_end_in_files_not_on_the_driver(spark, sf):
         assert files and all("/stream-" in f for f in files)
 
 
+def test_state_lies_in_files_and_the_session_keeps_its_settings(spark, sf):
+    """Maps on the heap hold every key of a stream at once."""
+    before = {k: spark.conf.get(k, None) for k in E.STATE}
+    rows = E.sessions(spark, sf)
+    assert {k: spark.conf.get(k, None) for k in E.STATE} == before
+    path = Path(rows.inputFiles()[0].removeprefix("file:")).parents[1]
+    state = [p.name for p in (path / "state" / "state").rglob("*.*")]
+    assert any(n.endswith(".zip") for n in state) and not any(n.endswith(".delta") for n in state)
+
+
 def test_an_empty_stream_gives_an_empty_result(spark, tmp_path):
     spark.createDataFrame([], E.SCHEMA).write.parquet(str(tmp_path / "events.parquet"))
     assert E.counts(spark, str(tmp_path)).count() == 0
