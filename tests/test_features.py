@@ -2,9 +2,12 @@
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
+from cellbound import workloads
 from cellbound.operators.grid import learn_grid, value_counts, values_by_dim
-from cellbound.sources.features import extract, sql
+from cellbound.sources.features import ORDER_SQL, extract, order_rows, sql
+from cellbound.sources.tables import load
 
 
 @pytest.mark.parametrize("name", ["ord9", "line4"])
@@ -58,3 +61,31 @@ def test_values_are_counted_as_by_rows(spark):
     rows = spark.createDataFrame([(1, [0.0, 2.0]), (2, [-0.0, 3.0]), (3, [1.0, 2.0]), (4, None)], "object_id long, vec array<double>")
     key = lambda df: sorted(map(tuple, df.select("dim", "v", "rows").collect()))
     assert key(value_counts(rows)) == key(values_by_dim(rows).groupBy("dim", "v").count().withColumnRenamed("count", "rows"))
+
+
+@pytest.fixture(scope="module")
+def repeated_orders(spark, sf, tmp_path_factory):
+    """Tables in which keys of orders come twice, with another price and day."""
+    d = str(tmp_path_factory.mktemp("repeated"))
+    orders = load(spark, sf, "orders")
+    again = orders.where("o_orderkey % 3 = 0").withColumns({"o_totalprice": F.col("o_totalprice") + 1, "o_orderdate": F.expr("o_orderdate - INTERVAL 3 DAYS")})
+    orders.unionByName(again).coalesce(1).write.parquet(f"{d}/orders.parquet")
+    load(spark, sf, "lineitem").coalesce(1).write.parquet(f"{d}/lineitem.parquet")
+    con = duckdb.connect()
+    for t in ("orders", "lineitem"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{d}/{t}.parquet/*.parquet'")
+    return d, con
+
+
+def test_a_repeated_order_key_is_one_object_as_in_sql(spark, repeated_orders):
+    d, con = repeated_orders
+    found = order_rows(spark, d)
+    assert sorted(map(tuple, found.collect())) == sorted(con.sql(f"SELECT {', '.join(found.columns)} FROM ({ORDER_SQL}) r").fetchall())
+
+
+def test_sweep_objects_equals_its_sql_on_repeated_order_keys(spark, repeated_orders):
+    d, con = repeated_orders
+    want = con.sql(workloads.oracle_sql()["sweep_objects"])
+    found = workloads.queries()["sweep_objects"](spark, d)
+    assert found.columns == want.columns
+    assert sorted(map(tuple, found.collect())) == sorted(want.fetchall())
